@@ -6,6 +6,7 @@ import atexit
 import tempfile
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -82,3 +83,40 @@ def spread(spark: SparkSession, least: int = 12) -> int:
 def let(value: Column, body) -> Column:
     """body(value) with the value computed once a row."""
     return F.get(F.transform(F.array(value), body), 0)
+
+
+def shared_file(uri: str):
+    """File system and path of a URI, for Python workers; local, HDFS and object-store URIs alike."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri if not uri.startswith("file:/") or uri.startswith("file://") else "file://" + uri[5:])
+
+
+def put_whole(uri: str, chunks) -> int:
+    """Writes a file under a name of this attempt and then moves it to its own name, so that readers see whole files and
+    a task that runs twice leaves one file. Returns its bytes."""
+    system, path = shared_file(uri)
+    system.create_dir(path.rsplit("/", 1)[0], recursive=True)
+    part, total = f"{path}.{uuid.uuid4().hex}.part", 0
+    with system.open_output_stream(part) as out:
+        for chunk in chunks:
+            out.write(chunk)
+            total += len(chunk)
+    system.move(part, path)
+    return total
+
+
+class Shipped:
+    """A value broadcast together with the code of its class."""
+
+    def __init__(self, spark: SparkSession, value):
+        self.handle = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+
+    @property
+    def value(self):
+        if "held" not in self.__dict__:
+            self.held = cloudpickle.loads(self.handle.value)
+        return self.held
+
+    def __getstate__(self):
+        return {"handle": self.handle}

@@ -5,10 +5,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import license_scan, llr_rules, mixing, sharding
+from . import decontam, html_diff, license_scan, llr_rules, mixing, sharding, sstable, warc_zstd
 from .common import n_words, table
 
 
+def op1_url_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_diff.extract_main_text(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+
+
 def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     slim = docs.select("doc_id", "source", n_words(F.col("text")).alias("words"), mixing.quality_weight(F.col("text")).alias("weight")).checkpoint()
@@ -22,6 +26,19 @@ def op3_llr_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.drop("text")
 
 
+def op4_token_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from patmine import _tokenizer_assets
+
+    return sstable.table_round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op5_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = decontam.find_contamination(docs, table(spark, sf_dir, "benchmark"))
+    n_hit = F.aggregate("hit_spans", F.lit(0).cast("long"), lambda acc, s: acc + s[1] - s[0])
+    return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("hit_items").cast("long").alias("n_items"), F.sha2(F.array_join("hit_items", ","), 256).alias("items_sha256"), (F.size("hit_spans") > 0).alias("contaminated"))
+
+
 def op8_shard_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     text = F.coalesce(F.col("text"), F.lit(""))
@@ -35,7 +52,16 @@ def op9_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.scan_licenses(docs).drop("text")
 
 
+def op10_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    back = warc_zstd.archive_round_trip(table(spark, sf_dir, "pages"))
+    return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 QUERIES = {
+    "op1_url_diff": op1_url_diff,
+    "op4_token_tables": op4_token_tables,
+    "op5_suffix_automaton": op5_suffix_automaton,
+    "op10_warc_dictionary": op10_warc_dictionary,
     "op2_mix_sources": op2_mix_sources,
     "op3_llr_quality": op3_llr_quality,
     "op8_shard_bytes": op8_shard_bytes,
