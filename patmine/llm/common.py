@@ -120,3 +120,22 @@ class Shipped:
 
     def __getstate__(self):
         return {"handle": self.handle}
+
+
+def settled(df: DataFrame, columns: dict[str, Column]) -> DataFrame:
+    """Adds columns behind a generator of one row: a filter on them above isn't pushed into their expressions, which
+    would compute these again for every mention."""
+    rows = F.explode(F.array(F.struct(*[c.alias(n) for n, c in columns.items()]))).alias("__settled")
+    kept = [F.col(f"`{c}`") for c in df.columns]
+    return df.select(*kept, rows).select(*kept, *[F.col("__settled")[n].alias(n) for n in columns])
+
+
+def worker_state(name: str, make):
+    """A value that a Python worker keeps from task to task, made on first use."""
+    import sys
+    import types
+
+    home = sys.modules.setdefault("patmine_worker_state", types.ModuleType("patmine_worker_state"))
+    if name not in home.__dict__:
+        home.__dict__[name] = make()
+    return home.__dict__[name]

@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ALNUM_WORD, ascii_lower, fresh
+from .common import ALNUM_WORD, ascii_lower, fresh, settled
 
 #: Base phrases and their labels: fixed values.
 BASE = (
@@ -150,7 +150,7 @@ def scan_licenses(docs: DataFrame, text_col: str = "text") -> DataFrame:
     table = F.from_json(F.lit(json.dumps(rules())), _RULE_TYPE)
     text = F.coalesce(F.col(text_col), F.lit(""))
     first = fresh(docs.withColumn("__text", text), "n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
-    first = first.withColumn("n_words", F.regexp_count(F.col("__text"), F.lit(ALNUM_WORD)).cast("long"))
+    first = settled(first, {"n_words": F.regexp_count(F.col("__text"), F.lit(ALNUM_WORD)).cast("long")})
     text_ = F.col("__text")
     plain = F.regexp_replace(F.lower(text_), r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", " ")
     first = first.withColumn("__plain", plain)
@@ -168,7 +168,7 @@ def scan_licenses(docs: DataFrame, text_col: str = "text") -> DataFrame:
     swept = F.aggregate(ranked, start, lambda acc, h: F.when(-h["ne"] > acc["far"], F.struct((-h["ne"]).alias("far"), F.array_union(acc["labels"], F.array(h["label"])).alias("labels"), F.greatest(acc["best"], h["weight"]).alias("best"))).otherwise(acc))
     first = first.withColumn("__base", base).withColumn("__swept", swept)
     base_labels = F.array_sort(F.array_distinct(F.transform(F.col("__base"), lambda h: h["label"])))
-    out = first.withColumns({
+    out = settled(first, {
         "n_base": F.size("__base").cast("long"),
         "first_word": F.array_min(F.transform(F.col("__base"), lambda h: h["s"])).cast("long"),
         "last_word": F.array_max(F.transform(F.col("__base"), lambda h: h["s"])).cast("long"),

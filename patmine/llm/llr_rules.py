@@ -13,7 +13,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WHITE, WORD, fresh, let
+from .common import WHITE, WORD, fresh, let, settled
 
 BUCKETS = 16_384
 #: Pseudo-counts per bucket that pull the trusted multinomial towards the raw one where little is known.
@@ -30,18 +30,26 @@ def words_of(text: Column) -> Column:
     return F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(WORD), F.lit(0))
 
 
-def gram_buckets(words: Column) -> Column:
-    """Hash buckets of all words and all pairs of neighbours, in text order."""
-    singles = F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(BUCKETS)).cast("int"))
-    pairs = F.zip_with(words, F.slice(words, 2, F.greatest(F.size(words), F.lit(1))), lambda a, b: F.when(b.isNotNull(), F.pmod(F.xxhash64(a, b), F.lit(BUCKETS)).cast("int")))
-    return F.concat(singles, F.filter(pairs, lambda x: x.isNotNull()))
+def hashes_of(words: Column) -> Column:
+    """64-bit hashes of the words; pairs and windows are hashed from these."""
+    return F.transform(words, lambda w: F.xxhash64(w))
 
 
-def repeat_words(words: Column) -> Column:
-    """Words inside 3-word windows that the text has twice or more. Windows are compared by 64-bit hash, next to each
-    other after a sort, so a long text costs n log n."""
-    n = F.size(words)
-    spots = F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.struct(F.xxhash64(F.get(words, i), F.get(words, i + 1), F.get(words, i + 2)).alias("h"), i.alias("p")))
+def _bucket(*hashes: Column) -> Column:
+    return F.pmod(hashes[0] if len(hashes) == 1 else F.xxhash64(*hashes), F.lit(BUCKETS)).cast("int")
+
+
+def gram_buckets(hashes: Column) -> Column:
+    """Hash buckets of all words and all pairs of neighbours."""
+    singles = F.transform(hashes, lambda h: _bucket(h))
+    pairs = F.zip_with(F.slice(hashes, 1, F.greatest(F.size(hashes) - 1, F.lit(0))), F.slice(hashes, 2, F.greatest(F.size(hashes) - 1, F.lit(0))), lambda a, b: _bucket(a, b))
+    return F.concat(singles, pairs)
+
+
+def repeat_words(hashes: Column) -> Column:
+    """Words inside 3-word windows that the text has twice or more. Windows are compared by 64-bit hash; only a text in
+    which some window repeats has its windows sorted, with equal ones side by side, so a long text costs n log n."""
+    n = F.size(hashes)
     pad = F.struct(F.lit(None).cast("bigint").alias("h"), F.lit(None).cast("int").alias("p"))
 
     def tied(ranked: Column) -> Column:
@@ -49,11 +57,16 @@ def repeat_words(words: Column) -> Column:
         ahead = F.concat(F.array(pad), ranked)
         behind = F.slice(ranked, 2, F.size(ranked))
         near = F.zip_with(F.zip_with(ranked, ahead, lambda x, a: F.struct(x["h"].alias("h"), x["p"].alias("p"), a["h"].alias("a"))), behind, lambda x, z: F.when((x["a"] == x["h"]) | (x["h"] == z["h"]), x["p"]))
-        return F.array_sort(F.filter(near, lambda p: p.isNotNull()))
+        return F.sort_array(F.filter(near, lambda p: p.isNotNull()))
+
+    def covered(windows: Column) -> Column:
+        spots = F.sort_array(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("p"))))
+        start = F.struct(F.lit(0).alias("n"), F.lit(-3).alias("last"))
+        return F.aggregate(let(spots, tied), start, lambda acc, p: F.struct((acc["n"] + F.least(F.lit(3), p - acc["last"])).alias("n"), p.alias("last")))["n"]
 
-    start = F.struct(F.lit(0).alias("n"), F.lit(-3).alias("last"))
-    covered = F.aggregate(let(F.array_sort(spots), tied), start, lambda acc, p: F.struct((acc["n"] + F.least(F.lit(3), p - acc["last"])).alias("n"), p.alias("last")))
-    return F.when(n >= 4, covered["n"]).otherwise(0).cast("long")
+    windows = F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.xxhash64(F.get(hashes, i), F.get(hashes, i + 1), F.get(hashes, i + 2)))
+    found = let(windows, lambda w: F.when(F.size(F.array_distinct(w)) < F.size(w), covered(w)).otherwise(0))
+    return F.when(n >= 4, found).otherwise(0).cast("long")
 
 
 def dup_lines(text: Column) -> Column:
@@ -71,7 +84,7 @@ def fit_ratios(docs: DataFrame, trusted: DataFrame, text_col: str = "text", id_c
     """log p(bucket | trusted) - log p(bucket | all rows); the raw multinomial, itself with one added to every count, is the
     Dirichlet prior of the trusted one."""
     flagged = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t")).join(F.broadcast(trusted.withColumn("good", F.lit(1))), F.col("id") == F.col("trusted_id"), "left")
-    grams = flagged.select("good", words_of(F.col("t")).alias("w")).select("good", F.explode(gram_buckets(F.col("w"))).alias("b"))
+    grams = flagged.select("good", hashes_of(words_of(F.col("t"))).alias("h")).select("good", F.explode(gram_buckets(F.col("h"))).alias("b"))
     rows = grams.groupBy("b").agg(F.count(F.lit(1)).alias("all_n"), F.count("good").alias("good_n")).collect()  # at most BUCKETS rows
     all_n, good_n = [0] * BUCKETS, [0] * BUCKETS
     for r in rows:
@@ -89,10 +102,12 @@ def _constant(values: list[float]) -> Column:
     return F.split(F.lit(",".join(map(repr, values))), ",").cast("array<double>")
 
 
-def score(words: Column, ratios: list[float]) -> Column:
+def score(hashes: Column, ratios: list[float]) -> Column:
+    """Mean log ratio of all words and pairs."""
     table = _constant(ratios)
-    mean = let(gram_buckets(words), lambda grams: F.aggregate(grams, F.lit(0.0), lambda acc, b: acc + F.get(table, b)) / F.size(grams))
-    return F.when(F.size(words) > 0, mean).otherwise(F.lit(0.0))
+    each = F.zip_with(hashes, F.slice(hashes, 2, F.greatest(F.size(hashes), F.lit(1))), lambda a, b: F.get(table, _bucket(a)) + F.when(b.isNotNull(), F.get(table, _bucket(a, b))).otherwise(F.lit(0.0)))
+    total = F.aggregate(each, F.lit(0.0), lambda acc, x: acc + x)
+    return F.when(F.size(hashes) > 0, total / (2 * F.size(hashes) - 1)).otherwise(F.lit(0.0))
 
 
 def quality_rules(docs: DataFrame, labels: DataFrame, text_col: str = "text", id_col: str = "doc_id", threshold: float = THRESHOLD) -> DataFrame:
@@ -103,16 +118,16 @@ def quality_rules(docs: DataFrame, labels: DataFrame, text_col: str = "text", id
     """
     ratios = fit_ratios(docs, trusted_ids(labels, id_col=id_col), text_col, id_col)
     text = F.coalesce(F.col("__text"), F.lit(""))
-    first = docs.withColumn("__text", F.col(text_col)).withColumn("__words", words_of(F.col(text_col)))
-    words = F.col("__words")
-    out = fresh(first, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "llr_score", "kept").withColumns({
-        "n_words": F.size(words).cast("long"),
+    first = docs.withColumn("__text", F.col(text_col)).withColumn("__hashes", hashes_of(words_of(F.col(text_col))))
+    hashes = F.col("__hashes")
+    out = settled(fresh(first, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "llr_score", "kept"), {
+        "n_words": F.size(hashes).cast("long"),
         "word_chars": F.length(F.regexp_replace(text, f"[{WHITE}]+", "")).cast("long"),
         "n_symbols": F.regexp_count(text, F.lit(SYMBOLS)).cast("long"),
         "n_dup_lines": dup_lines(text),
-        "n_repeat_words": repeat_words(words),
-        "llr_score": score(words, ratios),
+        "n_repeat_words": repeat_words(hashes),
+        "llr_score": score(hashes, ratios),
     })
     failed = (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     out = out.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("llr_score") >= F.lit(threshold)))
-    return out.drop("__text", "__words")
+    return out.drop("__text", "__hashes")
