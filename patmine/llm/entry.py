@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, html_diff, kn_quality, license_scan, llr_rules, mixing, sharding, sstable, warc_zstd
+from . import decontam, html_diff, jaccard_tgm, kn_quality, license_scan, llr_rules, mixing, sharding, sstable, warc_zstd
 from .common import n_words, table
 
 
@@ -39,6 +39,10 @@ def op5_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("hit_items").cast("long").alias("n_items"), F.sha2(F.array_join("hit_items", ","), 256).alias("items_sha256"), (F.size("hit_spans") > 0).alias("contaminated"))
 
 
+def op6_token_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_tgm.similarity_components(table(spark, sf_dir, "documents"))
+
+
 def op7_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     return kn_quality.classify(docs, table(spark, sf_dir, "labels")).drop("text")
@@ -63,6 +67,7 @@ def op10_warc_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op6_token_groups": op6_token_groups,
     "op7_kn_quality": op7_kn_quality,
     "op1_url_diff": op1_url_diff,
     "op4_token_tables": op4_token_tables,
