@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, put_whole, scratch_path, spread
+from .common import materialise, put_whole, scratch_path, spread, worker_state
 
 MAGIC = b"PATMSST1"
 BLOCK_BYTES = 32 * 1024
@@ -39,7 +39,7 @@ FOOTER = "<QQQQQQI8s"
 PLACE = "<QII"
 END_ID = 2
 #: Distinct pieces whose ids a worker remembers.
-MOST_PIECES = 300_000
+MOST_PIECES = 600_000
 
 
 def key_of(ident: int | None) -> bytes:
@@ -208,34 +208,55 @@ class TableReader:
                 yield ident_of(key), self.ids(value)
 
 
+#: White space to str.split(), but not to the tokenizer: texts that hold one go to the library whole.
+_SEPARATORS = re.compile("[\x1c-\x1f]")
+#: Texts of these characters alone change by lowering letters only, and part as _PART says.
+_UNUSUAL = re.compile(r"[^\t-\r -~\xc0-\xd6\xd8-\xf6\xf8-\xff]|<\|")
+_PART = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xdf-\xf6\xf8-\xff]+|[0-9]|[^a-z\xdf-\xf6\xf8-\xff0-9\s]+")
+
+
+#: Letters that stand for bytes in a byte-level vocabulary: printable ones for themselves, the others from 256 on.
+_SHOWN = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+_BYTE_LETTERS = {b: 256 + i for i, b in enumerate(x for x in range(256) if x not in _SHOWN)}
+
+
+class _Remembered(dict):
+    """Ids by piece, asked for when first met; forgets everything when there are too many."""
+
+    def __init__(self, ask):
+        super().__init__()
+        self.ask = ask
+
+    def __missing__(self, piece: str) -> bytes:
+        if len(self) > MOST_PIECES:
+            self.clear()
+        found = self[piece] = self.ask(piece)
+        return found
+
+
 class PieceEncoder:
-    """Encodes texts with a tokenizer whose ids of a text are those of its pieces between white space, one after the
-    other; ids of pieces are remembered, so the library sees each piece once."""
+    """Encodes texts with a tokenizer whose ids of a text are those of its pieces, one after the other. A usual text is
+    parted as the tokenizer does it itself (lowered letters, digits, marks), and a new piece goes straight to the
+    tokenizer's model; an unusual text's runs between white space go through the whole tokenizer. Ids of pieces are
+    remembered, so the library sees each piece once."""
 
     def __init__(self, path: str, end_id: int):
         from tokenizers import Tokenizer
 
-        self.tool = Tokenizer.from_file(path)
-        self.kind = "<u2" if max(self.tool.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
-        self.end = np.array([end_id], self.kind).tobytes()
-        self.known: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        pieces = [[t] if _SEPARATORS.search(t) else t.split() for t in texts]
-        fresh = list({p for ps in pieces for p in ps}.difference(self.known))
-        if len(self.known) + len(fresh) > MOST_PIECES:
-            self.known.clear()
-            fresh = list({p for ps in pieces for p in ps})
-        for i in range(0, len(fresh), 4096):
-            part = fresh[i : i + 4096]
-            for p, e in zip(part, self.tool.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                self.known[p] = np.array(e.ids, self.kind).tobytes()
-        get = self.known.__getitem__
-        return [b"".join(map(get, ps)) + self.end for ps in pieces]
+        self.tool = tool = Tokenizer.from_file(path)
+        model = tool.model
+        self.kind = kind = "<u2" if max(tool.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
+        self.end = np.array([end_id], kind).tobytes()
+        pack = lambda ids: np.array(ids, kind).tobytes()
+        self.parts = _Remembered(lambda p: pack([t.id for t in model.tokenize(p.encode().decode("latin-1").translate(_BYTE_LETTERS))]))
+        self.runs = _Remembered(lambda p: pack(tool.encode(p, add_special_tokens=False).ids))
 
+    def encode(self, text: str) -> bytes:
+        if not _UNUSUAL.search(text):
+            return b"".join(map(self.parts.__getitem__, _PART.findall(text.lower()))) + self.end
+        runs = [text] if _SEPARATORS.search(text) else text.split()
+        return b"".join(map(self.runs.__getitem__, runs)) + self.end
 
-#: White space to str.split(), but not to the tokenizer: texts that hold one go to the library whole.
-_SEPARATORS = re.compile("[\x1c-\x1f]")
 
 MANIFEST = "file string, part int, number int, first_key binary, rows long, tokens long, bytes long"
 
@@ -256,7 +277,8 @@ def write_tables(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_I
         from pyspark import TaskContext
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        part, encoder, number, table = TaskContext.get().partitionId(), PieceEncoder(tokenizer, end_id), 0, None
+        encoder = worker_state(f"pieces {tokenizer} {end_id}", lambda: PieceEncoder(tokenizer, end_id))
+        part, number, table = TaskContext.get().partitionId(), 0, None
 
         def close(table, number):
             name = f"{path}/part-{part:06d}-{number:04d}.sst"
@@ -267,14 +289,12 @@ def write_tables(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_I
             return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(values, kinds, strict=True)], names=[x.split()[0] for x in MANIFEST.split(", ")])
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                piece = batch.slice(at, 512)
-                for ident, value in zip(piece.column(0).to_pylist(), encoder.encode(piece.column(1).to_pylist()), strict=True):
-                    table = table or TableWriter(len(encoder.end))
-                    table.add(key_of(ident), value)
-                    if table.held >= file_bytes:
-                        yield close(table, number)
-                        table, number = None, number + 1
+            for ident, text in zip(batch.column(0), batch.column(1), strict=True):
+                table = table or TableWriter(len(encoder.end))
+                table.add(key_of(ident.as_py()), encoder.encode(text.as_py()))
+                if table.held >= file_bytes:
+                    yield close(table, number)
+                    table, number = None, number + 1
         if table:
             yield close(table, number)
 
@@ -300,7 +320,7 @@ def read_tables(spark: SparkSession, files: str) -> DataFrame:
                     at += len(ids)
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
-    return found.repartition(spread(spark), "path").mapInArrow(run, READ_TYPE)
+    return found.mapInArrow(run, READ_TYPE)
 
 
 def lookup(system, path: str, ident: int | None) -> np.ndarray | None:

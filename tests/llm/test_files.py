@@ -31,9 +31,12 @@ def test_token_query_against_plain_encoding(spark):
 
 
 def test_pieces_equal_whole_texts():
-    odd = ["It's  here 'll x", "a\x1cb c\x1f d", "<|endoftext|> x<|startoftext|>y", "é ́e", "日本語 テキスト 123", "ΣΑΣ İstanbul ß", "", " \n", "don't 'S 's", "x" * 3000, "\U0001f600‍\U0001f600 ok"]
+    odd = ["It's  here 'll x", "a\x1cb c\x1f d", "<|endoftext|> x<|startoftext|>y", "é ́e", "日本語 テキスト 123", "ΣΑΣ İstanbul ß", "", " \n", "don't 'S 's", "abc. (Def), é! x-y ÀB... --q== \"ok\" it's. o'Clock, #tag $5 a&b;", "x" * 3000, "\U0001f600‍\U0001f600 ok"]
+    draw = random.Random(7)
+    for signs in ("aB'sTdlLvVeErm 1_.,<|é", [chr(i) for i in range(1, 256)], "ß\xaa\xb5\xd7 \u0130Σσ'aa\u0301²Ⅷ "):
+        odd += ["".join(draw.choice(signs) for _ in range(draw.randrange(30))) for _ in range(400)]
     encoder = sstable.PieceEncoder(TOKENIZER, 2)
-    assert [list(np.frombuffer(v, encoder.kind)) for v in encoder.encode(odd)] == plain_ids(odd)
+    assert [list(np.frombuffer(v, encoder.kind)) for v in map(encoder.encode, odd)] == plain_ids(odd)
 
 
 def test_odd_documents_round_trip_in_order(spark, odd_docs):
