@@ -18,7 +18,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, put_whole, scratch_path, spread
+from .common import materialise, put_whole, scratch_path
 
 #: Fixed values of the formats.
 DICTIONARY_MAGIC = 0x184D2A5D
@@ -178,7 +178,7 @@ def read_archives(spark: SparkSession, files: str) -> DataFrame:
                     rows.append([path.as_py(), *(r[n] for n in names[1:])])
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
-    return found.repartition(spread(spark), "path").mapInArrow(run, READ_TYPE)
+    return found.mapInArrow(run, READ_TYPE)
 
 
 def archive_round_trip(pages: DataFrame, id_col: str = "page_id", html_col: str = "html") -> DataFrame:
