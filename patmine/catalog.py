@@ -1,4 +1,8 @@
 """Registry of the queries around the mining method and of their SQL oracles."""
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from __future__ import annotations
+
+from .operators import relational
+
+QUERIES: dict = dict(relational.QUERIES)
+ORACLES: dict[str, str] = dict(relational.ORACLES)

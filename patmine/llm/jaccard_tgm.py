@@ -10,7 +10,9 @@ member that is already connected with the query needs no comparison.
 2. For links across groups, a query meets a group if any token of its prefix is in the prefix of a member; no pair at
    the threshold escapes this. Components that are already one are passed over, so a family of thousands of copies costs
    one row a group and token, not one a pair.
-3. Queries and groups that met are brought together, bounded by the union and, where that allows, compared.
+3. For each meeting the query's overlap with the group's token union is bounded on folded bitmaps, one row a group in a
+   token-group matrix. Only where the bound allows a link are the token sets fetched, bounded once more by the exact
+   union, and compared.
 
 Prefix tokens are looked up in bitmaps of fixed size first, which keeps most rows out of the shuffles and never loses one.
 """
@@ -25,21 +27,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Shipped, materialise
-from .shingles import Shingler, folded, keys_of, mix, prefix_lengths
+from .shingles import Shingler, fold_to, folded, keys_of, mix, most_common, prefix_lengths, signatures
 
 PERCENT = 80
 GROUP = 128
 #: Queries that meet one copy of a group at a time.
 QUERIES = 1024
 #: Size of a bitmap: the bound of what is broadcast with it.
-BITS = 27
+BITS = 26
 #: One document in SAMPLE shows which tokens are frequent; it decides the order of tokens only, never a result.
 SAMPLE, SAMPLE_COUNT, MOST_HEAVY = 16, 8, 500_000
 PORTION = 100_000
 
 
-def _texts(column) -> list[bytes | None]:
-    return [t.as_buffer().to_pybytes() if t.is_valid else None for t in column]
+def _texts(column) -> Iterator[bytes | None]:
+    return (t.as_buffer().to_pybytes() if t.is_valid else None for t in column)
 
 
 def _portions(columns: list, names: list[str]) -> Iterator[pa.RecordBatch]:
@@ -62,7 +64,7 @@ def heavy_tokens(docs: DataFrame) -> np.ndarray:
 
 
 def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
-    """(__id, n, k, m): size of the set, its 16-byte key and its first token, for every row."""
+    """(__id, n, k, m, bits): size of the set, its 16-byte key, its first token and its signature, for every row."""
 
     def emit(batches):
         tool = Shingler(heavy.value)
@@ -74,9 +76,9 @@ def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
                 full = np.flatnonzero(counts)
                 lead[full] = tokens[(np.cumsum(counts) - counts)[full]]
                 k = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(counts), [None, pa.py_buffer(keys.tobytes())]).cast(pa.binary())
-                yield pa.RecordBatch.from_arrays([ids.slice(first, len(counts)), pa.array(counts), k, pa.array(lead.view(np.int64))], names=["__id", "n", "k", "m"])
+                yield pa.RecordBatch.from_arrays([ids.slice(first, len(counts)), pa.array(counts), k, pa.array(lead.view(np.int64)), pa.array(signatures(tokens, counts), pa.binary())], names=["__id", "n", "k", "m", "bits"])
 
-    return docs.mapInArrow(emit, "__id long, n long, k binary, m long")
+    return docs.mapInArrow(emit, "__id long, n long, k binary, m long, bits binary")
 
 
 def bitmap(spark: SparkSession, numbers: DataFrame) -> Shipped:
@@ -249,6 +251,40 @@ def meetings(postings: DataFrame) -> DataFrame:
     return asks.join(groups, "t").where(smaller & fits).select("q", "g").distinct()
 
 
+def group_rows(grouped: DataFrame) -> DataFrame:
+    """The token-group matrix: (g, size, lo, gbits), a group's number of members, least set size and token union.
+    grouped: (g, k, n, bits)."""
+    alone = grouped.groupBy("g").agg(F.count(F.lit(1)).alias("size"))
+    sized = grouped.join(alone, "g")
+
+    def unite(table: pa.Table) -> pa.Table:
+        members = table.column("bits").to_pylist()
+        size, union = 8 * min(map(len, members)), 0
+        for m in members:
+            union |= fold_to(int.from_bytes(m, "little"), 8 * len(m), size)
+        return pa.table({"g": table.column("g").slice(0, 1), "size": pa.array([len(members)]), "lo": pa.array([min(table.column("n").to_pylist())]), "gbits": pa.array([union.to_bytes(size // 8, "little")])})
+
+    many = sized.where("size > 1").groupBy("g").applyInArrow(unite, "g binary, size long, lo long, gbits binary")
+    return sized.where("size = 1").select("g", "size", F.col("n").alias("lo"), F.col("bits").alias("gbits")).union(many)
+
+
+def qualifying(met: DataFrame, placed: DataFrame) -> DataFrame:
+    """(q, g): the meetings whose overlap bound allows a link with some member."""
+    groups = group_rows(placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "k", "n", "bits"))
+    rows = met.join(placed.select(F.col("k").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
+
+    def bound(batches):
+        for batch in batches:
+            keep = []
+            for n, own, size, lo, other in zip(*(batch.column(i).to_pylist() for i in range(2, 7)), strict=True):
+                need = max(-(-PERCENT * n // 100), -(-PERCENT * (n + lo) // (100 + PERCENT)))
+                fits = most_common(n, own, other) >= need and (size > 1 or most_common(lo, other, own) >= need)
+                keep.append(fits)
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    return rows.mapInArrow(bound, "q binary, g binary")
+
+
 def open_groups(met: DataFrame, grouped: DataFrame, sets: DataFrame) -> DataFrame:
     """Edges (a, b) between queries and a member of each group that they are linked with. grouped: (g, k)."""
     counts = met.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / F.lit(QUERIES)).cast("int").alias("copies"))
@@ -284,16 +320,17 @@ def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str =
     slim = docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).alias("__text"))
     heavy = Shipped(spark, heavy_tokens(slim))
     rows = materialise(describe(slim, heavy), "rows")
-    nodes = materialise(rows.where("n > 0").groupBy("k").agg(F.min("__id").alias("rep"), F.min("n").alias("n"), F.min("m").alias("m")), "nodes")
+    nodes = materialise(rows.where("n > 0").groupBy("k").agg(F.min("__id").alias("rep"), F.min("n").alias("n"), F.min("m").alias("m"), F.first("bits").alias("bits")), "nodes")
     first_edges = materialise(family_edges(nodes, slim, heavy), "family-edges")
     families = components(first_edges)
     sizes = families.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
-    placed = nodes.join(families.join(sizes, "comp"), "k", "left").select("k", "rep", "n", F.coalesce("comp", "k").alias("comp"), F.coalesce("size", F.lit(1)).alias("size"))
+    placed = nodes.join(families.join(sizes, "comp"), "k", "left").select("k", "rep", "n", "bits", F.coalesce("comp", "k").alias("comp"), F.coalesce("size", F.lit(1)).alias("size"))
     part = F.pmod(F.xxhash64("k", F.lit(8)), F.ceil(F.col("size") / F.lit(GROUP))).cast("int")
     placed = materialise(placed.withColumn("g", F.concat("comp", F.encode(F.format_string("/%d", part), "UTF-8"))), "placed")
     common = prefix_rows(slim, heavy, None).groupBy("t").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("lo <> hi").select("t")
-    postings = prefix_rows(slim, heavy, bitmap(spark, common)).distinct().join(placed.drop("rep"), "k")
+    postings = prefix_rows(slim, heavy, bitmap(spark, common)).distinct().join(placed.drop("rep", "bits"), "k")
     met = materialise(meetings(materialise(postings, "postings")), "meetings")
+    met = materialise(qualifying(met, placed), "qualifying")
     if met.isEmpty():
         labels = families
     else:
@@ -305,7 +342,7 @@ def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str =
     named = nodes.select("k", "rep").join(labels, "k", "left").select("k", "rep", F.coalesce("comp", "k").alias("comp"))
     least = named.groupBy("comp").agg(F.min("rep").alias("least"))
     names = named.join(least, "comp").select("k", "least")
-    out = rows.join(names, "k", "left")
+    out = rows.select("__id", "n", "k").join(names, "k", "left")
     return out.select(F.col("__id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("__id")).alias("component_id"))
 
 

@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 
 SIZE = 5
 #: Bytes of text that are turned into numbers at a time (one longer text is a block of its own).
-BLOCK = 1 << 20
+BLOCK = 1 << 18
 
 _TABLE = bytes(b + 32 if 0x41 <= b <= 0x5A else 32 if b in (32, 9, 10, 11, 12, 13) else b for b in range(256))
 _BASE = 0x9E3779B97F4A7C15
@@ -43,16 +43,18 @@ class Shingler:
                 out[0] = 1
                 setattr(self, name, np.multiply.accumulate(out))
 
-    def sets(self, texts: list[bytes | None]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    def sets(self, texts: Iterable[bytes | None]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
         """For blocks of texts: number of the first text, tokens of the block's texts one after the other, and each
-        text's number of tokens. A text's tokens are distinct and ascend."""
+        text's number of tokens. A text's tokens are distinct and ascend. Only one block is held at a time."""
         first, block, size = 0, [], 0
-        for i, t in enumerate(texts):
+        for t in texts:
             block.append(t or b"")
             size += len(block[-1]) + 1
-            if size >= BLOCK or i + 1 == len(texts):
+            if size >= BLOCK:
                 yield (first, *self._block(block))
-                first, block, size = i + 1, [], 0
+                first, block, size = first + len(block), [], 0
+        if block:
+            yield (first, *self._block(block))
 
     def _block(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         data = b" " + b" ".join(texts).translate(_TABLE) + b" "
@@ -121,3 +123,31 @@ def prefix_lengths(counts: np.ndarray, percent: int) -> np.ndarray:
 
 def folded(tokens: np.ndarray, bits: int) -> np.ndarray:
     return (mix(tokens) & np.uint64((1 << bits) - 1)).astype(np.int64)
+
+
+def signatures(tokens: np.ndarray, counts: np.ndarray) -> list[bytes]:
+    """For each text a bitmap of its tokens, folded to a power of two of at least as many bits as it has tokens."""
+    size = np.maximum(64, 1 << np.ceil(np.log2(np.maximum(counts, 1))).astype(np.int64))
+    at = np.cumsum(size) - size
+    flat = np.zeros(int(size.sum()), bool)
+    owner = np.repeat(np.arange(len(counts)), counts)
+    spot = (mix(tokens ^ np.uint64(0x5851F42D4C957F2D)) & (size[owner] - 1).astype(np.uint64)).astype(np.int64)
+    flat[at[owner] + spot] = True
+    packed = np.packbits(flat, bitorder="little").tobytes()
+    return [packed[a // 8 : (a + n) // 8] for a, n in zip(at.tolist(), size.tolist(), strict=True)]
+
+
+def fold_to(bits: int, have: int, want: int) -> int:
+    """A bitmap of ``have`` bits as one of ``want`` bits: a token's place is its number's low bits in either."""
+    while have > want:
+        have //= 2
+        bits = bits >> have | bits & (1 << have) - 1
+    return bits
+
+
+def most_common(n: int, own: bytes, other: bytes) -> int:
+    """No set behind ``other`` shares more tokens than this with the set of n tokens behind ``own``."""
+    size = 8 * min(len(own), len(other))
+    a = fold_to(int.from_bytes(own, "little"), 8 * len(own), size)
+    b = fold_to(int.from_bytes(other, "little"), 8 * len(other), size)
+    return n - (a & ~b).bit_count()
