@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from .operators import relational
+from .operators import methods, relational
 
+assert methods  # registers its queries with the relational ones
 QUERIES: dict = dict(relational.QUERIES)
 ORACLES: dict[str, str] = dict(relational.ORACLES)
