@@ -6,7 +6,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import LongType, StringType
+from pyspark.sql.types import BooleanType, IntegerType, LongType, StringType, StructType
 
 from .pattern import Pattern, code_text, contains, from_code, grow, min_code, parse_code, pattern_name, single_edge
 
@@ -24,7 +24,7 @@ def readable_name(code: pd.Series) -> pd.Series:
     return code.map(lambda c: pattern_name(from_code(parse_code(c))))
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(BooleanType())
 def pattern_contains(code: pd.Series, sub: pd.Series) -> pd.Series:
     return pd.Series([contains(from_code(parse_code(a)), from_code(parse_code(b))) for a, b in zip(code, sub, strict=True)], dtype=bool)
 
@@ -35,7 +35,7 @@ def image_support_agg(embedding: pd.Series) -> int:
     return min((len(set(column)) for column in zip(*embedding, strict=True)), default=0)
 
 
-@F.udtf(returnType="code string, kind string, i int, j int")
+@F.udtf(returnType=StructType().add("code", StringType()).add("kind", StringType()).add("i", IntegerType()).add("j", IntegerType()))
 class ExpandPattern:
     """Every canonical growth of a code by one edge of the alphabet ("a|elabel|b" strings)."""
 
