@@ -34,7 +34,9 @@ def arcs(spark: SparkSession, sf_dir: str, name: str = "copart") -> DataFrame:
     return build(name, spark, sf_dir).arcs
 
 
-N = F.count(F.lit(1))
+def count_rows():
+    return F.count(F.lit(1))
+
 
 # graphs and files
 for _name in RECIPES:
@@ -52,7 +54,7 @@ query(
     "userkey",
 )(lambda s, d: build("userkey", s, d).profile())
 for _kind in ("parquet", "csv", "json", "orc"):
-    query(f"io_roundtrip_{_kind}", "SELECT slabel, count(*) AS n, min(dst) AS least FROM arcs GROUP BY slabel", "commerce")(lambda s, d, _k=_kind: io.round_trip(arcs(s, d, "commerce"), _k).groupBy("slabel").agg(N.alias("n"), F.min("dst").alias("least")))
+    query(f"io_roundtrip_{_kind}", "SELECT slabel, count(*) AS n, min(dst) AS least FROM arcs GROUP BY slabel", "commerce")(lambda s, d, _k=_kind: io.round_trip(arcs(s, d, "commerce"), _k).groupBy("slabel").agg(count_rows().alias("n"), F.min("dst").alias("least")))
 query("io_partition_prune", "SELECT src, dst FROM arcs WHERE slabel = 'PROMO'", "copart")(lambda s, d: io.by_label(arcs(s, d)).where("slabel = 'PROMO'").select("src", "dst"))
 
 
@@ -62,7 +64,7 @@ def io_edge_text(spark, d):
     io.write_edge_text(build("suppart", spark, d), path)
     g = io.read_edge_text(spark, path)
     s, e = (g.vertices.select(F.col("vid").alias(k), F.col("label").alias(n)) for k, n in (("a", "slabel"), ("b", "dlabel")))
-    return g.edges.join(s, "a").join(e, "b").groupBy("slabel", "dlabel").agg(N.alias("n"))
+    return g.edges.join(s, "a").join(e, "b").groupBy("slabel", "dlabel").agg(count_rows().alias("n"))
 
 
 @query("io_python_source", "SELECT i AS a, i + 1 AS b, '-' AS elabel FROM range(99) x(i) UNION ALL SELECT 0, 99, '-'")
@@ -75,14 +77,14 @@ def io_python_source(spark, d):
 query("filter_label_pair", "SELECT src, dst FROM arcs WHERE slabel = 'PROMO' AND dlabel = 'SMALL'", "copart")(lambda s, d: arcs(s, d).where("slabel = 'PROMO' AND dlabel = 'SMALL'").select("src", "dst"))
 query("filter_label_in", "SELECT src, slabel, dst FROM arcs WHERE slabel IN ('PROMO', 'LARGE')", "copart")(lambda s, d: arcs(s, d).where(F.col("slabel").isin("PROMO", "LARGE")).select("src", "slabel", "dst"))
 query("filter_edge_label", "SELECT a, b FROM edges WHERE elabel = 'click'", "userkey")(lambda s, d: build("userkey", s, d).edges.where("elabel = 'click'").select("a", "b"))
-query("filter_min_degree", "SELECT src AS vid, count(*) AS degree FROM arcs GROUP BY src HAVING count(*) >= 10", "copart")(lambda s, d: arcs(s, d).groupBy(F.col("src").alias("vid")).agg(N.alias("degree")).where("degree >= 10"))
+query("filter_min_degree", "SELECT src AS vid, count(*) AS degree FROM arcs GROUP BY src HAVING count(*) >= 10", "copart")(lambda s, d: arcs(s, d).groupBy(F.col("src").alias("vid")).agg(count_rows().alias("degree")).where("degree >= 10"))
 
 
 @query("pred_injective", "SELECT x.slabel AS label, count(*) AS n_maps, count(*) FILTER (WHERE x.dst <> y.dst) AS n_embeddings FROM arcs x JOIN arcs y ON x.src = y.src GROUP BY 1", "copart")
 def pred_injective(spark, d):
     a = arcs(spark, d).select("src", "slabel", "dst")
     both = a.join(a.select("src", F.col("dst").alias("other")), "src")
-    return both.groupBy(F.col("slabel").alias("label")).agg(N.alias("n_maps"), F.count_if(F.col("dst") != F.col("other")).alias("n_embeddings"))
+    return both.groupBy(F.col("slabel").alias("label")).agg(count_rows().alias("n_maps"), F.count_if(F.col("dst") != F.col("other")).alias("n_embeddings"))
 
 
 @query("pred_null_safe", "WITH x AS (SELECT l_orderkey, nullif(l_returnflag, 'N') AS f FROM lineitem), y AS (SELECT o_orderkey, nullif(o_orderstatus, 'O') AS s FROM orders) SELECT s AS status, count(*) AS n FROM x JOIN y ON l_orderkey = o_orderkey WHERE (f IS NULL) IS NOT DISTINCT FROM (s IS NULL) AND nullif(f, f) IS NOT DISTINCT FROM nullif(s, s) GROUP BY s")
@@ -91,11 +93,11 @@ def pred_null_safe(spark, d):
     y = t(spark, d, "orders").select("o_orderkey", F.nullif("o_orderstatus", F.lit("O")).alias("s"))
     both = x.join(y, F.col("l_orderkey") == F.col("o_orderkey"))
     same = F.col("f").isNull().eqNullSafe(F.col("s").isNull()) & F.nullif("f", "f").eqNullSafe(F.nullif("s", "s"))
-    return both.where(same).groupBy(F.col("s").alias("status")).agg(N.alias("n"))
+    return both.where(same).groupBy(F.col("s").alias("status")).agg(count_rows().alias("n"))
 
 
 query("proj_case_bucket", "SELECT CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'middle' ELSE 'large' END AS bucket, count(*) AS n FROM part GROUP BY 1")(
-    lambda s, d: t(s, d, "part").groupBy(F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "middle").otherwise("large").alias("bucket")).agg(N.alias("n"))
+    lambda s, d: t(s, d, "part").groupBy(F.when(F.col("p_size") < 10, "small").when(F.col("p_size") < 30, "middle").otherwise("large").alias("bucket")).agg(count_rows().alias("n"))
 )
 query("proj_struct", "SELECT a AS lo, b AS hi, elabel FROM edges", "suppart")(lambda s, d: build("suppart", s, d).edges.select(F.struct(F.col("a").alias("lo"), F.col("b").alias("hi"), "elabel").alias("e")).select("e.lo", "e.hi", "e.elabel"))
 
@@ -107,11 +109,11 @@ def _pattern_edges(spark):
 
 _PATTERN_SQL = "SELECT pid, count(*) AS n, count(DISTINCT src) AS n_src FROM arcs JOIN (VALUES (0, 'PROMO', 'SMALL'), (1, 'SMALL', 'LARGE'), (2, 'PROMO', 'PROMO')) p(pid, x, y) ON slabel = x AND dlabel = y GROUP BY pid"
 for _name, _hint in (("join_broadcast_pattern", "broadcast"), ("join_shuffle_hash", "shuffle_hash"), ("join_sort_merge", "merge")):
-    query(_name, _PATTERN_SQL, "copart")(lambda s, d, _h=_hint: arcs(s, d).join(_pattern_edges(s).hint(_h), ["slabel", "dlabel"]).groupBy("pid").agg(N.alias("n"), F.count_distinct("src").alias("n_src")))
+    query(_name, _PATTERN_SQL, "copart")(lambda s, d, _h=_hint: arcs(s, d).join(_pattern_edges(s).hint(_h), ["slabel", "dlabel"]).groupBy("pid").agg(count_rows().alias("n"), F.count_distinct("src").alias("n_src")))
 query("join_semi_connected", "SELECT vid, label FROM vertices WHERE vid IN (SELECT src FROM arcs WHERE dlabel = 'BUILDING')", "commerce")(lambda s, d: (g := build("commerce", s, d)).vertices.join(g.arcs.where("dlabel = 'BUILDING'").select(F.col("src").alias("vid")), "vid", "left_semi"))
 query("join_anti_unsafe", "SELECT vid, label FROM vertices WHERE vid NOT IN (SELECT src FROM arcs WHERE dlabel = 'PROMO')", "copart")(lambda s, d: (g := build("copart", s, d)).vertices.join(g.arcs.where("dlabel = 'PROMO'").select(F.col("src").alias("vid")), "vid", "left_anti"))
 query("join_left_isolated", "SELECT p_partkey AS vid, coalesce(n, 0) AS degree FROM part LEFT JOIN (SELECT src, count(*) AS n FROM arcs GROUP BY src) ON src = p_partkey", "copart")(
-    lambda s, d: t(s, d, "part").select(F.col("p_partkey").alias("vid")).join(arcs(s, d).groupBy(F.col("src").alias("vid")).agg(N.alias("n")), "vid", "left").select("vid", F.coalesce("n", F.lit(0).cast("long")).alias("degree"))
+    lambda s, d: t(s, d, "part").select(F.col("p_partkey").alias("vid")).join(arcs(s, d).groupBy(F.col("src").alias("vid")).agg(count_rows().alias("n")), "vid", "left").select("vid", F.coalesce("n", F.lit(0).cast("long")).alias("degree"))
 )
 _FLAG_SQL = "SELECT slabel AS a, dlabel AS b, least(count(DISTINCT src), count(DISTINCT dst)) AS n FROM arcs WHERE elabel = '{}' AND slabel < dlabel GROUP BY 1, 2"
 
@@ -129,7 +131,7 @@ _DEGREE_SQL = "SELECT slabel AS label, count(*) AS n_arcs, count(DISTINCT src) A
 
 @query("join_theta_degree", f"SELECT x.label AS low, y.label AS high FROM ({_DEGREE_SQL}) x JOIN ({_DEGREE_SQL}) y ON x.n_arcs * y.n_v < y.n_arcs * x.n_v", "copart")
 def join_theta_degree(spark, d):
-    by = arcs(spark, d).groupBy(F.col("slabel").alias("label")).agg(N.alias("n_arcs"), F.count_distinct("src").alias("n_v"))
+    by = arcs(spark, d).groupBy(F.col("slabel").alias("label")).agg(count_rows().alias("n_arcs"), F.count_distinct("src").alias("n_v"))
     x, y = (by.toDF(f"{k}_label", f"{k}_arcs", f"{k}_v") for k in "xy")  # a row a label: tiny
     return x.join(F.broadcast(y), F.expr("x_arcs * y_v < y_arcs * x_v")).select(F.col("x_label").alias("low"), F.col("y_label").alias("high"))
 
@@ -139,11 +141,11 @@ def join_cross_grid(spark, d):
     g = build("commerce", spark, d)
     x = g.vertices.select(F.col("label").alias("label_a")).distinct()  # labels times labels: the grid is the result
     y = g.vertices.select(F.col("label").alias("label_b")).distinct()
-    n = g.arcs.groupBy(F.col("slabel").alias("label_a"), F.col("dlabel").alias("label_b")).agg(N.alias("n"))
+    n = g.arcs.groupBy(F.col("slabel").alias("label_a"), F.col("dlabel").alias("label_b")).agg(count_rows().alias("n"))
     return x.crossJoin(y).join(n, ["label_a", "label_b"], "left").select("label_a", "label_b", F.coalesce("n", F.lit(0).cast("long")).alias("n"))
 
 
-query("join_interval_coactive", "SELECT slabel, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2", "coactive")(lambda s, d: arcs(s, d, "coactive").groupBy("slabel", "dlabel").agg(N.alias("n")))
+query("join_interval_coactive", "SELECT slabel, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2", "coactive")(lambda s, d: arcs(s, d, "coactive").groupBy("slabel", "dlabel").agg(count_rows().alias("n")))
 
 
 @query("join_asof_event", "SELECT p.event_id, e.event_id AS before_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type <> 'purchase') e ON p.user_id = e.user_id AND p.ts > e.ts")
@@ -160,13 +162,13 @@ def join_range_bucket(spark, d):
     width = 10  # a range is dealt to each bucket it touches; a size is in one
     wide = ranges.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
     sized = t(spark, d, "part").select("p_size", F.floor(F.col("p_size") / width).alias("bucket"))
-    return sized.join(wide, "bucket").where(F.col("p_size").between(F.col("lo"), F.col("hi"))).groupBy("lo", "hi").agg(N.alias("n"))
+    return sized.join(wide, "bucket").where(F.col("p_size").between(F.col("lo"), F.col("hi"))).groupBy("lo", "hi").agg(count_rows().alias("n"))
 
 
 @query("join_lateral_topneighbor", "SELECT src, dst, r FROM (SELECT x.src, x.dst, row_number() OVER (PARTITION BY x.src ORDER BY y.n DESC, x.dst) AS r FROM arcs x JOIN (SELECT src, count(*) AS n FROM arcs GROUP BY src) y ON x.dst = y.src) WHERE r <= 2", "copart")
 def join_lateral_topneighbor(spark, d):
     a = arcs(spark, d)
-    degree = a.groupBy(F.col("src").alias("dst")).agg(N.alias("n"))
+    degree = a.groupBy(F.col("src").alias("dst")).agg(count_rows().alias("n"))
     w = Window.partitionBy("src").orderBy(F.desc("n"), "dst")
     return a.select("src", "dst").join(degree, "dst").withColumn("r", F.row_number().over(w).cast("long")).where("r <= 2").select("src", "dst", "r")
 
@@ -176,16 +178,16 @@ query("nlf_counts", "SELECT src AS vid, elabel, dlabel AS nlabel, count(*) AS n
 query("nlf_map", "SELECT vid, string_agg(dlabel || '=' || n, ';' ORDER BY dlabel) AS nlf FROM (SELECT src AS vid, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2) GROUP BY vid", "copart")(
     lambda s, d: build("copart", s, d).nlf.groupBy("vid").agg(F.map_from_entries(F.collect_list(F.struct("nlabel", "n"))).alias("m")).select("vid", F.array_join(F.transform(F.array_sort(F.map_entries("m")), lambda e: F.concat(e["key"], F.lit("="), e["value"].cast("string"))), ";").alias("nlf"))
 )
-query("degree_histogram", "SELECT degree, count(*) AS n FROM (SELECT src, count(*) AS degree FROM arcs GROUP BY src) GROUP BY degree", "copart")(lambda s, d: arcs(s, d).groupBy("src").agg(N.alias("degree")).groupBy("degree").agg(N.alias("n")))
+query("degree_histogram", "SELECT degree, count(*) AS n FROM (SELECT src, count(*) AS degree FROM arcs GROUP BY src) GROUP BY degree", "copart")(lambda s, d: arcs(s, d).groupBy("src").agg(count_rows().alias("degree")).groupBy("degree").agg(count_rows().alias("n")))
 query("agg_distinct_multi", "SELECT slabel, count(DISTINCT src) AS n_src, count(DISTINCT dst) AS n_dst, count(DISTINCT dlabel) AS n_dlabel FROM arcs GROUP BY slabel", "commerce")(lambda s, d: arcs(s, d, "commerce").groupBy("slabel").agg(F.count_distinct("src").alias("n_src"), F.count_distinct("dst").alias("n_dst"), F.count_distinct("dlabel").alias("n_dlabel")))
 query("agg_filtered", "SELECT slabel, count(*) FILTER (WHERE elabel = 'R') AS n_r, count(*) FILTER (WHERE elabel = 'A') AS n_a, max(dst) FILTER (WHERE elabel = 'N') AS last_n FROM arcs GROUP BY slabel", "suppart")(
     lambda s, d: arcs(s, d, "suppart").groupBy("slabel").agg(F.count_if(F.col("elabel") == "R").alias("n_r"), F.count_if(F.col("elabel") == "A").alias("n_a"), F.max(F.when(F.col("elabel") == "N", F.col("dst"))).alias("last_n"))
 )
 for _name, _kind in (("support_rollup", "ROLLUP (slabel, dlabel)"), ("support_cube", "CUBE (slabel, dlabel)"), ("support_grouping_sets", "GROUPING SETS ((slabel), (dlabel), ())")):
     query(_name, f"SELECT slabel, dlabel, count(*) AS n FROM arcs GROUP BY {_kind}", "copart")(
-        lambda s, d, _k=_kind: arcs(s, d).rollup("slabel", "dlabel").agg(N.alias("n")) if "ROLLUP" in _k else arcs(s, d).cube("slabel", "dlabel").agg(N.alias("n")) if "CUBE" in _k else arcs(s, d).groupingSets([["slabel"], ["dlabel"], []], "slabel", "dlabel").agg(N.alias("n"))
+        lambda s, d, _k=_kind: arcs(s, d).rollup("slabel", "dlabel").agg(count_rows().alias("n")) if "ROLLUP" in _k else arcs(s, d).cube("slabel", "dlabel").agg(count_rows().alias("n")) if "CUBE" in _k else arcs(s, d).groupingSets([["slabel"], ["dlabel"], []], "slabel", "dlabel").agg(count_rows().alias("n"))
     )
-query("label_pivot", "SELECT slabel, count(*) FILTER (WHERE dlabel = 'LARGE') AS LARGE, count(*) FILTER (WHERE dlabel = 'PROMO') AS PROMO FROM arcs GROUP BY slabel", "copart")(lambda s, d: arcs(s, d).groupBy("slabel").pivot("dlabel", ["LARGE", "PROMO"]).agg(N).na.fill(0, ["LARGE", "PROMO"]))
+query("label_pivot", "SELECT slabel, count(*) FILTER (WHERE dlabel = 'LARGE') AS LARGE, count(*) FILTER (WHERE dlabel = 'PROMO') AS PROMO FROM arcs GROUP BY slabel", "copart")(lambda s, d: arcs(s, d).groupBy("slabel").pivot("dlabel", ["LARGE", "PROMO"]).agg(count_rows()).na.fill(0, ["LARGE", "PROMO"]))
 query("agg_sort_based", "SELECT conv_id, string_agg(role, '>' ORDER BY turn) AS roles FROM conversations GROUP BY conv_id")(lambda s, d: t(s, d, "conversations").groupBy("conv_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("turn", "role"))), lambda x: x["role"]), ">").alias("roles")))
 query("agg_approx_support", "SELECT slabel, true AS near FROM arcs GROUP BY slabel", "copart")(lambda s, d: arcs(s, d).groupBy("slabel").agg((F.abs(F.approx_count_distinct("src", 0.02) - F.count_distinct("src")) * 10 <= F.count_distinct("src")).alias("near")))
 query("agg_bit_masks", "SELECT src AS vid, bit_or((1::BIGINT << (dst % 60)::INTEGER)) AS mask FROM arcs GROUP BY src", "copart")(lambda s, d: arcs(s, d).groupBy(F.col("src").alias("vid")).agg(F.expr("bit_or(shiftleft(1L, CAST(dst % 60 AS INT)))").alias("mask")))
@@ -232,7 +234,7 @@ query("win_lead_turns", "SELECT conv_id, turn, lead(role) OVER (PARTITION BY con
     lambda s, d: t(s, d, "conversations").select("conv_id", "turn", F.lead("role").over(Window.partitionBy("conv_id").orderBy("turn")).alias("after"), F.lag("role", 1, "start").over(Window.partitionBy("conv_id").orderBy("turn")).alias("before"))
 )
 query("win_running_edges", "SELECT strftime(day, '%Y-%m-%d') AS day, sum(n) OVER (ORDER BY day)::BIGINT AS upto FROM (SELECT date_trunc('day', ts) AS day, count(*) AS n FROM events GROUP BY 1)")(
-    lambda s, d: t(s, d, "events").groupBy(F.date_trunc("day", F.col("ts").cast("timestamp")).alias("day")).agg(N.alias("n")).select(F.date_format("day", "yyyy-MM-dd").alias("day"), F.sum("n").over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, 0)).alias("upto"))
+    lambda s, d: t(s, d, "events").groupBy(F.date_trunc("day", F.col("ts").cast("timestamp")).alias("day")).agg(count_rows().alias("n")).select(F.date_format("day", "yyyy-MM-dd").alias("day"), F.sum("n").over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, 0)).alias("upto"))
 )
 query("win_range_events", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM (SELECT event_id, user_id, date_trunc('second', ts) AS ts FROM events)")(
     lambda s, d: t(s, d, "events").select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.unix_timestamp(F.date_trunc("second", F.col("ts").cast("timestamp")))).rangeBetween(-3600, 0)).alias("n"))

@@ -101,3 +101,14 @@ def test_sets_of_blocks_equal_sets_of_texts():
     ((_, again, _),) = marked.sets(texts)
     assert (again >> np.uint64(63)).any()
     assert list(prefix_lengths(np.array([0, 1, 5, 10, 11]), 80)) == [0, 1, 2, 3, 3]
+
+
+def test_signature_bound_never_underrates():
+    from patmine.llm.shingles import most_common, signatures
+
+    draw = np.random.default_rng(4)
+    for _ in range(200):
+        a = np.unique(draw.integers(0, 3000, draw.integers(1, 700)).astype(np.uint64))
+        b = np.unique(np.concatenate([draw.choice(a, len(a) // 2), draw.integers(0, 9000, draw.integers(1, 90)).astype(np.uint64)]))
+        (x,), (y,) = signatures(a, np.array([len(a)])), signatures(b, np.array([len(b)]))
+        assert most_common(len(a), x, y) >= len(np.intersect1d(a, b)) <= most_common(len(b), y, x)
