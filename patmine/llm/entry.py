@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, html_diff, jaccard_tgm, kn_quality, license_scan, llr_rules, mixing, sharding, sstable, warc_zstd
+from . import decontam, html_diff, jaccard_tgm, kn_quality, license_scan, llr_rules, mixing, oracles, sharding, sstable, warc_zstd
 from .common import n_words, table
 
 
@@ -79,4 +79,10 @@ QUERIES = {
     "op9_license_rules": op9_license_rules,
 }
 
-ORACLES: dict[str, str] = {}
+#: The others hash or code as SQL can't; the tests hold them against brute force.
+ORACLES: dict[str, str] = {
+    "op2_mix_sources": oracles.MIX,
+    "op5_suffix_automaton": oracles.LEAKS,
+    "op6_token_groups": oracles.COMPONENTS,
+    "op10_warc_dictionary": oracles.ARCHIVES,
+}
