@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import tempfile
 import uuid
 
@@ -139,3 +140,16 @@ def worker_state(name: str, make):
     if name not in home.__dict__:
         home.__dict__[name] = make()
     return home.__dict__[name]
+
+
+@contextlib.contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000):
+    """While jobs run inside, Python workers get batches of so many rows: long texts then take little memory. The setting
+    is one of the running session, and is put back."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)

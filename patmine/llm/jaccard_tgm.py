@@ -5,9 +5,9 @@ tokens: a query set whose overlap with a group's union is too small for the thre
 group stays closed; only other groups are opened and their members compared. What is looked for are components, so a
 member that is already connected with the query needs no comparison.
 
-1. Nodes with the same first token (of an order in which frequent tokens come last) form groups; inside a group, members
-   are linked exactly. Large families of near copies are linked in rounds, one node of each component going on.
-2. For links across groups, a query meets a group if any token of its prefix is in the prefix of a member; no pair at
+1. Nodes with the same least token form groups; inside a group, members are linked exactly. Large families of near copies are linked in rounds, one node of each component going on.
+2. For links across groups, tokens are ordered with frequent ones last, and a query meets a group if any token of its
+   prefix is in the prefix of a member and both have enough tokens left from there on; no pair at
    the threshold escapes this. Components that are already one are passed over, so a family of thousands of copies costs
    one row a group and token, not one a pair.
 3. For each meeting the query's overlap with the group's token union is bounded on folded bitmaps, one row a group in a
@@ -26,13 +26,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Shipped, materialise
+from .common import Shipped, materialise, small_batches
 from .shingles import Shingler, fold_to, folded, keys_of, mix, most_common, prefix_lengths, signatures
 
 PERCENT = 80
 GROUP = 128
 #: Queries that meet one copy of a group at a time.
 QUERIES = 1024
+#: Rounds in which only components' leaders ask; they save work in large families and decide nothing.
+LEADER_ROUNDS = 1
 #: Size of a bitmap: the bound of what is broadcast with it.
 BITS = 26
 #: One document in SAMPLE shows which tokens are frequent; it decides the order of tokens only, never a result.
@@ -64,7 +66,8 @@ def heavy_tokens(docs: DataFrame) -> np.ndarray:
 
 
 def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
-    """(__id, n, k, m, bits): size of the set, its 16-byte key, its first token and its signature, for every row."""
+    """(__id, n, k, m, bits): size of the set, its 16-byte key, its least token whether frequent or not (which
+    near copies mostly share), and its signature, for every row."""
 
     def emit(batches):
         tool = Shingler(heavy.value)
@@ -74,7 +77,8 @@ def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
                 keys = keys_of(tokens, counts)
                 lead = np.zeros(len(counts), np.uint64)
                 full = np.flatnonzero(counts)
-                lead[full] = tokens[(np.cumsum(counts) - counts)[full]]
+                if len(full):
+                    lead[full] = np.minimum.reduceat(tokens & np.uint64((1 << 63) - 1), (np.cumsum(counts) - counts)[full])
                 k = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(counts), [None, pa.py_buffer(keys.tobytes())]).cast(pa.binary())
                 yield pa.RecordBatch.from_arrays([ids.slice(first, len(counts)), pa.array(counts), k, pa.array(lead.view(np.int64)), pa.array(signatures(tokens, counts), pa.binary())], names=["__id", "n", "k", "m", "bits"])
 
@@ -137,7 +141,8 @@ def fetch_sets(docs: DataFrame, heavy: Shipped, nodes: DataFrame) -> DataFrame:
 
 
 def prefix_rows(docs: DataFrame, heavy: Shipped, shared: Shipped | None) -> DataFrame:
-    """(t, k1) of every row's prefix tokens; with ``shared``, (t, k) of those that the bitmap holds."""
+    """(t, k1) of every row's prefix tokens; with ``shared``, (t, k, rest) of those that the bitmap holds: ``rest`` is the
+    number of tokens from this one on, in the common order."""
     percent = PERCENT
 
     def emit(batches):
@@ -147,17 +152,18 @@ def prefix_rows(docs: DataFrame, heavy: Shipped, shared: Shipped | None) -> Data
                 keys, take = keys_of(tokens, counts), prefix_lengths(counts, percent)
                 starts = np.cumsum(counts) - counts
                 owner = np.repeat(np.arange(len(counts)), take)
-                t = tokens[starts[owner] + np.arange(len(owner)) - np.repeat(np.cumsum(take) - take, take)]
+                place = np.arange(len(owner)) - np.repeat(np.cumsum(take) - take, take)
+                t = tokens[starts[owner] + place]
                 if shared is None:
                     yield from _portions([t.view(np.int64), keys[owner, 0].view(np.int64)], ["t", "k1"])
                     continue
                 hit = _in(shared.value, t)
-                t, owner = t[hit], owner[hit]
+                t, owner, rest = t[hit], owner[hit], (counts[owner] - place)[hit].astype(np.int32)
                 if len(t):
                     flat = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(owner), [None, pa.py_buffer(np.ascontiguousarray(keys[owner]).tobytes())]).cast(pa.binary())
-                    yield pa.RecordBatch.from_arrays([pa.array(t.view(np.int64)), flat], names=["t", "k"])
+                    yield pa.RecordBatch.from_arrays([pa.array(t.view(np.int64)), flat, pa.array(rest)], names=["t", "k", "rest"])
 
-    return docs.mapInArrow(emit, "t long, k1 long" if shared is None else "t long, k binary")
+    return docs.mapInArrow(emit, "t long, k1 long" if shared is None else "t long, k binary, rest int")
 
 
 def similar(a: np.ndarray, b: np.ndarray, percent: int = PERCENT) -> bool:
@@ -221,8 +227,9 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def family_edges(nodes: DataFrame, docs: DataFrame, heavy: Shipped) -> DataFrame:
-    """Links inside families of nodes with the same first token, in rounds: edges (a, b)."""
+def family_edges(nodes: DataFrame, docs: DataFrame, heavy: Shipped) -> tuple[DataFrame, DataFrame]:
+    """Links inside families of nodes with the same least token, in rounds: edges (a, b), and the token sets (k, s) of
+    all nodes in such families."""
     members = materialise(_parted(nodes.select("m", "k")), "members")
     sets = materialise(fetch_sets(docs, heavy, members.select("k").join(nodes, "k")), "member-sets")
     rounds, last = [], members.count()
@@ -238,17 +245,24 @@ def family_edges(nodes: DataFrame, docs: DataFrame, heavy: Shipped) -> DataFrame
     out = rounds[0] if rounds else docs.sparkSession.createDataFrame([], "a binary, b binary")
     for more in rounds[1:]:
         out = out.union(more)
-    return out
+    return out, sets
 
 
-def meetings(postings: DataFrame) -> DataFrame:
+def meetings(postings: DataFrame, placed: DataFrame, leaders: bool) -> DataFrame:
     """(q, g): queries and groups of other components with a prefix token in common and lengths that allow a link.
-    postings: (t, k, n, comp, size, g). The smaller component asks; between equals, the one with the lesser key."""
-    groups = postings.groupBy("t", "g", F.col("comp").alias("gcomp"), F.col("size").alias("gsize")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-    asks = postings.select("t", F.col("k").alias("q"), "n", "comp", "size")
+    postings: (t, k, rest); placed: (k, n, comp, size, g). The smaller component asks; between equals, the one with the lesser
+    key. With ``leaders``, one node for each component of two or more asks, and only for groups of such components."""
+    some = placed.where("size > 1") if leaders else placed
+    leads = F.col("k") == F.col("comp")
+    postings = postings.join(some.select("k", "n", F.xxhash64("comp").alias("comp"), F.col("size").cast("int").alias("size"), "g", leads.alias("leads")), "k")
+    groups = postings.groupBy("t", "g", F.col("comp").alias("gcomp"), F.col("size").alias("gsize")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.max("rest").alias("grest"))
+    asks = (postings.where("leads") if leaders else postings).select("t", F.col("k").alias("q"), "n", "rest", "comp", "size")
     smaller = (F.col("size") < F.col("gsize")) | (F.col("size") == F.col("gsize")) & (F.col("comp") < F.col("gcomp"))
-    fits = (100 * F.col("hi") >= PERCENT * F.col("n")) & (100 * F.col("n") >= PERCENT * F.col("lo"))
-    return asks.join(groups, "t").where(smaller & fits).select("q", "g").distinct()
+    fits = (F.lit(100).cast("long") * F.col("hi") >= F.lit(PERCENT).cast("long") * F.col("n")) & (F.lit(100).cast("long") * F.col("n") >= F.lit(PERCENT).cast("long") * F.col("lo"))
+    # where a linked pair's first common token stands, both have enough tokens left for the whole overlap
+    needed = PERCENT * (F.col("n").cast("long") + F.greatest(F.col("lo"), F.ceil(F.lit(PERCENT) * F.col("n").cast("long") / 100)))
+    left = (100 + PERCENT) * F.least("rest", "grest").cast("long") >= needed
+    return asks.join(groups, "t").where(smaller & fits & left).select("q", "g").distinct()
 
 
 def group_rows(grouped: DataFrame) -> DataFrame:
@@ -264,14 +278,15 @@ def group_rows(grouped: DataFrame) -> DataFrame:
             union |= fold_to(int.from_bytes(m, "little"), 8 * len(m), size)
         return pa.table({"g": table.column("g").slice(0, 1), "size": pa.array([len(members)]), "lo": pa.array([min(table.column("n").to_pylist())]), "gbits": pa.array([union.to_bytes(size // 8, "little")])})
 
-    many = sized.where("size > 1").groupBy("g").applyInArrow(unite, "g binary, size long, lo long, gbits binary")
+    many = sized.where("size > 1").groupBy("g").applyInArrow(unite, "g long, size long, lo long, gbits binary")
     return sized.where("size = 1").select("g", "size", F.col("n").alias("lo"), F.col("bits").alias("gbits")).union(many)
 
 
-def qualifying(met: DataFrame, placed: DataFrame) -> DataFrame:
-    """(q, g): the meetings whose overlap bound allows a link with some member."""
-    groups = group_rows(placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "k", "n", "bits"))
-    rows = met.join(placed.select(F.col("k").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
+def qualifying(met: DataFrame, placed: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(q, g): the meetings whose overlap bound allows a link with some member. nodes: (k, n, bits)."""
+    members = placed.select("g", "k").join(met.select("g").distinct(), "g", "left_semi")
+    groups = group_rows(members.join(nodes.select("k", "n", "bits"), "k").select("g", "k", "n", "bits"))
+    rows = met.join(nodes.select(F.col("k").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
 
     def bound(batches):
         for batch in batches:
@@ -282,7 +297,7 @@ def qualifying(met: DataFrame, placed: DataFrame) -> DataFrame:
                 keep.append(fits)
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    return rows.mapInArrow(bound, "q binary, g binary")
+    return rows.mapInArrow(bound, "q binary, g long")
 
 
 def open_groups(met: DataFrame, grouped: DataFrame, sets: DataFrame) -> DataFrame:
@@ -310,6 +325,28 @@ def open_groups(met: DataFrame, grouped: DataFrame, sets: DataFrame) -> DataFram
     return asks.groupBy("g", "part").cogroup(rows.groupBy("mg", "mpart")).applyInArrow(run, "a binary, b binary")
 
 
+def cross_links(postings: DataFrame, placed: DataFrame, nodes: DataFrame, docs: DataFrame, heavy: Shipped, known: DataFrame | None) -> DataFrame | None:
+    """Edges (a, b) between components that the meetings lead to; None where nothing meets. ``known``: the sets of all
+    nodes in components of two or more; with it, the components' leaders ask."""
+    leaders = known is not None
+    met = materialise(qualifying(materialise(meetings(postings, placed, leaders), "meetings"), placed, nodes), "qualifying")
+    if met.isEmpty():
+        return None
+    grouped = placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "k", "rep")
+    if leaders:
+        return materialise(open_groups(met, grouped.select("g", "k"), known), "late-edges")
+    asking = placed.join(met.select(F.col("q").alias("k")).distinct(), "k", "left_semi").select("k", "rep")
+    sets = materialise(fetch_sets(docs, heavy, grouped.select("k", "rep").union(asking).distinct()), "open-sets")
+    return materialise(open_groups(met, grouped.select("g", "k"), sets), "late-edges")
+
+
+def relabelled(placed: DataFrame, labels: DataFrame) -> DataFrame:
+    """The nodes with the components, and their sizes, that the labels give now. Groups stay as they are."""
+    now = labels.join(labels.groupBy("comp").agg(F.count(F.lit(1)).alias("now_size")), "comp").select("k", F.col("comp").alias("now"), "now_size")
+    out = placed.join(now, "k", "left").withColumns({"comp": F.coalesce("now", "comp"), "size": F.coalesce("now_size", "size")})
+    return materialise(out.select(*placed.columns), "placed")
+
+
 def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row a document: doc_id, n_shingles, component_id (the least identifier that links reach, its own included).
 
@@ -318,32 +355,39 @@ def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str =
     """
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).alias("__text"))
+    with small_batches(spark):
+        rows, nodes, labels = _labelled(spark, slim)
+    named = nodes.select("k", "rep").join(labels, "k", "left").select("k", "rep", F.coalesce("comp", "k").alias("comp"))
+    least = named.groupBy("comp").agg(F.min("rep").alias("least"))
+    names = named.join(least, "comp").select("k", "least")
+    out = rows.select("__id", "n", "k").join(names, "k", "left")
+    return out.select(F.col("__id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("__id")).alias("component_id"))
+
+
+def _labelled(spark: SparkSession, slim: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(rows, nodes, labels) of the whole table, all of them tables in the shared folder."""
     heavy = Shipped(spark, heavy_tokens(slim))
     rows = materialise(describe(slim, heavy), "rows")
     nodes = materialise(rows.where("n > 0").groupBy("k").agg(F.min("__id").alias("rep"), F.min("n").alias("n"), F.min("m").alias("m"), F.first("bits").alias("bits")), "nodes")
-    first_edges = materialise(family_edges(nodes, slim, heavy), "family-edges")
+    first_edges, member_sets = family_edges(nodes, slim, heavy)
+    first_edges = materialise(first_edges, "family-edges")
     families = components(first_edges)
     sizes = families.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
-    placed = nodes.join(families.join(sizes, "comp"), "k", "left").select("k", "rep", "n", "bits", F.coalesce("comp", "k").alias("comp"), F.coalesce("size", F.lit(1)).alias("size"))
+    placed = nodes.join(families.join(sizes, "comp"), "k", "left").select("k", "rep", F.col("n").cast("int").alias("n"), F.coalesce("comp", "k").alias("comp"), F.coalesce("size", F.lit(1)).alias("size"))
     part = F.pmod(F.xxhash64("k", F.lit(8)), F.ceil(F.col("size") / F.lit(GROUP))).cast("int")
-    placed = materialise(placed.withColumn("g", F.concat("comp", F.encode(F.format_string("/%d", part), "UTF-8"))), "placed")
+    placed = materialise(placed.withColumn("g", F.xxhash64("comp", part)), "placed")
     common = prefix_rows(slim, heavy, None).groupBy("t").agg(F.min("k1").alias("lo"), F.max("k1").alias("hi")).where("lo <> hi").select("t")
-    postings = prefix_rows(slim, heavy, bitmap(spark, common)).distinct().join(placed.drop("rep", "bits"), "k")
-    met = materialise(meetings(materialise(postings, "postings")), "meetings")
-    met = materialise(qualifying(met, placed), "qualifying")
-    if met.isEmpty():
-        labels = families
-    else:
-        grouped = placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "k", "rep")
-        needed = grouped.select("k", "rep").union(placed.join(met.select(F.col("q").alias("k")).distinct(), "k", "left_semi").select("k", "rep")).distinct()
-        sets = materialise(fetch_sets(slim, heavy, needed), "open-sets")
-        late = materialise(open_groups(met, grouped.select("g", "k"), sets), "late-edges")
-        labels = components(first_edges.union(late))
-    named = nodes.select("k", "rep").join(labels, "k", "left").select("k", "rep", F.coalesce("comp", "k").alias("comp"))
-    least = named.groupBy("comp").agg(F.min("rep").alias("least"))
-    names = named.join(least, "comp").select("k", "least")
-    out = rows.select("__id", "n", "k").join(names, "k", "left")
-    return out.select(F.col("__id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("__id")).alias("component_id"))
+    postings = prefix_rows(slim, heavy, bitmap(spark, common)).distinct()
+    postings = materialise(postings, "postings")
+    edges, labels = first_edges, families
+    for known in [member_sets] * LEADER_ROUNDS + [None]:  # leaders first; then every node asks, whatever they left
+        late = cross_links(postings, placed, nodes, slim, heavy, known)
+        if late is not None and not late.isEmpty():
+            edges = edges.union(late)
+            labels = components(edges)
+            if known is not None:
+                placed = relabelled(placed, labels)
+    return rows, nodes, labels
 
 
 def keep_one_of_each(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
