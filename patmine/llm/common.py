@@ -143,7 +143,7 @@ def worker_state(name: str, make):
 
 
 @contextlib.contextmanager
-def small_batches(spark: SparkSession, rows: int = 1000):
+def small_batches(spark: SparkSession, rows: int = 250):
     """While jobs run inside, Python workers get batches of so many rows: long texts then take little memory. The setting
     is one of the running session, and is put back."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"

@@ -85,18 +85,27 @@ def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
     return docs.mapInArrow(emit, "__id long, n long, k binary, m long, bits binary")
 
 
-def bitmap(spark: SparkSession, numbers: DataFrame) -> Shipped:
-    """A bitmap of the single long column's numbers, folded to BITS bits: summed map-side, at most 2 ** (BITS - 6) rows."""
+def _column_numbers(batch: pa.RecordBatch) -> np.ndarray:
+    return batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
+
+
+def _node_numbers(batch: pa.RecordBatch) -> np.ndarray:
+    keys = np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint64).reshape(-1, 2)
+    return _row_numbers(keys, np.array([x if x is not None else 0 for x in batch.column(1).to_pylist()], np.int64))
+
+
+def bitmap(spark: SparkSession, rows: DataFrame, numbers=_column_numbers) -> Shipped:
+    """A bitmap of the numbers that the rows give, folded to BITS bits: summed map-side, at most 2 ** (BITS - 6) rows."""
 
     def fold(batches):
         slots = np.zeros(1 << (BITS - 6), np.uint64)
         for batch in batches:
-            spot = folded(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64), BITS)
+            spot = folded(numbers(batch), BITS)
             np.bitwise_or.at(slots, spot >> 6, np.uint64(1) << (spot & 63).astype(np.uint64))
         full = np.flatnonzero(slots)
         yield from _portions([full.astype(np.int64), slots[full].view(np.int64)], ["slot", "bits"])
 
-    rows = numbers.mapInArrow(fold, "slot long, bits long").groupBy("slot").agg(F.bit_or("bits").alias("bits")).toArrow()
+    rows = rows.mapInArrow(fold, "slot long, bits long").groupBy("slot").agg(F.bit_or("bits").alias("bits")).toArrow()
     slots = np.zeros(1 << (BITS - 6), np.uint64)
     slots[rows.column("slot").to_numpy()] = rows.column("bits").to_numpy().view(np.uint64)
     return Shipped(spark, slots)
@@ -112,19 +121,9 @@ def _row_numbers(keys: np.ndarray, ids: np.ndarray) -> np.ndarray:
     return mix(keys[:, 0] ^ mix(ids.astype(np.int64).view(np.uint64)))
 
 
-def row_number_column(nodes: DataFrame) -> DataFrame:
-    def emit(batches):
-        for batch in batches:
-            keys = np.frombuffer(b"".join(batch.column(0).to_pylist()), np.uint64).reshape(-1, 2)
-            ids = np.array([x if x is not None else 0 for x in batch.column(1).to_pylist()], np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(_row_numbers(keys, ids).view(np.int64))], names=["x"])
-
-    return nodes.select("k", "rep").mapInArrow(emit, "x long")
-
-
 def fetch_sets(docs: DataFrame, heavy: Shipped, nodes: DataFrame) -> DataFrame:
     """(k, s): the tokens of the nodes, 8 bytes each, from the rows that stand for them."""
-    wanted = bitmap(docs.sparkSession, row_number_column(nodes))
+    wanted = bitmap(docs.sparkSession, nodes.select("k", "rep"), _node_numbers)
 
     def emit(batches):
         tool, slots = Shingler(heavy.value), wanted.value
@@ -285,7 +284,8 @@ def group_rows(grouped: DataFrame) -> DataFrame:
 def qualifying(met: DataFrame, placed: DataFrame, nodes: DataFrame) -> DataFrame:
     """(q, g): the meetings whose overlap bound allows a link with some member. nodes: (k, n, bits)."""
     members = placed.select("g", "k").join(met.select("g").distinct(), "g", "left_semi")
-    groups = group_rows(members.join(nodes.select("k", "n", "bits"), "k").select("g", "k", "n", "bits"))
+    # a table of its own, so that no task needs two Python workers at a time
+    groups = materialise(group_rows(members.join(nodes.select("k", "n", "bits"), "k").select("g", "k", "n", "bits")), "groups")
     rows = met.join(nodes.select(F.col("k").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
 
     def bound(batches):

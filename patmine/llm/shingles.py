@@ -8,7 +8,7 @@ import numpy as np
 
 SIZE = 5
 #: Bytes of text that are turned into numbers at a time (one longer text is a block of its own).
-BLOCK = 1 << 18
+BLOCK = 1 << 17
 
 _TABLE = bytes(b + 32 if 0x41 <= b <= 0x5A else 32 if b in (32, 9, 10, 11, 12, 13) else b for b in range(256))
 _BASE = 0x9E3779B97F4A7C15
