@@ -1,0 +1,71 @@
+import math
+from collections import Counter, defaultdict
+
+import pyarrow as pa
+import pytest
+from pyspark.sql import functions as F
+
+from patmine.llm import kn_quality, word_kn
+
+
+def brute_cost(fitted):
+    """Mean cost of a text's words and its end under the model of word pairs, by definition."""
+    pairs, left = Counter(), defaultdict(set)
+    for t in fitted:
+        words = ["<s>", *t.split(), "</s>"]
+        if len(words) > 2:
+            pairs.update(zip(words, words[1:], strict=False))
+    for a, b in pairs:
+        left[b].add(a)
+    low = Counter({w: len(x) for w, x in left.items()})
+
+    def cuts(level):
+        c = [sum(v == i for v in level.values()) for i in (1, 2, 3, 4)]
+        if not all(c[:3]):
+            return [0.5, 0.75, 0.9]
+        y = c[0] / (c[0] + 2 * c[1])
+        raw = (1 - 2 * y * c[1] / c[0], 2 - 3 * y * c[2] / c[1], 3 - 4 * y * c[3] / c[2])
+        return [min(max(d, 0.05), i + 0.95) for i, d in enumerate(raw)]
+
+    two, one = cuts(pairs), cuts(low)
+    d2, d1 = lambda v: two[min(v, 3) - 1] if v else 0, lambda v: one[min(v, 3) - 1] if v else 0
+    p1 = lambda w: (low[w] - d1(low[w]) + sum(map(d1, low.values())) / (len(low) + 1)) / sum(low.values())
+
+    def p2(a, b):
+        own = [v for (h, _), v in pairs.items() if h == a]
+        return (pairs[a, b] - d2(pairs[a, b]) + sum(map(d2, own)) * p1(b)) / sum(own) if own else p1(b)
+
+    def cost(text):
+        words = ["<s>", *text.split(), "</s>"]
+        return -sum(math.log(p2(a, b)) for a, b in zip(words, words[1:], strict=False)) / (len(words) - 1)
+
+    return cost
+
+
+@pytest.mark.parametrize("frequent", [0, 5, 1000])
+def test_word_model_equals_its_definition(spark, monkeypatch, frequent):
+    monkeypatch.setattr(word_kn, "MOST_FREQUENT", frequent)
+    fitted = ["the cat sat on the mat", "the hat sat on a cat a cat", "你好 世界 the cat", " \n", "on the mat the cat the cat sat", "a a a b"]
+    asked = ["the cat sat", "mat mat mat", "unseen words only", "你好 世界", "b", "", "the cat sat", "the hat on the mat"]
+    pairs = word_kn.count_pairs(spark.createDataFrame([(t, 0) for t in fitted], "text string, fold int").repartition(3), 1)
+    values, unknown = word_kn.resolve(pairs)
+    docs = spark.createDataFrame([(t, 0) for t in asked], "text string, fold int").withColumn("t", F.xxhash64("text"))
+    got = {r["text"]: r["word_log_perplexity"] for r in docs.distinct().join(word_kn.word_costs(docs, values, unknown), "t").collect()}
+    cost = brute_cost(fitted)
+    assert len(got) == 7 and got.pop("") is None
+    assert got == {t: pytest.approx(cost(t), abs=1e-5) for t in got}
+
+
+def test_words_in_odd_order_cost_more(spark):
+    """Equal runs of characters within words: only the order of the words tells the texts apart."""
+    good = [f"alpha{i % 7} beta{i % 7} gamma{i % 7} delta{i % 7}" for i in range(140)]
+    rows = [(i, f"{t} {i}", "en") for i, t in enumerate(good)] + [(500, "alpha1 beta1 gamma1 delta1", "en"), (501, "alpha1 gamma2 delta3 beta4", "en")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, 1) for i in range(140)], "doc_id long, quality int")
+    got = {r["doc_id"]: r["word_log_perplexity"] for r in kn_quality.classify(docs, labels).where("doc_id >= 500").collect()}
+    assert got[501] > got[500] + 1
+
+
+def test_letters_of_other_scripts_have_more_classes():
+    table = kn_quality.symbol_table()
+    assert len({int(table[p]) for p in range(0x4E00, 0x4F00)}) == 4 and len({int(table[p]) for p in range(0xE0, 0xF7)}) == 8
