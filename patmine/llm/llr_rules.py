@@ -74,9 +74,11 @@ def dup_lines(text: Column) -> Column:
     return (F.size(full) - F.size(F.array_distinct(full))).cast("long")
 
 
-def trusted_ids(labels: DataFrame, most: int = MOST_TRUSTED, id_col: str = "doc_id") -> DataFrame:
-    """At most ``most`` identifiers whose every label says quality 1; nulls never."""
+def trusted_ids(labels: DataFrame, most: int | None = MOST_TRUSTED, id_col: str = "doc_id") -> DataFrame:
+    """At most ``most`` identifiers, None for all, whose every label says quality 1; nulls never."""
     good = labels.where(F.col(id_col).isNotNull()).groupBy(id_col).agg(F.min(F.coalesce(F.col("quality"), F.lit(0))).alias("q")).where("q = 1")
+    if most is None:
+        return good.select(F.col(id_col).alias("trusted_id"))
     return good.select(F.col(id_col).alias("trusted_id")).orderBy(F.xxhash64("trusted_id"), "trusted_id").limit(most)
 
 

@@ -69,3 +69,13 @@ def test_words_in_odd_order_cost_more(spark):
 def test_letters_of_other_scripts_have_more_classes():
     table = kn_quality.symbol_table()
     assert len({int(table[p]) for p in range(0x4E00, 0x4F00)}) == 4 and len({int(table[p]) for p in range(0xE0, 0xF7)}) == 8
+
+
+def test_short_junk_goes_and_the_quantile_is_the_threshold(spark):
+    rows = [(i, f"the cat sat on the mat and the dog lay by the door of house {i % 9}", "en") for i in range(400)]
+    docs = spark.createDataFrame([*rows, (900, "#%$ zqx ~~ @@ |||", "en"), (901, "the cat", "en")], "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, 1) for i in range(400)], "doc_id long, quality int")
+    got = {r["doc_id"]: r for r in kn_quality.classify(docs, labels).collect()}
+    own = sorted(got[i]["log_perplexity"] for i in range(400))
+    assert not got[900]["kept"]
+    assert got[0]["threshold"] == pytest.approx(own[math.ceil(0.995 * 400) - 1], abs=2e-3)
