@@ -79,3 +79,14 @@ def test_short_junk_goes_and_the_quantile_is_the_threshold(spark):
     own = sorted(got[i]["log_perplexity"] for i in range(400))
     assert not got[900]["kept"]
     assert got[0]["threshold"] == pytest.approx(own[math.ceil(0.995 * 400) - 1], abs=2e-3)
+
+
+def test_thresholds_cover_trusted_rows_outside_the_sample(spark):
+    rows = [(i, f"the cat sat on the mat in house {i % 9} {'by the door' * (i % 4)}", "en" if i < 600 else "rare") for i in range(900)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, 1) for i in range(900)], "doc_id long, quality int")
+    got = kn_quality.classify(docs, labels, most_trusted=20).toPandas()
+    for _, own in got.groupby("lang"):
+        for value, to in kn_quality.LIMITS.items():
+            want = sorted(own[value])[math.ceil(0.995 * len(own)) - 1]
+            assert own[to].iloc[0] == pytest.approx(want, abs=2e-3)
