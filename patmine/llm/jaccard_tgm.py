@@ -23,7 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Shipped, materialise, small_batches
@@ -67,7 +67,8 @@ def heavy_tokens(docs: DataFrame) -> np.ndarray:
 
 def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
     """(__id, n, k, m, bits): size of the set, its 16-byte key, its least token whether frequent or not (which
-    near copies mostly share), and its signature, for every row."""
+    near copies mostly share), and its signature, for every row. Columns after the text, of longs, are carried along."""
+    more = docs.columns[2:]
 
     def emit(batches):
         tool = Shingler(heavy.value)
@@ -80,9 +81,9 @@ def describe(docs: DataFrame, heavy: Shipped) -> DataFrame:
                 if len(full):
                     lead[full] = np.minimum.reduceat(tokens & np.uint64((1 << 63) - 1), (np.cumsum(counts) - counts)[full])
                 k = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(counts), [None, pa.py_buffer(keys.tobytes())]).cast(pa.binary())
-                yield pa.RecordBatch.from_arrays([ids.slice(first, len(counts)), pa.array(counts), k, pa.array(lead.view(np.int64)), pa.array(signatures(tokens, counts), pa.binary())], names=["__id", "n", "k", "m", "bits"])
+                yield pa.RecordBatch.from_arrays([ids.slice(first, len(counts)), pa.array(counts), k, pa.array(lead.view(np.int64)), pa.array(signatures(tokens, counts), pa.binary()), *[c.slice(first, len(counts)) for c in batch.columns[2:]]], names=["__id", "n", "k", "m", "bits", *more])
 
-    return docs.mapInArrow(emit, "__id long, n long, k binary, m long, bits binary")
+    return docs.mapInArrow(emit, ", ".join(["__id long, n long, k binary, m long, bits binary", *[f"{c} long" for c in more]]))
 
 
 def _column_numbers(batch: pa.RecordBatch) -> np.ndarray:
@@ -364,10 +365,10 @@ def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str =
     return out.select(F.col("__id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("__id")).alias("component_id"))
 
 
-def _labelled(spark: SparkSession, slim: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(rows, nodes, labels) of the whole table, all of them tables in the shared folder."""
+def _labelled(spark: SparkSession, slim: DataFrame, marks: dict[str, Column] | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(rows, nodes, labels) of the whole table, all of them tables in the shared folder. Rows carry the marks."""
     heavy = Shipped(spark, heavy_tokens(slim))
-    rows = materialise(describe(slim, heavy), "rows")
+    rows = materialise(describe(slim.withColumns(marks) if marks else slim, heavy), "rows")
     nodes = materialise(rows.where("n > 0").groupBy("k").agg(F.min("__id").alias("rep"), F.min("n").alias("n"), F.min("m").alias("m"), F.first("bits").alias("bits")), "nodes")
     first_edges, member_sets = family_edges(nodes, slim, heavy)
     first_edges = materialise(first_edges, "family-edges")
@@ -391,9 +392,18 @@ def _labelled(spark: SparkSession, slim: DataFrame) -> tuple[DataFrame, DataFram
 
 
 def keep_one_of_each(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """The documents that give their component its name: one of each group of similar documents, columns unchanged.
-    Of repeated rows under that identifier one stays. Rows with a null identifier stay only where nothing else is alike."""
-    classes = similarity_components(docs, text_col, id_col).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
-    stay = classes.select(F.col("doc_id").alias("__stay")).distinct()
-    kept = docs.join(stay, F.col(id_col).eqNullSafe(F.col("__stay")), "left_semi")
-    return kept.dropDuplicates([id_col]) if id_col in kept.columns else kept
+    """Exactly one row of each group of similar documents, columns unchanged: that with the least identifier, a null one
+    being the last, and among different texts under it that with the least hash. Rows without shingles are alike to
+    nothing; of equal ones (same identifier and text) one stays."""
+    spark = docs.sparkSession
+    mark = lambda text: {f"__x{i}": F.xxhash64(text, F.lit(i)) for i in (1, 2)}
+    slim = docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).alias("__text"))
+    with small_batches(spark):
+        rows, nodes, labels = _labelled(spark, slim, mark(F.col("__text")))
+    named = nodes.select("k").join(labels, "k", "left").select("k", F.coalesce("comp", "k").alias("comp"))
+    row = F.struct(F.col("__id").isNull().alias("last"), "__id", "__x1", "__x2")
+    best = rows.where("n > 0").join(named, "k").groupBy("comp").agg(F.min(row).alias("row")).select("row.__id", "row.__x1", "row.__x2")
+    stay = best.unionByName(rows.where("n = 0").select("__id", "__x1", "__x2").distinct()).withColumnsRenamed({"__id": "__stay", "__x1": "__y1", "__x2": "__y2"})
+    marked = docs.withColumns(mark(F.col(text_col)))
+    same = F.col(id_col).cast("long").eqNullSafe(F.col("__stay")) & (F.col("__x1") == F.col("__y1")) & (F.col("__x2") == F.col("__y2"))
+    return marked.join(stay, same, "left_semi").dropDuplicates([id_col, "__x1", "__x2"]).drop("__x1", "__x2")
