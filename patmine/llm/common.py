@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import gc
 import tempfile
 import uuid
 
@@ -59,7 +60,26 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     uri = scratch_path(spark, name)
     df.write.parquet(uri)
-    return spark.read.schema(df.schema).parquet(uri)
+    out = spark.read.schema(df.schema).parquet(uri)
+    out.scratch_uri = uri
+    return out
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Removes tables that ``materialise`` made and nothing will read again, and has Spark drop the shuffle files of
+    finished jobs: what is held on disk is then what the next steps need, not everything since the driver began."""
+    for df in tables:
+        uri = df.__dict__.pop("scratch_uri", None) if df is not None else None
+        if uri:
+            _remove(df.sparkSession, uri)
+    release(next((df.sparkSession for df in tables if df is not None), None))
+
+
+def release(spark: SparkSession | None) -> None:
+    """Lets Spark's cleaner see which shuffles and broadcasts no plan refers to any more."""
+    gc.collect()
+    if spark is not None and spark.sparkContext._jvm is not None:
+        spark.sparkContext._jvm.System.gc()
 
 
 def fresh(df: DataFrame, *names: str) -> DataFrame:
