@@ -9,6 +9,8 @@ import numpy as np
 SIZE = 5
 #: Bytes of text that are turned into numbers at a time (one longer text is a block of its own).
 BLOCK = 1 << 17
+#: Bytes whose words are numbered at a time.
+PIECE = 1 << 21
 
 _TABLE = bytes(b + 32 if 0x41 <= b <= 0x5A else 32 if b in (32, 9, 10, 11, 12, 13) else b for b in range(256))
 _BASE = 0x9E3779B97F4A7C15
@@ -56,18 +58,28 @@ class Shingler:
         if block:
             yield (first, *self._block(block))
 
+    def _words(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """Places and numbers of the words of white-space separated bytes, some megabytes at a time."""
+        places, numbers, start = [], [], 0
+        while start < len(data) - 1:
+            stop = len(data) if len(data) - start <= PIECE else data.find(b" ", start + PIECE) + 1 or len(data)
+            bytes_ = np.frombuffer(data[start:stop], np.uint8)
+            gap = bytes_ == 32
+            at = np.flatnonzero(gap[:-1] & ~gap[1:]) + 1
+            end = np.flatnonzero(~gap[:-1] & gap[1:]) + 1
+            self._powers(len(bytes_) + 1)
+            total = np.concatenate([np.zeros(1, np.uint64), np.cumsum((bytes_.astype(np.uint64) + np.uint64(1)) * self.power[: len(bytes_)])])
+            numbers.append(mix((total[end] - total[at]) * self.inverse[at] ^ (end - at).astype(np.uint64) << np.uint64(40)))
+            places.append(at + start)
+            start = stop - 1  # the white space that ends a piece begins the next one
+        return np.concatenate(places), np.concatenate(numbers)
+
     def _block(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         data = b" " + b" ".join(texts).translate(_TABLE) + b" "
         begins = 1 + np.concatenate([[0], np.cumsum([len(t) + 1 for t in texts])])[:-1]
-        bytes_ = np.frombuffer(data, np.uint8)
-        gap = bytes_ == 32
-        at = np.flatnonzero(gap[:-1] & ~gap[1:]) + 1
-        end = np.flatnonzero(~gap[:-1] & gap[1:]) + 1
+        at, word = self._words(data)
         if not len(at):
             return np.zeros(0, np.uint64), np.zeros(len(texts), np.int64)
-        self._powers(len(data) + 1)
-        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum((bytes_.astype(np.uint64) + np.uint64(1)) * self.power[: len(data)])])
-        word = mix((total[end] - total[at]) * self.inverse[at] ^ (end - at).astype(np.uint64) << np.uint64(40))
         owner = np.searchsorted(begins, at, "right") - 1
         n = np.bincount(owner, minlength=len(texts))
         # windows of SIZE words inside one text
