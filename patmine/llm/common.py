@@ -55,11 +55,12 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     return uri
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Cuts lineage with a table in the shared folder: a lost executor costs no recomputation of what came before."""
+def materialise(df: DataFrame, name: str, narrow: bool = False) -> DataFrame:
+    """Cuts lineage with a table in the shared folder: a lost executor costs no recomputation of what came before. A
+    ``narrow`` table's rows are cheap to move: they are dealt anew into as few files as their bytes ask for."""
     spark = df.sparkSession
     uri = scratch_path(spark, name)
-    df.write.parquet(uri)
+    (df.hint("rebalance") if narrow else df).write.parquet(uri)
     out = spark.read.schema(df.schema).parquet(uri)
     out.scratch_uri = uri
     return out
@@ -142,6 +143,11 @@ class Shipped:
     def __getstate__(self):
         return {"handle": self.handle}
 
+    def destroy(self) -> None:
+        """Frees memory and disk of driver and executors; no plan that uses the value may run afterwards."""
+        self.__dict__.pop("held", None)
+        self.handle.destroy()
+
 
 def settled(df: DataFrame, columns: dict[str, Column]) -> DataFrame:
     """Adds columns behind a generator of one row: a filter on them above isn't pushed into their expressions, which

@@ -199,13 +199,13 @@ def _parted(members: DataFrame) -> DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """(nid, comp) for every node of the edges (a, b): comp is the component's least number. Labels go to neighbours and then
     jump to their own labels, so long chains take few rounds; each round is cut off in the shared folder."""
-    both = materialise(edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select("b", "a")).distinct(), "edges")
-    labels = materialise(both.groupBy("a").agg(F.min("b").alias("x")).select(F.col("a").alias("nid"), F.least("a", "x").alias("comp")), "labels")
+    both = materialise(edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select("b", "a")).distinct(), "edges", True)
+    labels = materialise(both.groupBy("a").agg(F.min("b").alias("x")).select(F.col("a").alias("nid"), F.least("a", "x").alias("comp")), "labels", True)
     while True:
         near = both.join(labels, F.col("b") == F.col("nid")).groupBy("a").agg(F.min("comp").alias("x"))
         lower = labels.join(near, F.col("nid") == F.col("a")).select("nid", F.col("comp").alias("old"), F.least("comp", "x").alias("comp"))
         jump = labels.select(F.col("nid").alias("j"), F.col("comp").alias("far"))
-        after = materialise(lower.join(jump, F.col("comp") == F.col("j"), "left").select("nid", "old", F.least("comp", F.coalesce("far", "comp")).alias("comp")), "labels")
+        after = materialise(lower.join(jump, F.col("comp") == F.col("j"), "left").select("nid", "old", F.least("comp", F.coalesce("far", "comp")).alias("comp")), "labels", True)
         before, labels = labels, after.select("nid", "comp")
         labels.scratch_uri = after.scratch_uri
         done = after.where("old <> comp").isEmpty()
@@ -217,14 +217,14 @@ def components(edges: DataFrame) -> DataFrame:
 def family_edges(nodes: DataFrame, docs: DataFrame, heavy: Shipped) -> tuple[DataFrame, DataFrame]:
     """Links inside families of nodes with the same least token, in rounds: edges (a, b), and the token sets (nid, s) of
     all nodes in such families."""
-    members = materialise(_parted(nodes.select("m", "nid")), "members")
+    members = materialise(_parted(nodes.select("m", "nid")), "members", True)
     sets = materialise(fetch_sets(docs, heavy, members.select("nid").join(nodes.select("nid", "k1", "k2", "rep"), "nid")), "member-sets")
     rounds, last = [], members.count()
     while last:
-        linked = materialise(link_inside(members, sets), "linked")
+        linked = materialise(link_inside(members, sets), "linked", True)
         rounds.append(linked.select(F.col("nid").alias("a"), F.col("r").alias("b")))
         again = members.where(F.col("c") > GROUP).select("m").distinct()
-        after = materialise(_parted(linked.join(again, "m", "left_semi").select("m", F.col("r").alias("nid")).distinct()), "members")
+        after = materialise(_parted(linked.join(again, "m", "left_semi").select("m", F.col("r").alias("nid")).distinct()), "members", True)
         discard(members)
         members, count = after, after.count()
         if 2 * count > last:  # what is left in these families is not alike
@@ -282,7 +282,7 @@ def qualifying(met: DataFrame, placed: DataFrame, nodes: DataFrame) -> DataFrame
     """(q, g): the meetings whose overlap bound allows a link with some member. nodes: (nid, n, bits)."""
     members = placed.select("g", "nid").join(met.select("g").distinct(), "g", "left_semi")
     # a table of its own, so that no task needs two Python workers at a time
-    groups = materialise(group_rows(members.join(nodes.select("nid", "n", "bits"), "nid").select("g", "n", "bits")), "groups")
+    groups = materialise(group_rows(members.join(nodes.select("nid", "n", "bits"), "nid").select("g", "n", "bits")), "groups", True)
     rows = met.join(nodes.select(F.col("nid").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
 
     def bound(batches):
@@ -294,7 +294,7 @@ def qualifying(met: DataFrame, placed: DataFrame, nodes: DataFrame) -> DataFrame
                 keep.append(fits)
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    out = materialise(rows.mapInArrow(bound, "q long, g long"), "qualifying")
+    out = materialise(rows.mapInArrow(bound, "q long, g long"), "qualifying", True)
     discard(groups)
     return out
 
@@ -328,19 +328,19 @@ def cross_links(postings: DataFrame, placed: DataFrame, nodes: DataFrame, docs:
     """Edges (a, b) between components that the meetings lead to; None where nothing meets. ``known``: the sets of all
     nodes in components of two or more; with it, the components' leaders ask."""
     leaders = known is not None
-    first = materialise(meetings(postings, placed, leaders), "meetings")
+    first = materialise(meetings(postings, placed, leaders), "meetings", True)
     met = qualifying(first, placed, nodes)
     discard(first)
     if met.isEmpty():
         return None
     grouped = placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "nid")
     if leaders:
-        out = materialise(open_groups(met, grouped, known), "late-edges")
+        out = materialise(open_groups(met, grouped, known), "late-edges", True)
         discard(met)
         return out
     wanted = grouped.select("nid").union(met.select(F.col("q").alias("nid"))).distinct()
     sets = materialise(fetch_sets(docs, heavy, nodes.select("nid", "k1", "k2", "rep").join(wanted, "nid", "left_semi")), "open-sets")
-    out = materialise(open_groups(met, grouped, sets), "late-edges")
+    out = materialise(open_groups(met, grouped, sets), "late-edges", True)
     discard(sets, met)
     return out
 
@@ -349,7 +349,7 @@ def relabelled(placed: DataFrame, labels: DataFrame) -> DataFrame:
     """The nodes with the components, and their sizes, that the labels give now. Groups stay as they are."""
     now = labels.join(labels.groupBy("comp").agg(F.count(F.lit(1)).alias("now_size")), "comp").select("nid", F.col("comp").alias("now"), "now_size")
     out = placed.join(now, "nid", "left").withColumns({"comp": F.coalesce("now", "comp"), "size": F.coalesce("now_size", "size")})
-    return materialise(out.select(*placed.columns), "placed")
+    return materialise(out.select(*placed.columns), "placed", True)
 
 
 def similarity_components(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
@@ -377,21 +377,19 @@ def _labelled(slim: DataFrame, marks: dict[str, Column] | None = None) -> tuple[
     told = materialise(describe(slim.withColumns(marks) if marks else slim, heavy), "rows")
     nodes = told.where("n > 0").groupBy("k1", "k2").agg(F.min("__id").alias("rep"), F.min("n").alias("n"), F.min("m").alias("m"), F.first("bits").alias("bits"), F.first("p").alias("p"))
     nodes = materialise(nodes.withColumn("nid", F.monotonically_increasing_id()), "nodes")
-    rows = materialise(told.select("__id", "n", "k1", "k2", *(marks or {})).join(nodes.select("k1", "k2", "nid", F.col("n").alias("__n")), ["k1", "k2"], "left").drop("k1", "k2", "__n"), "row-nodes")
+    rows = materialise(told.select("__id", "n", "k1", "k2", *(marks or {})).join(nodes.select("k1", "k2", "nid", F.col("n").alias("__n")), ["k1", "k2"], "left").drop("k1", "k2", "__n"), "row-nodes", True)
     discard(told)
     family, member_sets = family_edges(nodes, slim, heavy)
-    first_edges = materialise(family, "family-edges")
+    first_edges = materialise(family, "family-edges", True)
     families = components(first_edges)
     sizes = families.groupBy("comp").agg(F.count(F.lit(1)).alias("size"))
     placed = nodes.select("nid", "n").join(families.join(sizes, "comp"), "nid", "left").select("nid", "n", F.coalesce("comp", "nid").alias("comp"), F.coalesce("size", F.lit(1)).alias("size"))
     part = F.pmod(F.xxhash64("nid", F.lit(8)), F.ceil(F.col("size") / F.lit(GROUP))).cast("int")
-    placed = materialise(placed.withColumn("g", F.xxhash64("comp", part)), "placed")
+    placed = materialise(placed.withColumn("g", F.xxhash64("comp", part)), "placed", True)
     postings = materialise(shared_prefixes(nodes), "postings")
-    slender = materialise(nodes.drop("p"), "slender")
-    discard(nodes)
     edges, labels = first_edges, families
     for known in [member_sets] * LEADER_ROUNDS + [None]:  # leaders first; then every node asks, whatever they left
-        late = cross_links(postings, placed, slender, slim, heavy, known)
+        late = cross_links(postings, placed, nodes, slim, heavy, known)
         if known is not None:
             discard(known)
         if late is not None and not late.isEmpty():
@@ -400,8 +398,8 @@ def _labelled(slim: DataFrame, marks: dict[str, Column] | None = None) -> tuple[
             before = placed
             placed = relabelled(placed, labels) if known is not None else placed
             discard(old, *([before] if before is not placed else []))
-    names = materialise(slender.select("nid", "rep"), "node-names")
-    discard(postings, placed, slender)
+    names = materialise(nodes.select("nid", "rep"), "node-names", True)
+    discard(postings, placed, nodes)
     return rows, names, labels
 
 
@@ -417,7 +415,7 @@ def keep_one_of_each(docs: DataFrame, text_col: str = "text", id_col: str = "doc
     row = F.struct(F.col("__id").isNull().alias("last"), "__id", "__x1", "__x2")
     each = rows.groupBy("nid", "n", "__id", "__x1", "__x2").agg(F.count(F.lit(1)).alias("times"))
     best = each.where("n > 0").join(named, "nid").groupBy("comp").agg(F.min_by(F.struct("__id", "__x1", "__x2", "times"), row).alias("row")).select("row.*")
-    stay = materialise(best.unionByName(each.where("n = 0").select("__id", "__x1", "__x2", "times")), "survivors")
+    stay = materialise(best.unionByName(each.where("n = 0").select("__id", "__x1", "__x2", "times")), "survivors", True)
     discard(rows, nodes, labels)
     stay = stay.withColumnsRenamed({"__id": "__stay", "__x1": "__y1", "__x2": "__y2"})
     marked = docs.withColumns(mark(F.col(text_col)))
