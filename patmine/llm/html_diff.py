@@ -275,7 +275,7 @@ def _part_of(key: Column, bounds: list[str]) -> Column:
 def extract_main_text(pages: DataFrame, html_col: str = "html", url_col: str = "url", id_col: str = "page_id", parts: int | None = None) -> DataFrame:
     """Adds ``text`` and ``n_chars``; neither depends on ``parts``, the number of tasks.
 
-    A null or empty html gives an empty text; a null url belongs to a host of its own, and so do all urls without a host;
+    A null or empty html gives an empty text and is nobody's neighbour; a null url belongs to a host of its own, and so do all urls without a host;
     pages with equal host, path and html have the same text, and are no neighbours of each other; a page alone on its
     host is cleaned by its markup alone. Of two neighbours the one whose path has more in common is the nearer, the one
     before where both have as much. Pages of any length are read whole, in time and space linear in their size but for
@@ -287,7 +287,8 @@ def extract_main_text(pages: DataFrame, html_col: str = "html", url_col: str = "
     url, text = F.coalesce(F.col(url_col), F.lit("")), F.coalesce(F.col(html_col), F.lit(""))
     host = F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))
     path = F.regexp_extract(url, r"^(?:[A-Za-z][A-Za-z0-9+.-]*://[^/?#]*)?([^?#]*)", 1)
-    key = F.concat(F.translate(host, "\0", "\1"), F.lit("\0"), F.translate(path, "\0", "\1"), F.lit("\0"), F.lpad(F.hex(F.xxhash64(text)), 16, "0"), F.lpad(F.hex(F.xxhash64(text, F.lit(1))), 16, "0"))
+    place = F.when(text == "", F.lit("\0")).otherwise(F.concat(F.translate(host, "\0", "\1"), F.lit("\0"), F.translate(path, "\0", "\1")))
+    key = F.concat(place, F.lit("\0"), F.lpad(F.hex(F.xxhash64(text)), 16, "0"), F.lpad(F.hex(F.xxhash64(text, F.lit(1))), 16, "0"))
     total = pages.count()
     step = max(1, total // (PER_PART * parts))
     some = pages.withColumn("__place", F.monotonically_increasing_id()).where(F.pmod(F.xxhash64("__place"), F.lit(step)) == 0)
