@@ -17,10 +17,12 @@ from __future__ import annotations
 
 import bisect
 import hashlib
+import json
 import re
 import struct
 import zlib
 from collections.abc import Iterator
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +42,8 @@ PLACE = "<QII"
 END_ID = 2
 #: Distinct pieces whose ids a worker remembers.
 MOST_PIECES = 600_000
+#: Characters of a piece that is remembered, at most: with MOST_PIECES the bound of what is remembered.
+LONG_PIECE = 64
 
 
 def key_of(ident: int | None) -> bytes:
@@ -215,43 +219,66 @@ _UNUSUAL = re.compile(r"[^\t-\r -~\xc0-\xd6\xd8-\xf6\xf8-\xff]|<\|")
 _PART = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xdf-\xf6\xf8-\xff]+|[0-9]|[^a-z\xdf-\xf6\xf8-\xff0-9\s]+")
 
 
+#: The rules of the tokenizers whose pieces are known here; other tokenizers encode whole texts. Fixed values.
+PARTED = {
+    "truncation": None,
+    "padding": None,
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]},
+    "post_processor": None,
+    "model": {"type": "BPE", "dropout": None, "unk_token": None, "continuing_subword_prefix": None, "end_of_word_suffix": "</w>", "fuse_unk": False, "byte_fallback": False, "ignore_merges": False},
+}
+
 #: Letters that stand for bytes in a byte-level vocabulary: printable ones for themselves, the others from 256 on.
 _SHOWN = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
 _BYTE_LETTERS = {b: 256 + i for i, b in enumerate(x for x in range(256) if x not in _SHOWN)}
 
 
 class _Remembered(dict):
-    """Ids by piece, asked for when first met; forgets everything when there are too many."""
+    """Ids by piece, asked for when first met; long pieces aren't kept, and all are forgotten when there are too many."""
 
     def __init__(self, ask):
         super().__init__()
         self.ask = ask
 
     def __missing__(self, piece: str) -> bytes:
-        if len(self) > MOST_PIECES:
-            self.clear()
-        found = self[piece] = self.ask(piece)
+        found = self.ask(piece)
+        if len(piece) <= LONG_PIECE:
+            if len(self) > MOST_PIECES:
+                self.clear()
+            self[piece] = found
         return found
 
 
+def parts_as_told(description: dict) -> bool:
+    """Whether a tokenizer file parts texts in the way that PieceEncoder knows: its normaliser, pre-tokenizer and kind of
+    model are those of PARTED, and nothing else changes ids."""
+    model = {k: v for k, v in description["model"].items() if k not in ("vocab", "merges")}
+    added = all(not t["normalized"] and not t["lstrip"] and not t["rstrip"] and t["content"].startswith("<|") for t in description["added_tokens"])
+    return added and {"normalizer": description["normalizer"], "pre_tokenizer": description["pre_tokenizer"], "model": model, **{k: description[k] for k in ("truncation", "padding", "post_processor")}} == PARTED
+
+
 class PieceEncoder:
-    """Encodes texts with a tokenizer whose ids of a text are those of its pieces, one after the other. A usual text is
-    parted as the tokenizer does it itself (lowered letters, digits, marks), and a new piece goes straight to the
-    tokenizer's model; an unusual text's runs between white space go through the whole tokenizer. Ids of pieces are
-    remembered, so the library sees each piece once."""
+    """Encodes texts with a tokenizer, given by its file's bytes. Any tokenizer encodes whole texts. One that parts texts as
+    ``parts_as_told`` has the ids of a text's pieces, one after the other: a usual text is parted here (lowered letters,
+    digits, marks), and a new piece goes straight to the tokenizer's model; an unusual text's runs between white space go
+    through the whole tokenizer. Ids of pieces are remembered, so the library sees each piece once."""
 
-    def __init__(self, path: str, end_id: int):
+    def __init__(self, tokenizer: bytes, end_id: int):
         from tokenizers import Tokenizer
 
-        self.tool = tool = Tokenizer.from_file(path)
+        self.tool = tool = Tokenizer.from_str(tokenizer.decode())
         model = tool.model
+        self.parted = parts_as_told(json.loads(tokenizer))
         self.kind = kind = "<u2" if max(tool.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
         self.end = np.array([end_id], kind).tobytes()
-        pack = lambda ids: np.array(ids, kind).tobytes()
+        self.pack = pack = lambda ids: np.array(ids, kind).tobytes()
         self.parts = _Remembered(lambda p: pack([t.id for t in model.tokenize(p.encode().decode("latin-1").translate(_BYTE_LETTERS))]))
         self.runs = _Remembered(lambda p: pack(tool.encode(p, add_special_tokens=False).ids))
 
     def encode(self, text: str) -> bytes:
+        if not self.parted:
+            return self.pack(self.tool.encode(text, add_special_tokens=False).ids) + self.end
         if not _UNUSUAL.search(text):
             return b"".join(map(self.parts.__getitem__, _PART.findall(text.lower()))) + self.end
         runs = [text] if _SEPARATORS.search(text) else text.split()
@@ -265,8 +292,12 @@ def write_tables(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_I
     """Encodes every document and writes shard files; returns the manifest, one row a file.
 
     Rows are dealt by ranges of the identifier, so files hold disjoint ranges in order of (part, number). A null text is
-    empty; a null identifier sorts first; repeated identifiers stay, ordered by their texts.
+    empty; a null identifier sorts first; repeated identifiers stay, ordered by their texts. The tokenizer's file is read
+    on the driver and its bytes go to the tasks.
     """
+    rules = Path(tokenizer).read_bytes()
+    shipped = docs.sparkSession.sparkContext.broadcast(rules)
+    digest = hashlib.sha256(rules).hexdigest()
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     spark = docs.sparkSession
     ranged = slim.repartitionByRange(spread(spark), F.col("doc_id").asc_nulls_first(), F.crc32("text")).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.crc32("text"), "text")
@@ -277,7 +308,7 @@ def write_tables(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_I
         from pyspark import TaskContext
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        encoder = worker_state(f"pieces {tokenizer} {end_id}", lambda: PieceEncoder(tokenizer, end_id))
+        encoder = worker_state(f"pieces {digest} {end_id}", lambda: PieceEncoder(shipped.value, end_id))
         part, number, table = TaskContext.get().partitionId(), 0, None
 
         def close(table, number):
@@ -330,7 +361,11 @@ def lookup(system, path: str, ident: int | None) -> np.ndarray | None:
 
 
 def table_round_trip(docs: DataFrame, tokenizer: str, end_id: int = END_ID, text_col: str = "text", id_col: str = "doc_id", file_bytes: int = FILE_BYTES) -> DataFrame:
-    """Writes the shard files into the shared folder and reads them back: doc_id, start, n_tokens, ids_crc32."""
+    """Writes the shard files into the shared folder and reads them back: doc_id, start, n_tokens, ids_crc32.
+
+    A null or empty text has its end id alone; a null identifier sorts first; repeated rows are documents of their own;
+    texts are encoded whole, whatever their length; other columns are left out; an empty table gives an empty result.
+    """
     spark = docs.sparkSession
     path = scratch_path(spark, "sst")
     manifest = materialise(write_tables(docs, path, tokenizer, end_id, text_col, id_col, file_bytes), "sst-manifest")

@@ -32,6 +32,8 @@ DICTIONARY_BYTES = 64 * 1024
 MOST_SAMPLES = 1000
 SAMPLE_BYTES = 8 * 1024
 LEVEL = 3
+#: Bytes of a file that are decompressed at a time.
+READ_BYTES = 8 * 1024
 #: A file is closed after this many bytes of payload, and read back whole by one task.
 FILE_BYTES = 32 * 1024 * 1024
 
@@ -92,10 +94,15 @@ def read_archive(data: bytes) -> Iterator[dict]:
     tool = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(data[8 : 8 + size]))
     at, view = 8 + size, memoryview(data)
     while at < len(data):
-        one = tool.decompressobj()
-        record = one.decompress(view[at:])
-        at = len(data) - len(one.unused_data)
-        yield decode_record(record)
+        one, parts = tool.decompressobj(), []
+        while not one.eof:  # some bytes at a time: what lies behind a frame's end is copied
+            if at >= len(data):
+                raise ValueError("the file ends inside a record")
+            given = view[at : at + READ_BYTES]
+            parts.append(one.decompress(given))
+            at += len(given)
+        at -= len(one.unused_data)
+        yield decode_record(b"".join(parts))
 
 
 def with_revisits(pages: DataFrame, id_col: str = "page_id", html_col: str = "html") -> DataFrame:
@@ -114,11 +121,14 @@ def with_revisits(pages: DataFrame, id_col: str = "page_id", html_col: str = "ht
 def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", html_col: str = "html") -> DataFrame:
     """Writes every row as a record and returns the manifest: file, records, bytes.
 
-    A null html is an empty payload. Of repeated rows that are a group's largest page, the first is the response. An
-    empty table makes no file.
+    A null html is an empty payload; a null page is named null, and is never what others refer to unless all of its group
+    are null. Of repeated rows that are a group's largest page, the first is the response. An empty table makes no file.
     """
     spark = pages.sparkSession
-    picked = pages.where(F.col(html_col).isNotNull()).select(F.col(html_col).substr(1, SAMPLE_BYTES).alias("h"), F.xxhash64(id_col).alias("k")).orderBy("k", "h").limit(MOST_SAMPLES)
+    # rows are chosen by a hash, so that about as many as are wanted, and no more of their texts, reach one task
+    some = max(1, pages.count() // (2 * MOST_SAMPLES))
+    chosen = F.xxhash64(id_col, html_col)
+    picked = pages.where(F.col(html_col).isNotNull() & (F.pmod(chosen, F.lit(some)) == 0)).select(F.col(html_col).substr(1, SAMPLE_BYTES).alias("h"), chosen.alias("k")).orderBy("k", "h").limit(MOST_SAMPLES)
     samples = [r["h"].encode() for r in picked.select("h").toLocalIterator()]
     dictionary = spark.sparkContext.broadcast(build_dictionary(samples) if samples else b"\0" * 8)
     rows = with_revisits(pages, id_col, html_col)
@@ -182,7 +192,12 @@ def read_archives(spark: SparkSession, files: str) -> DataFrame:
 
 
 def archive_round_trip(pages: DataFrame, id_col: str = "page_id", html_col: str = "html") -> DataFrame:
-    """Writes archives into the shared folder and reads them back."""
+    """Writes archives into the shared folder and reads them back: one row a page, with its payload's size and digest.
+
+    A null html is an empty payload, a null url leaves its field out, equal payloads of enough bytes are revisits of the
+    largest page, repeated rows are records of their own, other columns are left out, and an empty table gives an empty
+    result. A file is closed after FILE_BYTES, so only a single payload near the 2 GB of a binary value can be too long.
+    """
     spark = pages.sparkSession
     path = scratch_path(spark, "warc")
     manifest = materialise(write_archives(pages, path, id_col, html_col), "warc-manifest")

@@ -35,10 +35,37 @@ def test_pieces_equal_whole_texts():
     draw = random.Random(7)
     for signs in ("aB'sTdlLvVeErm 1_.,<|é", [chr(i) for i in range(1, 256)], "ß\xaa\xb5\xd7 \u0130Σσ'aa\u0301²Ⅷ "):
         odd += ["".join(draw.choice(signs) for _ in range(draw.randrange(30))) for _ in range(400)]
-    encoder = sstable.PieceEncoder(TOKENIZER, 2)
+    encoder = sstable.PieceEncoder(Path(TOKENIZER).read_bytes(), 2)
+    assert encoder.parted
     assert [list(np.frombuffer(v, encoder.kind)) for v in map(encoder.encode, odd)] == plain_ids(odd)
 
 
+def test_other_tokenizers_encode_whole_texts(spark, odd_docs):
+    others = [p for p in sorted(Path(TOKENIZER).parent.glob("*.json")) if p.name != Path(TOKENIZER).name]
+    tried = 0
+    for path in others:
+        try:
+            tool = Tokenizer.from_file(str(path))
+        except Exception:  # not a tokenizer's file
+            continue
+        tried += 1
+        encoder = sstable.PieceEncoder(path.read_bytes(), 2)
+        texts = ["It's  here 'll x", "a\x1cb  c", "日本語 123", "", "tabs\tand\nlines  two"]
+        if not encoder.parted:
+            assert [list(np.frombuffer(v, encoder.kind)) for v in map(encoder.encode, texts)] == [tool.encode(t, add_special_tokens=False).ids + [2] for t in texts]
+            got = {r["doc_id"]: r["n_tokens"] for r in sstable.table_round_trip(odd_docs.where("doc_id > 4"), str(path)).collect()}
+            assert got == {r["doc_id"]: len(tool.encode(r["text"] or "", add_special_tokens=False).ids) + 1 for r in odd_docs.where("doc_id > 4").collect()}
+            break
+    assert tried
+
+
+def test_long_pieces_are_not_remembered():
+    encoder = sstable.PieceEncoder(Path(TOKENIZER).read_bytes(), 2)
+    for i in range(5):
+        encoder.encode(f"x{'y' * 200}{i} plain \x1c{'z' * 300}")
+    assert all(len(p) <= sstable.LONG_PIECE for p in [*encoder.parts, *encoder.runs])
+
+
 def test_odd_documents_round_trip_in_order(spark, odd_docs):
     got = sstable.table_round_trip(odd_docs, TOKENIZER, file_bytes=64).orderBy("start").collect()
     assert len(got) == odd_docs.count()
@@ -119,3 +146,24 @@ def test_archive_layout(spark, tmp_path):
     assert {r["page_id"]: r["payload"].decode() for r in found if r["payload"] is not None}.items() <= htmls.items()
     raw = sum(len(h.encode()) for h in htmls.values())
     assert sum(f.stat().st_size for f in files) < raw
+
+
+def test_reading_many_small_records_is_linear(tmp_path):
+    import time
+
+    import zstandard
+
+    def seconds(n):
+        lead = b"<p>some text that repeats</p>" * 20
+        tool = zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(lead))
+        one = [tool.compress(warc_zstd.encode_record(i, None, b"<p>%d</p>" % i, hashlib.sha1(b"<p>%d</p>" % i).hexdigest(), None, False)) for i in range(n)]
+        data = warc_zstd.dictionary_frame(lead) + b"".join(one)
+        began = time.perf_counter()
+        assert [r["page_id"] for r in warc_zstd.read_archive(data)] == list(range(n))
+        return time.perf_counter() - began
+
+    seconds(100)
+    assert seconds(40_000) < 12 * seconds(5_000) + 0.5
+    with pytest.raises(ValueError, match="ends inside"):
+        data = warc_zstd.dictionary_frame(b"abc") + zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(b"abc")).compress(b"x" * 9999)[:-3]
+        list(warc_zstd.read_archive(data))
