@@ -2,26 +2,30 @@
 
 The automaton holds every run of words of every item. A document's words are streamed through it; after each word it
 knows the longest run ending there that some item contains. Runs of ``window`` words, and whole items that are shorter,
-are hits. Items are held in blocks of at most ``MOST_WORDS`` words; each block is one automaton, broadcast, and the
-documents pass the blocks one after the other, so that no task holds more than one block's automaton at a time.
+are hits. Items are held in blocks of at most ``MOST_WORDS`` words; each block is one automaton, and the documents pass
+the blocks one after the other, so that no task holds more than one block's automaton at a time.
 """
 
 from __future__ import annotations
 
+import itertools
 import re
 from collections.abc import Iterator
 
 import pyarrow as pa
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Shipped, fresh
+from .common import Shipped, fresh, put_whole, scratch_path, shared_file
 
 WINDOW = 10
 #: Words of items in one automaton: the bound of what one pass broadcasts.
 MOST_WORDS = 200_000
 #: A document of which a larger share of words is hit is dropped; of others the hit spans are cut out.
 MOST_COVERED = 0.5
+#: Bytes of text that pass all blocks together where there are several, and rows whose words are held at a time.
+GROUP_BYTES, ROWS = 1 << 25, 256
 
 _WORD_BYTES = bytes(range(0x30, 0x3A)) + bytes(range(0x61, 0x7B)) + bytes(range(0x80, 0x100))
 _TABLE = bytes(b + 32 if 0x41 <= b <= 0x5A else b if b in _WORD_BYTES else 32 for b in range(256))
@@ -162,10 +166,54 @@ def _blocks(items: DataFrame, id_col: str, text_col: str, most: int) -> Iterator
         yield block
 
 
-def _automata(spark, items: DataFrame, id_col: str, text_col: str, window: int, most: int) -> list:
-    """One broadcast automaton for each block; an empty one where there are no items."""
-    found = [Shipped(spark, ItemAutomaton(b, window)) for b in _blocks(items, id_col, text_col, most)]
-    return found or [Shipped(spark, ItemAutomaton([], window))]
+class Blocks:
+    """The items' automata, one a block; tasks hold one at a time. A single one is broadcast, more lie in the shared folder."""
+
+    def __init__(self, spark, items: DataFrame, id_col: str, text_col: str, window: int, most: int):
+        self.alone, self.files = None, []
+        found = _blocks(items, id_col, text_col, most)
+        first, second = next(found, []), next(found, None)
+        if second is None:
+            self.alone = Shipped(spark, ItemAutomaton(first, window))
+            return
+        for i, block in enumerate(itertools.chain([first, second], found)):
+            name = f"{scratch_path(spark, 'automaton')}/{i}"
+            put_whole(name, [cloudpickle.dumps(ItemAutomaton(block, window))])
+            self.files.append(name)
+
+    def each(self) -> Iterator[ItemAutomaton]:
+        if self.alone is not None:
+            yield self.alone.value
+        for name in self.files:
+            system, path = shared_file(name)
+            with system.open_input_stream(path) as f:
+                yield cloudpickle.loads(f.read())
+
+    def scan(self, texts: list[list[bytes]]) -> list[tuple[list[tuple[int, int]], set[str]]]:
+        """Merged hit spans and item names of each text's words."""
+        out: list[tuple[list[tuple[int, int]], set[str]]] = [([], set()) for _ in texts]
+        for automaton in self.each():
+            for i, words in enumerate(texts):
+                spans, names = automaton.scan(words)
+                if spans:
+                    out[i] = (_merge(out[i][0] + spans), out[i][1] | names)
+        return out
+
+
+def _grouped(batches: Iterator[pa.RecordBatch], column: int, blocks: Blocks) -> Iterator[pa.RecordBatch]:
+    """The batches, or where every block is read from a file, as few as hold GROUP_BYTES of text each."""
+    if not blocks.files:
+        yield from batches
+        return
+    held, size = [], 0
+    for batch in batches:
+        held.append(batch)
+        size += batch.column(column).nbytes
+        if size >= GROUP_BYTES:
+            yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+            held, size = [], 0
+    if held:
+        yield from pa.Table.from_batches(held).combine_chunks().to_batches()
 
 
 def _merge(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -178,7 +226,7 @@ def _merge(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def find_contamination(docs: DataFrame, items: DataFrame, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, most_words: int = MOST_WORDS) -> DataFrame:
+def find_contamination(docs: DataFrame, items: DataFrame, text_col: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, most_words: int = MOST_WORDS, blocks: Blocks | None = None) -> DataFrame:
     """Adds ``n_words``, ``hit_spans`` (word positions, end excluded) and ``hit_items`` (item names as sorted strings).
 
     A null or empty text has no words and no hits; null item texts and items without words are passed over; repeated
@@ -187,28 +235,24 @@ def find_contamination(docs: DataFrame, items: DataFrame, text_col: str = "text"
     spark = docs.sparkSession
     base = fresh(docs.withColumn("__text", F.col(text_col)), "n_words", "hit_spans", "hit_items")
     out = base.withColumns({"n_words": F.lit(0).cast("long"), "hit_spans": F.array().cast("array<array<int>>"), "hit_items": F.array().cast("array<string>")})
-    for shipped in _automata(spark, items, item_id, item_text, window, most_words):
-        out = out.mapInArrow(_pass(shipped), out.schema)
-    return out.drop("__text")
+    return out.mapInArrow(_pass(blocks or Blocks(spark, items, item_id, item_text, window, most_words)), out.schema).drop("__text")
 
 
-def _pass(shipped):
+def _pass(blocks: Blocks):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        automaton = shipped.value
-        for batch in batches:
+        for batch in _grouped(batches, -4, blocks):
             names = batch.schema.names
             at = {n: names.index(n) for n in ("__text", "n_words", "hit_spans", "hit_items")}
-            counts, spans, items = [], [], []
-            for text, old_spans, old_items in zip(batch.column(at["__text"]), batch.column(at["hit_spans"]), batch.column(at["hit_items"]), strict=True):
-                words = words_of(text.as_buffer().to_pybytes()) if text.is_valid else []
-                found, hit = automaton.scan(words)
-                counts.append(len(words))
-                spans.append([list(x) for x in _merge(found + [tuple(x) for x in old_spans.as_py()])] if found else old_spans.as_py())
-                items.append(sorted(hit | set(old_items.as_py())) if hit else old_items.as_py())
-            columns = list(batch.columns)
-            for n, values in (("n_words", counts), ("hit_spans", spans), ("hit_items", items)):
-                columns[at[n]] = pa.array(values, batch.schema.field(n).type)
-            yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
+            for first in range(0, batch.num_rows, ROWS):
+                part = batch.slice(first, ROWS) if not blocks.files else batch
+                words = [words_of(t.as_buffer().to_pybytes()) if t.is_valid else [] for t in part.column(at["__text"])]
+                found = blocks.scan(words)
+                columns = list(part.columns)
+                for n, values in (("n_words", [len(w) for w in words]), ("hit_spans", [[list(x) for x in s] for s, _ in found]), ("hit_items", [sorted(i) for _, i in found])):
+                    columns[at[n]] = pa.array(values, part.schema.field(n).type)
+                yield pa.RecordBatch.from_arrays(columns, schema=part.schema)
+                if blocks.files:
+                    break
 
     return run
 
@@ -228,14 +272,18 @@ def _cut(text: str, spans: list[tuple[int, int]]) -> str:
 def decontaminate(docs: DataFrame, items: DataFrame, text_col: str = "text", count_col: str = "n_chars", most_covered: float = MOST_COVERED, window: int = WINDOW, most_words: int = MOST_WORDS, **names: str) -> DataFrame:
     """The documents without what the items share with them: rows with a larger share of hit words than ``most_covered``
     go, of others the hit spans are cut out (again, until nothing is hit, since a cut brings words together), and the
-    character count is renewed. Columns and untouched rows stay as they are. """
+    character count is renewed. Columns and untouched rows stay as they are.
+
+    A row without a text or a word is untouched; items without words are passed over; repeated rows are cut alike; other
+    columns may have any names; with no items, or an empty table, nothing changes.
+    """
     names = {"item_id": "item_id", "item_text": "text"} | names
+    blocks = Blocks(docs.sparkSession, items, names["item_id"], names["item_text"], window, most_words)
     packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("packed_row"), F.col(text_col).alias("found_text"))
-    found = find_contamination(packed, items, "found_text", window=window, most_words=most_words, **names)
+    found = find_contamination(packed, items, "found_text", blocks=blocks)
     hit_words = F.aggregate("hit_spans", F.lit(0), lambda acc, s: acc + s[1] - s[0])
     kept = found.where(hit_words <= F.lit(most_covered) * F.col("n_words"))
-    automata = _automata(docs.sparkSession, items, names["item_id"], names["item_text"], window, most_words)
-    kept = kept.select("packed_row", "found_text", "hit_spans").mapInArrow(_cutter(automata), kept.select("packed_row", "found_text", "hit_spans").schema)
+    kept = kept.select("packed_row", "found_text", "hit_spans").mapInArrow(_cutter(blocks), kept.select("packed_row", "found_text", "hit_spans").schema)
     touched = F.size("hit_spans") > 0
     new = {text_col: F.when(touched, F.col("found_text")).otherwise(F.col("packed_row")[text_col])}
     if count_col in docs.columns:
@@ -243,18 +291,20 @@ def decontaminate(docs: DataFrame, items: DataFrame, text_col: str = "text", cou
     return kept.select(*[new.get(c, F.col("packed_row")[c]).alias(c) for c in docs.columns])
 
 
-def _cutter(automata: list):
+def _cutter(blocks: Blocks):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = []
-            for text, spans in zip(batch.column(1), batch.column(2), strict=True):
-                spans = [tuple(x) for x in spans.as_py()]
-                text = text.as_py() if spans else None  # untouched texts stay in their row
-                while spans:
-                    text = _cut(text, spans)
-                    words = words_of(text.encode())
-                    spans = _merge([s for a in automata for s in a.value.scan(words)[0]])
-                texts.append(text)
+        for batch in _grouped(batches, 1, blocks):
+            spans = [[tuple(x) for x in s] for s in batch.column(2).to_pylist()]
+            texts: list[str | None] = [None] * batch.num_rows  # untouched texts stay in their row
+            work = [i for i, s in enumerate(spans) if s]
+            for i in work:
+                texts[i] = batch.column(1)[i].as_py()
+            while work:
+                for i in work:
+                    texts[i] = _cut(texts[i], spans[i])
+                for i, (found, _) in zip(work, blocks.scan([words_of(texts[i].encode()) for i in work]), strict=True):
+                    spans[i] = found
+                work = [i for i in work if spans[i]]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, batch.schema.field(1).type), batch.column(2)], schema=batch.schema)
 
     return run

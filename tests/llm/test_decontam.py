@@ -64,3 +64,15 @@ def test_spans_are_cut_and_covered_documents_go(spark, odd_docs):
     assert decontam.decontaminate(odd_docs, items).count() == odd_docs.count()
     assert decontam.decontaminate(docs, items.limit(0)).count() == 5
     assert decontam.decontaminate(docs.limit(0), items).count() == 0
+
+
+def test_cutting_passes_all_blocks_one_at_a_time(spark):
+    items = [(i, " ".join(f"w{i}x{j}" for j in range(12))) for i in range(6)]
+    texts = [f"start {items[0][1]} middle {items[5][1]} end and many more words of its own " + " ".join(f"own{j}" for j in range(60)), "clean text", None, items[2][1]]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(2)
+    table = spark.createDataFrame(items, "item_id long, text string")
+    whole, parted = (sorted(map(tuple, decontam.decontaminate(docs, table, most_words=n).collect()), key=str) for n in (10**6, 13))
+    assert whole == parted and len(whole) == 3
+    assert "w0x3" not in whole[0][1] and "w5x3" not in whole[0][1] and "middle" in whole[0][1]
+    blocks = decontam.Blocks(spark, table, "item_id", "text", 10, 13)
+    assert blocks.alone is None and len(blocks.files) == 6
