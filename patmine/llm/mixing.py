@@ -2,8 +2,9 @@
 
 Every document draws an exponential key divided by its quality weight; ascending keys give an Efraimidis-Spirakis order
 inside each source. A source's word budget is filled with complete epochs first, and the rest goes along the key order
-through prefix sums. A source's rows are cut into cells of the key's distribution, so that a source with a third of all
-rows is ordered by many tasks; the cells' totals are summed map-side and give each cell its starting point.
+through prefix sums. A source's rows are cut into cells at quantiles of its keys, so that a source with a third of all
+rows is ordered by many tasks, whatever its weights; the cells' totals are summed map-side and give each cell its starting
+point.
 """
 
 from __future__ import annotations
@@ -13,7 +14,9 @@ from pyspark.sql import functions as F
 
 from .common import fresh, n_words
 
-CELLS = 1024
+#: Cells of a source, found in two steps of STEP comparisons.
+STEP = 32
+CELLS = STEP * STEP
 MOST_EPOCHS = 3
 HASH_DIGITS = 13
 
@@ -46,6 +49,16 @@ def source_targets(sizes: DataFrame, most: int = MOST_EPOCHS) -> DataFrame:
     return levels.select("src_null", "src", "source_size", F.least(F.col("cap"), F.coalesce(F.col("lam"), F.lit(0.0)) * F.col("w")).alias("target"))
 
 
+def _with_cells(keyed: DataFrame) -> DataFrame:
+    """Adds __cell, from 0 up in order of __key inside each source: near-equal numbers of rows, by approximate quantiles."""
+    cuts = keyed.groupBy("__null", "__src").agg(F.percentile_approx("__key", [i / CELLS for i in range(1, CELLS)], F.lit(4 * CELLS)).alias("__cuts"))
+    cuts = cuts.withColumn("__heads", F.transform(F.sequence(F.lit(STEP - 1), F.lit(CELLS - 2), F.lit(STEP)), lambda i: F.get(F.col("__cuts"), i)))
+    coarse = F.size(F.filter("__heads", lambda c: c < F.col("__key")))
+    fine = F.size(F.filter(F.slice("__cuts", coarse * STEP + 1, F.lit(STEP)), lambda c: c < F.col("__key")))
+    # a cut that equals its neighbours hides no row: equal keys fall into one cell
+    return keyed.join(cuts, ["__null", "__src"]).withColumn("__cell", (coarse * STEP + fine).cast("int")).drop("__cuts", "__heads")
+
+
 def mix(df: DataFrame, size: Column, weight: Column, source_col: str = "source", id_col: str = "doc_id", whole_documents: bool = False, seed: str = "") -> DataFrame:
     """Adds ``size``, ``source_size``, ``target`` and ``taken``.
 
@@ -56,7 +69,7 @@ def mix(df: DataFrame, size: Column, weight: Column, source_col: str = "source",
     gives an empty result. Input columns named like an output column are replaced.
     """
     keyed = df.withColumns({"__size": F.coalesce(size.cast("long"), F.lit(0).cast("long")), "__key": sampling_key(F.col(id_col), weight, seed), "__null": F.col(source_col).isNull(), "__src": F.coalesce(F.col(source_col), F.lit(""))})
-    keyed = keyed.withColumn("__cell", F.floor(F.lit(CELLS) * (1 - F.exp(-F.col("__key")))).cast("int"))
+    keyed = _with_cells(keyed)
     cells = keyed.groupBy("__null", "__src", "__cell").agg(F.sum("__size").alias("__words"))
     sizes = cells.groupBy(F.col("__null").alias("src_null"), F.col("__src").alias("src")).agg(F.sum("__words").alias("source_size"))
     targets = source_targets(sizes)
@@ -77,7 +90,9 @@ def mix(df: DataFrame, size: Column, weight: Column, source_col: str = "source",
 
 
 def mix_documents(docs: DataFrame, text_col: str = "text", source_col: str = "source", id_col: str = "doc_id") -> DataFrame:
-    """The mixed corpus itself: every taken document once for each time it is taken, whole; the rest goes."""
+    """The mixed corpus itself: every taken document once for each time it is taken, whole; the rest goes. Rows without a
+    text or a word are never taken; a null source is a source; repeated rows are taken or left one by one; columns stay as
+    they are, whatever their names; an empty table gives an empty result."""
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("packed_row"), F.col(id_col).alias("mix_id"), F.col(source_col).alias("mix_source"), F.col(text_col).alias("mix_text"))
     mixed = mix(row, n_words(F.col("mix_text")), quality_weight(F.col("mix_text")), "mix_source", "mix_id", whole_documents=True)
     times = F.when(F.col("size") > 0, (F.col("taken") / F.col("size")).cast("int")).otherwise(0)

@@ -1,7 +1,7 @@
 """Contiguous shards of near-equal bytes: prefix sums over the whole table, cut at equal targets.
 
 The rows are dealt into ranges of the order column. Each range's total is added up map-side, the totals of all ranges
-(at most ``RANGES`` rows, whatever the input) are prefix-summed, and a running sum inside each range completes the
+(their number is bounded, whatever the input) are prefix-summed, and a running sum inside each range completes the
 global prefix. No range, and so no task, depends on a single text, source or group of copies.
 """
 
@@ -15,6 +15,8 @@ from .common import fresh
 COARSE = 32
 FINE = 32
 RANGES = COARSE * FINE
+#: Parts, by a hash of the tie, of the rows under a null or frequent key.
+TIES = 128
 
 
 def _range_of(order: Column, cuts: list[int]) -> Column:
@@ -33,15 +35,19 @@ def _range_of(order: Column, cuts: list[int]) -> Column:
 def shard_by_bytes(df: DataFrame, n_shards: int, size: Column, order_col: str = "doc_id", tie: Column | None = None) -> DataFrame:
     """Adds ``size``, ``shard`` (0..n_shards-1) and ``slot`` (gapless from 0 in each shard).
 
-    Rows keep ascending ``order_col`` order, nulls first; ties go by ``tie`` and then size, and full ties are
-    interchangeable. A row belongs to the shard in which the middle of its byte span lies, so a shard misses its target
+    Rows keep ascending ``order_col`` order, nulls first; ties go by a hash of ``tie``, by ``tie`` and then size, and full
+    ties are interchangeable. A key that is null or fills whole ranges is parted by that hash, so that many tasks place its rows. A row belongs to the shard in which the middle of its byte span lies, so a shard misses its target
     by at most the size of one row. An empty table gives an empty result; a null size counts as 0. Input columns named
     like an output column are replaced.
     """
     tie = F.lit(0) if tie is None else tie
-    sized = df.withColumn("__size", F.coalesce(size.cast("long"), F.lit(0).cast("long"))).withColumn("__tie", tie)
+    sized = df.withColumn("__size", F.coalesce(size.cast("long"), F.lit(0).cast("long"))).withColumn("__tie", tie).withColumn("__dealt", F.pmod(F.xxhash64("__tie"), F.lit(TIES)).cast("int"))
     cuts = df.select(F.percentile_approx(F.col(order_col), [i / RANGES for i in range(1, RANGES)], F.lit(20 * RANGES)).alias("c")).first()["c"] or []
-    ranged = sized.withColumn("__range", _range_of(F.col(order_col), sorted(set(cuts))))
+    hot = sorted({a for a, b in zip(cuts, cuts[1:], strict=False) if a == b})  # RANGES of them at most
+    often = F.col(order_col).isNull() | (F.col(order_col).isin(hot) if hot else F.lit(False))
+    # in its range, a frequent key comes last
+    part = F.when(F.coalesce(often, F.lit(False)), F.col("__dealt") + 1).otherwise(0)
+    ranged = sized.withColumn("__range", _range_of(F.col(order_col), sorted(set(cuts))) * (TIES + 1) + part)
     ahead = Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
     totals = ranged.groupBy("__range").agg(F.sum("__size").alias("__b"), F.count(F.lit(1)).alias("__n"))
     starts = totals.select(
@@ -51,9 +57,9 @@ def shard_by_bytes(df: DataFrame, n_shards: int, size: Column, order_col: str =
         F.sum("__b").over(Window.partitionBy()).alias("__all"),
         F.sum("__n").over(Window.partitionBy()).alias("__rows"),
     )
-    inside = Window.partitionBy("__range").orderBy(F.col(order_col).asc_nulls_first(), "__tie", "__size")
+    inside = Window.partitionBy("__range").orderBy(F.col(order_col).asc_nulls_first(), "__dealt", "__tie", "__size")
     placed = (
-        ranged.join(F.broadcast(starts), "__range")  # at most RANGES + 1 rows
+        ranged.join(F.broadcast(starts), "__range")  # at most RANGES + 1 rows, and TIES for each frequent key
         .withColumn("__at", F.col("__b0") + F.sum("__size").over(inside.rowsBetween(Window.unboundedPreceding, 0)) - F.col("__size"))
         .withColumn("__row", F.col("__n0") + F.row_number().over(inside) - 1)
         .withColumn("__shard", _shard(F.col("__at"), F.col("__size"), F.col("__all"), F.col("__row"), F.col("__rows"), n_shards))

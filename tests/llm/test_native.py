@@ -175,3 +175,27 @@ def test_registered_queries_cover_every_document(spark):
         assert entry.QUERIES[name](spark, SF).count() == 200
     row = entry.op8_shard_bytes(spark, SF).join(docs_of(spark), "doc_id").first()
     assert row["text_crc32"] == zlib.crc32(row["text"].encode())
+
+
+def test_cells_of_a_source_are_even_whatever_its_weights(spark):
+    rows = spark.range(40_000).select(F.col("id").alias("doc_id"), F.lit(3).alias("n"), F.when(F.col("id") % 3 == 0, 0.05).otherwise(1.0).alias("w"), F.when(F.col("id") % 2 == 0, F.lit("a")).alias("source"))
+    keyed = rows.select(mixing.sampling_key(F.col("doc_id"), F.col("w")).alias("__key"), F.col("source").isNull().alias("__null"), F.coalesce("source", F.lit("")).alias("__src"))
+    cells = mixing._with_cells(keyed).groupBy("__null", "__src", "__cell").agg(F.count("*").alias("n"), F.min("__key").alias("lo"), F.max("__key").alias("hi")).orderBy("__null", "__cell").collect()
+    assert sum(r["n"] for r in cells) == 40_000 and len(cells) > 1500 and max(r["n"] for r in cells) < 100
+    for a, b in zip(cells, cells[1:], strict=False):
+        assert a["__null"] != b["__null"] or a["hi"] < b["lo"]
+
+
+@pytest.mark.parametrize("ident", ["null", "7", "id % 3"])
+def test_frequent_and_null_keys_are_parted(spark, ident):
+    docs = spark.range(6000).selectExpr(f"cast({ident} as long) as doc_id", "concat('text ', id) as text")
+    size = F.octet_length("text") + 8
+    out = sharding.shard_by_bytes(docs, 24, size, tie=F.crc32("text"))
+    rows = sorted(out.collect(), key=lambda r: (r["shard"], r["slot"]))
+    assert [r["doc_id"] for r in rows] == sorted(r["doc_id"] for r in rows) if ident != "null" else len(rows) == 6000
+    total, at = sum(r["size"] for r in rows), 0
+    for r in rows:
+        assert r["shard"] == min(23, (2 * at + r["size"]) * 24 // (2 * total))
+        at += r["size"]
+    again = sharding.shard_by_bytes(docs.repartition(5), 24, size, tie=F.crc32("text")).collect()
+    assert sorted((r["text"], r["shard"], r["slot"]) for r in again) == sorted((r["text"], r["shard"], r["slot"]) for r in rows)
