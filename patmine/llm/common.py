@@ -8,7 +8,7 @@ import gc
 import tempfile
 import uuid
 
-from pyspark import cloudpickle
+from pyspark import StorageLevel, cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -66,13 +66,23 @@ def materialise(df: DataFrame, name: str, narrow: bool = False) -> DataFrame:
     return out
 
 
+def hold(df: DataFrame) -> DataFrame:
+    """Computes narrow rows once and keeps them on the executors' disks. What a lost executor held is computed again, so
+    the written tables that it comes from must stay until nothing reads it any more."""
+    df.persist(StorageLevel.DISK_ONLY)
+    df.count()
+    return df
+
+
 def discard(*tables: DataFrame | None) -> None:
-    """Removes tables that ``materialise`` made and nothing will read again, and has Spark drop the shuffle files of
-    finished jobs: what is held on disk is then what the next steps need, not everything since the driver began."""
+    """Removes tables that ``materialise`` or ``hold`` made and nothing will read again, and has Spark drop the shuffle files
+    of finished jobs: what is held on disk is then what the next steps need, not everything since the driver began."""
     for df in tables:
         uri = df.__dict__.pop("scratch_uri", None) if df is not None else None
         if uri:
             _remove(df.sparkSession, uri)
+        elif df is not None:
+            df.unpersist()
     release(next((df.sparkSession for df in tables if df is not None), None))
 
 

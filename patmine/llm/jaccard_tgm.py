@@ -16,7 +16,7 @@ member that is already connected with the query needs no comparison.
    union, and compared.
 
 Texts are read three times: once for every set's key, prefix and bitmap, from which all candidates are found, and once
-each for the sets of families and of opened groups. Everything else is narrow rows.
+each for the sets of families and of opened groups. Everything else is narrow rows, in few files.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Shipped, discard, materialise, small_batches
+from .common import Shipped, discard, hold, materialise, small_batches
 from .shingles import Shingler, fold_to, folded, keys_of, mix, most_common, prefix_lengths, signatures
 
 PERCENT = 80
@@ -198,19 +198,20 @@ def _parted(members: DataFrame) -> DataFrame:
 
 def components(edges: DataFrame) -> DataFrame:
     """(nid, comp) for every node of the edges (a, b): comp is the component's least number. Labels go to neighbours and then
-    jump to their own labels, so long chains take few rounds; each round is cut off in the shared folder."""
-    both = materialise(edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select("b", "a")).distinct(), "edges", True)
+    jump to their own labels, so long chains take few rounds."""
+    both = hold(edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select("b", "a")).distinct())
     labels = materialise(both.groupBy("a").agg(F.min("b").alias("x")).select(F.col("a").alias("nid"), F.least("a", "x").alias("comp")), "labels", True)
+    held = [both, labels]
     while True:
         near = both.join(labels, F.col("b") == F.col("nid")).groupBy("a").agg(F.min("comp").alias("x"))
         lower = labels.join(near, F.col("nid") == F.col("a")).select("nid", F.col("comp").alias("old"), F.least("comp", "x").alias("comp"))
         jump = labels.select(F.col("nid").alias("j"), F.col("comp").alias("far"))
         after = materialise(lower.join(jump, F.col("comp") == F.col("j"), "left").select("nid", "old", F.least("comp", F.coalesce("far", "comp")).alias("comp")), "labels", True)
-        before, labels = labels, after.select("nid", "comp")
-        labels.scratch_uri = after.scratch_uri
-        done = after.where("old <> comp").isEmpty()
-        discard(before, *([both] if done else []))
-        if done:
+        labels, changed = after.select("nid", "comp"), after.where("old <> comp").count()
+        held.append(after)
+        if not changed:
+            discard(*held[:-1])
+            labels.scratch_uri = after.scratch_uri
             return labels
 
 
@@ -221,11 +222,10 @@ def family_edges(nodes: DataFrame, docs: DataFrame, heavy: Shipped) -> tuple[Dat
     sets = materialise(fetch_sets(docs, heavy, members.select("nid").join(nodes.select("nid", "k1", "k2", "rep"), "nid")), "member-sets")
     rounds, last = [], members.count()
     while last:
-        linked = materialise(link_inside(members, sets), "linked", True)
+        linked = hold(link_inside(members, sets))
         rounds.append(linked.select(F.col("nid").alias("a"), F.col("r").alias("b")))
         again = members.where(F.col("c") > GROUP).select("m").distinct()
         after = materialise(_parted(linked.join(again, "m", "left_semi").select("m", F.col("r").alias("nid")).distinct()), "members", True)
-        discard(members)
         members, count = after, after.count()
         if 2 * count > last:  # what is left in these families is not alike
             break
@@ -282,7 +282,7 @@ def qualifying(met: DataFrame, placed: DataFrame, nodes: DataFrame) -> DataFrame
     """(q, g): the meetings whose overlap bound allows a link with some member. nodes: (nid, n, bits)."""
     members = placed.select("g", "nid").join(met.select("g").distinct(), "g", "left_semi")
     # a table of its own, so that no task needs two Python workers at a time
-    groups = materialise(group_rows(members.join(nodes.select("nid", "n", "bits"), "nid").select("g", "n", "bits")), "groups", True)
+    groups = hold(group_rows(members.join(nodes.select("nid", "n", "bits"), "nid").select("g", "n", "bits")))
     rows = met.join(nodes.select(F.col("nid").alias("q"), "n", "bits"), "q").join(groups, "g").select("q", "g", "n", "bits", "size", "lo", "gbits")
 
     def bound(batches):
@@ -324,25 +324,23 @@ def open_groups(met: DataFrame, grouped: DataFrame, sets: DataFrame) -> DataFram
     return asks.groupBy("g", "part").cogroup(rows.groupBy("mg", "mpart")).applyInArrow(run, "a long, b long")
 
 
-def cross_links(postings: DataFrame, placed: DataFrame, nodes: DataFrame, docs: DataFrame, heavy: Shipped, known: DataFrame | None) -> DataFrame | None:
+def cross_links(postings: DataFrame, placed: DataFrame, nodes: DataFrame, docs: DataFrame, heavy: Shipped, known: DataFrame | None, spent: list[DataFrame]) -> DataFrame | None:
     """Edges (a, b) between components that the meetings lead to; None where nothing meets. ``known``: the sets of all
-    nodes in components of two or more; with it, the components' leaders ask."""
+    nodes in components of two or more; with it, the components' leaders ask. ``spent`` gets what the edges come from."""
     leaders = known is not None
-    first = materialise(meetings(postings, placed, leaders), "meetings", True)
+    first = hold(meetings(postings, placed, leaders))
     met = qualifying(first, placed, nodes)
     discard(first)
-    if met.isEmpty():
+    spent.append(met)
+    if not met.count():
         return None
     grouped = placed.join(met.select("g").distinct(), "g", "left_semi").select("g", "nid")
     if leaders:
-        out = materialise(open_groups(met, grouped, known), "late-edges", True)
-        discard(met)
-        return out
+        return materialise(open_groups(met, grouped, known), "late-edges", True)
     wanted = grouped.select("nid").union(met.select(F.col("q").alias("nid"))).distinct()
     sets = materialise(fetch_sets(docs, heavy, nodes.select("nid", "k1", "k2", "rep").join(wanted, "nid", "left_semi")), "open-sets")
-    out = materialise(open_groups(met, grouped, sets), "late-edges", True)
-    discard(sets, met)
-    return out
+    spent.append(sets)
+    return materialise(open_groups(met, grouped, sets), "late-edges", True)
 
 
 def relabelled(placed: DataFrame, labels: DataFrame) -> DataFrame:
@@ -387,19 +385,16 @@ def _labelled(slim: DataFrame, marks: dict[str, Column] | None = None) -> tuple[
     part = F.pmod(F.xxhash64("nid", F.lit(8)), F.ceil(F.col("size") / F.lit(GROUP))).cast("int")
     placed = materialise(placed.withColumn("g", F.xxhash64("comp", part)), "placed", True)
     postings = materialise(shared_prefixes(nodes), "postings")
-    edges, labels = first_edges, families
+    edges, labels, spent = first_edges, families, [first_edges, families, placed, postings, member_sets, nodes]
     for known in [member_sets] * LEADER_ROUNDS + [None]:  # leaders first; then every node asks, whatever they left
-        late = cross_links(postings, placed, nodes, slim, heavy, known)
-        if known is not None:
-            discard(known)
-        if late is not None and not late.isEmpty():
-            edges = edges.union(late)
-            old, labels = labels, components(edges)
-            before = placed
+        late = cross_links(postings, placed, nodes, slim, heavy, known, spent)
+        if late is not None and late.count():
+            edges, labels = edges.union(late), components(edges.union(late))
             placed = relabelled(placed, labels) if known is not None else placed
-            discard(old, *([before] if before is not placed else []))
+            spent += [late, labels, placed]
     names = materialise(nodes.select("nid", "rep"), "node-names", True)
-    discard(postings, placed, nodes)
+    labels = materialise(labels, "node-labels", True)
+    discard(*spent)  # what is held can be computed again as long as the written tables stay
     return rows, names, labels
 
 
