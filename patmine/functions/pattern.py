@@ -8,14 +8,30 @@ from functools import lru_cache
 from itertools import permutations
 
 NO_LABEL = "-"
+#: Marks in front of a directed edge's label: it leaves, or enters, the vertex from which it is looked at.
+AWAY, HERE = "\u2192", "\u2190"
 Tuple5 = tuple[int, int, str, str, str]
 
 
+def flip(elabel: str) -> str:
+    """An edge's label as seen from its other end; only directed edges look different."""
+    return HERE + elabel[1:] if elabel.startswith(AWAY) else AWAY + elabel[1:] if elabel.startswith(HERE) else elabel
+
+
+def edge_between(i: int, j: int, elabel: str) -> tuple[int, int, str]:
+    """The edge that i sees to j under a label, as (lesser, greater, label seen from the lesser)."""
+    return (i, j, elabel) if i < j else (j, i, flip(elabel))
+
+
+def triple(a: str, elabel: str, b: str) -> tuple[str, str, str]:
+    """Labels of an edge, read from the end that gives the lesser reading."""
+    return min((a, elabel, b), (b, flip(elabel), a))
+
+
 @dataclass(frozen=True)
 class Pattern:
-    """Connected pattern: labels of vertices 0..n-1, and edges (i, j, edge label) with i < j.
-
-    In a directed pattern an edge runs from i to j and i < j isn't asked for."""
+    """Connected pattern: labels of vertices 0..n-1, and edges (i, j, edge label) with i < j. A directed edge's label begins
+    with AWAY if it runs from i to j, and with HERE if it runs from j to i."""
 
     vlabels: tuple[str, ...]
     edges: tuple[tuple[int, int, str], ...]
@@ -35,7 +51,7 @@ class Pattern:
             table: dict[int, list] = {v: [] for v in range(self.n)}
             for i, j, e in self.edges:
                 table[i].append((j, e))
-                table[j].append((i, e))
+                table[j].append((i, flip(e)))
             object.__setattr__(self, "_near", table)
         return self._near[u]
 
@@ -49,11 +65,16 @@ class Pattern:
     def relabel(self, order: list[int]) -> Pattern:
         """The same pattern with vertex order[k] called k."""
         new = {v: k for k, v in enumerate(order)}
-        return Pattern(tuple(self.vlabels[v] for v in order), tuple(sorted((min(new[i], new[j]), max(new[i], new[j]), e) for i, j, e in self.edges)))
+        return Pattern(tuple(self.vlabels[v] for v in order), tuple(sorted(edge_between(new[i], new[j], e) for i, j, e in self.edges)))
+
+    def grown(self, i: int, j: int, elabel: str, label: str) -> Pattern:
+        """The pattern with an edge more from i to j; j may be a new vertex, which then gets the label."""
+        return Pattern((*self.vlabels, label) if j == self.n else self.vlabels, tuple(sorted((*self.edges, edge_between(i, j, elabel)))))
 
 
 def single_edge(a: str, elabel: str, b: str) -> Pattern:
-    return Pattern((a, b) if a <= b else (b, a), ((0, 1, elabel),))
+    a, elabel, b = triple(a, elabel, b)
+    return Pattern((a, b), ((0, 1, elabel),))
 
 
 def _rank(t: Tuple5) -> tuple:
@@ -93,7 +114,7 @@ class _Walk:
 
 
 def _starts(p: Pattern) -> list[_Walk]:
-    found = [(tuple([p.vlabels[a], e, p.vlabels[b]]), a, b) for i, j, e in p.edges for a, b in ((i, j), (j, i))]
+    found = [((p.vlabels[a], x, p.vlabels[b]), a, b) for i, j, e in p.edges for a, b, x in ((i, j, e), (j, i, flip(e)))]
     least = min(found)[0]
     return [_Walk([a, b], {a: 0, b: 1}, [a, b], frozenset([frozenset((a, b))])) for key, a, b in found if key == least]
 
@@ -131,7 +152,7 @@ def from_code(code: tuple[Tuple5, ...]) -> Pattern:
     labels: dict[int, str] = {}
     for i, j, li, _, lj in code:
         labels[i], labels[j] = li, lj
-    return Pattern(tuple(labels[k] for k in range(len(labels))), tuple(sorted((min(i, j), max(i, j), e) for i, j, _, e, _ in code)))
+    return Pattern(tuple(labels[k] for k in range(len(labels))), tuple(sorted(edge_between(i, j, e) for i, j, _, e, _ in code)))
 
 
 def _safe(label: str) -> str:
@@ -167,15 +188,21 @@ def rightmost_path(code: tuple[Tuple5, ...]) -> list[int]:
     return path
 
 
+def _kinds(alphabet: set[tuple[str, str, str]]) -> dict[str, set[tuple[str, str]]]:
+    """By vertex label, the (edge label, neighbour's label) that the alphabet allows."""
+    kinds: dict[str, set[tuple[str, str]]] = {}
+    for a, e, b in alphabet:
+        kinds.setdefault(a, set()).add((e, b))
+        kinds.setdefault(b, set()).add((flip(e), a))
+    return kinds
+
+
 def grow(code: tuple[Tuple5, ...], alphabet: set[tuple[str, str, str]], leaf_shortcut: bool = True, all_vertices: bool = False) -> list[tuple[Tuple5, ...]]:
     """Canonical codes with one tuple more, made of alphabet edges (lesser label, edge label, other label): closing edges
     from the last vertex, new vertices from the rightmost path (or from every vertex, which finds the same patterns)."""
     p = from_code(code)
     path = rightmost_path(code)
-    kinds: dict[str, set[tuple[str, str]]] = {}
-    for a, e, b in alphabet:
-        kinds.setdefault(a, set()).add((e, b))
-        kinds.setdefault(b, set()).add((e, a))
+    kinds = _kinds(alphabet)
     found = []
     last = path[0]
     for v in path[1:]:
@@ -186,25 +213,20 @@ def grow(code: tuple[Tuple5, ...], alphabet: set[tuple[str, str, str]], leaf_sho
     return [c for c in found if is_canonical(c, leaf_shortcut)]
 
 
-def one_edge_more(p: Pattern, alphabet: set[tuple[str, str, str]]) -> set[tuple[Tuple5, ...]]:
-    """Least codes of every pattern with one alphabet edge more, wherever it is: growth from a core."""
-    kinds: dict[str, set[tuple[str, str]]] = {}
-    for a, e, b in alphabet:
-        kinds.setdefault(a, set()).add((e, b))
-        kinds.setdefault(b, set()).add((e, a))
-    out = set()
+def one_edge_more(p: Pattern, alphabet: set[tuple[str, str, str]]) -> dict[tuple[Tuple5, ...], Pattern]:
+    """Every pattern with one alphabet edge more, wherever it is, by its least code: growth from a core. Vertices keep
+    their numbers, and a new one comes last."""
+    kinds, out = _kinds(alphabet), {}
     for u in range(p.n):
-        for e, b in kinds.get(p.vlabels[u], ()):
-            out.add(min_code(Pattern((*p.vlabels, b), tuple(sorted((*p.edges, (u, p.n, e)))))))
-            for v in range(u + 1, p.n):
-                if p.vlabels[v] == b and not p.adjacent(u, v):
-                    out.add(min_code(Pattern(p.vlabels, tuple(sorted((*p.edges, (u, v, e)))))))
+        for e, b in sorted(kinds.get(p.vlabels[u], ())):
+            for child in [p.grown(u, p.n, e, b), *(p.grown(u, v, e, b) for v in range(p.n) if v != u and p.vlabels[v] == b and not p.adjacent(u, v))]:
+                out.setdefault(min_code(child), child)
     return out
 
 
 def embeddings(small: Pattern, large: Pattern, fixed: dict[int, int] | None = None, first: bool = False) -> list[dict[int, int]]:
     """Injective maps of small into large that keep labels and edges."""
-    have = {frozenset((i, j)): e for i, j, e in large.edges}
+    have = {(i, j): e for i, j, e in large.edges} | {(j, i): flip(e) for i, j, e in large.edges}
     out: list[dict[int, int]] = []
     order = list(fixed or {}) + [u for u in _min_code(small, True)[1] if u not in (fixed or {})]
 
@@ -216,7 +238,7 @@ def embeddings(small: Pattern, large: Pattern, fixed: dict[int, int] | None = No
         for v in [fixed[u]] if fixed and u in fixed else range(large.n):
             if v in f.values() or large.vlabels[v] != small.vlabels[u]:
                 continue
-            if all(have.get(frozenset((v, f[w]))) == e for w, e in small.near(u) if w in f):
+            if all(have.get((v, f[w])) == e for w, e in small.near(u) if w in f):
                 f[u] = v
                 if go(k + 1, f):
                     return True
@@ -250,7 +272,9 @@ def orbits(p: Pattern) -> list[list[int]]:
 
 
 def pattern_name(p: Pattern) -> str:
-    """Readable name of up to three edges without edge labels; ``g<edges>:`` and the least code otherwise."""
+    """Readable name of up to three edges without edge labels, or two directed ones; ``g<edges>:`` and the least code otherwise."""
+    if all(e in (AWAY + NO_LABEL, HERE + NO_LABEL) for *_, e in p.edges) and p.m < 3:
+        return _directed_name(p)
     labelled = any(e != NO_LABEL for *_, e in p.edges)
     if labelled or p.m > 3:
         return f"g{p.m}:{code_text(min_code(p))}"
@@ -274,6 +298,20 @@ def pattern_name(p: Pattern) -> str:
     return f"path({','.join(min(names, names[::-1]))})"
 
 
+def _directed_name(p: Pattern) -> str:
+    """arc(tail,head), chain(first,second,third), fork(tail:heads) or meet(head:tails)."""
+    arcs = [(i, j) if e.startswith(AWAY) else (j, i) for i, j, e in p.edges]
+    l = p.vlabels  # noqa: E741
+    if p.m == 1:
+        return f"arc({l[arcs[0][0]]},{l[arcs[0][1]]})"
+    (a, b), (c, d) = arcs
+    if a == c or b == d:
+        centre, ends = (a, (b, d)) if a == c else (b, (a, c))
+        return f"{'fork' if a == c else 'meet'}({l[centre]}:{','.join(sorted(l[v] for v in ends))})"
+    x, y, z = (a, b, d) if b == c else (c, d, b)
+    return f"chain({l[x]},{l[y]},{l[z]})"
+
+
 def brute_min_code(p: Pattern) -> Pattern:
     """Least relabelling over all vertex orders, for tests."""
     return min((p.relabel(list(o)) for o in permutations(range(p.n))), key=lambda q: (q.vlabels, q.edges))

@@ -6,11 +6,11 @@ time. Graphs beyond the shipping limit use the table forms in ``space`` and ``su
 
 from __future__ import annotations
 
-from collections import deque
+from collections import Counter, OrderedDict, deque
 from collections.abc import Iterable
 from dataclasses import dataclass, field
 
-from ..functions.pattern import Pattern, orbits
+from ..functions.pattern import Pattern, flip, orbits
 
 
 class ShippedGraph:
@@ -60,37 +60,89 @@ def build_space(g: ShippedGraph, p: Pattern, nlf: bool = True) -> Space:
     return Space(p, live, [set() for _ in range(p.n)])
 
 
-def _groups(p: Pattern) -> list[list[tuple[tuple[str, str], list[int]]]]:
-    out = []
-    for u in range(p.n):
-        kinds: dict[tuple[str, str], list[int]] = {}
-        for w, e in p.near(u):
-            kinds.setdefault((e, p.vlabels[w]), []).append(w)
-        out.append(list(kinds.items()))
-    return out
+def inherit_space(g: ShippedGraph, parent: Space, child: Pattern) -> Space:
+    """The space of a pattern grown by one edge, from the live candidates of the one that it was grown from, whose vertices
+    keep their numbers. Marks are open again; a new vertex gets its label's vertices, and the screen by neighbours is
+    applied where the edge raised what is needed."""
+    live = [set(x) for x in parent.live]
+    if child.n > parent.pattern.n:
+        live.append(set(g.by_label.get(child.vlabels[-1], ())))
+    for u in new_ends(parent.pattern, child):
+        need = child.demand(u)
+        live[u] = {v for v in live[u] if all(len(g.near[v].get(k, ())) >= c for k, c in need.items())}
+    return Space(child, live, [set() for _ in range(child.n)])
+
+
+def new_ends(parent: Pattern, child: Pattern) -> tuple[int, int]:
+    """The ends of the edge that the child has and the parent hasn't."""
+    ((i, j, _),) = set(child.edges) - set(parent.edges)
+    return i, j
+
+
+class Counters:
+    """For each candidate that was looked at: how many live candidates of each pattern neighbour lie next to it, and, where
+    neighbours are alike, which ones and how often. Made when a candidate is first looked at, then counted down."""
+
+    def __init__(self, g: ShippedGraph, s: Space):
+        self.g, self.s, p = g, s, s.pattern
+        self.held: dict[tuple[int, int], tuple[dict[int, int], dict[int, Counter]]] = {}
+        self.kinds: list[list[tuple[tuple[str, str], list[int]]]] = []
+        for u in range(p.n):
+            kinds: dict[tuple[str, str], list[int]] = {}
+            for w, e in p.near(u):
+                kinds.setdefault((e, p.vlabels[w]), []).append(w)
+            self.kinds.append(list(kinds.items()))
+
+    def safe(self, u: int, v: int) -> bool:
+        """Looks at a candidate: each pattern neighbour has a live candidate next to it, and those of one kind have enough
+        different ones together."""
+        counts, shared, good = {}, {}, True
+        for kind, ws in self.kinds[u]:
+            near = self.g.near[v].get(kind, frozenset())
+            self.s.touched += len(near) * len(ws)
+            if len(ws) == 1:
+                counts[ws[0]] = len(near & self.s.live[ws[0]])
+                good = good and counts[ws[0]] > 0
+                continue
+            together: Counter = Counter()
+            for w in ws:
+                found = near & self.s.live[w]
+                counts[w] = len(found)
+                shared[w] = together
+                together.update(found)
+                good = good and counts[w] > 0
+            good = good and len(together) >= len(ws)
+        self.held[u, v] = counts, shared
+        return good
+
+    def lose(self, u: int, v: int, w: int, x: int) -> bool:
+        """Whether candidate v of u is still safe now that x has died as a candidate of the pattern neighbour w."""
+        if (u, v) not in self.held:
+            return self.safe(u, v)
+        self.s.touched += 1
+        counts, shared = self.held[u, v]
+        counts[w] -= 1
+        if not counts[w]:
+            return False
+        together = shared.get(w)
+        if together is None:
+            return True
+        together[x] -= 1
+        if not together[x]:
+            del together[x]
+        return len(together) >= sum(other is together for other in shared.values())
 
 
-def _safe(g: ShippedGraph, s: Space, groups, u: int, v: int) -> bool:
-    """Each pattern neighbour has a live candidate next to v, and those of one kind have enough different ones together."""
-    for kind, ws in groups[u]:
-        near = g.near[v].get(kind)
-        if not near:
-            return False
-        for w in ws:
-            if s.live[w].isdisjoint(near):
-                return False
-        if len(ws) > 1 and sum(any(x in s.live[w] for w in ws) for x in near) < len(ws):
-            return False
-    return True
+def initial_dead(s: Space, counters: Counters, ends: Iterable[int] | None = None) -> list[tuple[int, int]]:
+    """Candidates that break a rule now: of the ends of a new edge, or of every vertex."""
+    return [(u, v) for u in (range(s.pattern.n) if ends is None else ends) for v in sorted(s.live[u]) if not counters.safe(u, v)]
 
 
-def cascade(g: ShippedGraph, s: Space, dead: Iterable[tuple[int, int]] | None, bar: int) -> bool:
+def cascade(g: ShippedGraph, s: Space, dead: Iterable[tuple[int, int]] | None, bar: int, counters: Counters | None = None) -> bool:
     """Removes what can't be part of an embedding, and what that takes with it. ``dead`` None: every candidate that breaks
     a rule now. False as soon as some list is no longer than the bar."""
-    groups = _groups(s.pattern)
-    if dead is None:
-        dead = [(u, v) for u in range(s.pattern.n) for v in s.live[u] if not _safe(g, s, groups, u, v)]
-    queue = deque()
+    counters = counters or Counters(g, s)
+    queue, p = deque(), s.pattern
 
     def kill(u, v):
         s.live[u].discard(v)
@@ -99,17 +151,15 @@ def cascade(g: ShippedGraph, s: Space, dead: Iterable[tuple[int, int]] | None, b
         queue.append((u, v))
         return len(s.live[u]) > bar
 
-    for u, v in dead:
+    for u, v in initial_dead(s, counters) if dead is None else dead:
         if v in s.live[u] and not kill(u, v):
             return False
     while queue:
         u, v = queue.popleft()
-        for w, e in s.pattern.near(u):
-            for x in g.near[v].get((e, s.pattern.vlabels[w]), ()):
-                if x in s.live[w]:
-                    s.touched += 1
-                    if not _safe(g, s, groups, w, x) and not kill(w, x):
-                        return False
+        for w, e in p.near(u):
+            for x in g.near[v].get((e, p.vlabels[w]), ()):
+                if x in s.live[w] and not counters.lose(w, x, u, v) and not kill(w, x):
+                    return False
     return s.ceiling() > bar
 
 
@@ -126,7 +176,7 @@ def find_witness(g: ShippedGraph, s: Space, u: int, v: int) -> list[int] | None:
     used = {v}
 
     def options(w):
-        sets = sorted((g.near[f[x]].get((e, p.vlabels[w]), ()) for x, e in p.near(w) if x in f), key=len)
+        sets = sorted((g.near[f[x]].get((flip(e), p.vlabels[w]), ()) for x, e in p.near(w) if x in f), key=len)
         if not sets or not sets[0]:
             return []
         found = [x for x in sets[0] if x in s.live[w] and x not in used and all(x in more for more in sets[1:])]
@@ -179,20 +229,23 @@ def choose_vertex(s: Space, fail_ratio: float, cut: float = 0.5) -> int:
     return min(unfinished, key=by)
 
 
-def support_bounded(g: ShippedGraph, s: Space, bar: int, fail_ratio_cut: float = 0.5, use_orbits: bool = True, keep_trace: bool = False) -> tuple[int, int]:
+def support_bounded(g: ShippedGraph, s: Space, bar: int, fail_ratio_cut: float = 0.5, use_orbits: bool = True, keep_trace: bool = False, counters: Counters | None = None) -> tuple[int, int]:
     """(max of support and bar, seeds): witnesses raise the floor, failures lower the ceiling, until both meet or the
-    ceiling is no higher than the bar. Symmetric vertices share their images."""
+    ceiling is no higher than the bar. Symmetric vertices share their images. Every vertex's candidates are walked through
+    once: one that has been confirmed or has died never needs a search again."""
     p = s.pattern
     home = {u: o for o in (orbits(p) if use_orbits else [[u] for u in range(p.n)]) for u in o}
+    counters = counters or Counters(g, s)
+    open_ = [iter(sorted(x)) for x in s.live]
     seeds = fails = 0
     while s.floor() < s.ceiling():
         u = choose_vertex(s, fails / seeds if seeds else 0.0, fail_ratio_cut)
-        v = min(s.live[u] - s.confirmed[u])
+        v = next(v for v in open_[u] if v in s.live[u] and v not in s.confirmed[u])
         seeds += 1
         found = find_witness(g, s, u, v)
         if found is None:
             fails += 1
-            alive = cascade(g, s, [(w, v) for w in home[u]], bar)
+            alive = cascade(g, s, [(w, v) for w in home[u]], bar, counters)
         else:
             alive = True
             for w, x in enumerate(found):
@@ -206,38 +259,98 @@ def support_bounded(g: ShippedGraph, s: Space, bar: int, fail_ratio_cut: float =
 
 
 def closed_form(g: ShippedGraph, p: Pattern) -> int | None:
-    """Support of edges and stars from neighbour counts alone: a vertex is the centre of an embedding iff it has enough
-    neighbours of each kind, and a leaf's image iff it lies next to such a vertex. None for other shapes."""
+    """Support without a search, or None. A star: a vertex is the centre of an embedding iff it has enough neighbours of
+    each kind, and a leaf's image iff it lies next to such a vertex. A tree of different labels: the candidates that are
+    left when each has a neighbour towards every side, since different labels never collide."""
+    if p.m != p.n - 1:
+        return None
     degree = [len(p.near(u)) for u in range(p.n)]
-    if p.m != p.n - 1 or max(degree) != p.m:
+    if max(degree) == p.m:
+        c = degree.index(p.m)
+        need = p.demand(c)
+        centres = [v for v in g.by_label.get(p.vlabels[c], ()) if all(len(g.near[v].get(k, ())) >= n for k, n in need.items())]
+        sizes = [len(centres)]
+        for kind in need:
+            leaves: set[int] = set()
+            for v in centres:
+                leaves |= g.near[v][kind]
+            sizes.append(len(leaves))
+        return min(sizes)
+    if len(set(p.vlabels)) < p.n:
         return None
-    c = degree.index(p.m)
-    need = p.demand(c)
-    centres = [v for v in g.by_label.get(p.vlabels[c], ()) if all(len(g.near[v].get(k, ())) >= n for k, n in need.items())]
-    sizes = [len(centres)]
-    for kind in need:
-        leaves: set[int] = set()
-        for v in centres:
-            leaves |= g.near[v][kind]
-        sizes.append(len(leaves))
-    return min(sizes)
-
-
-def evaluate(g: ShippedGraph, p: Pattern, bar: int, what: str, options: dict) -> dict:
-    """One pattern's ceiling (``what`` = 'bound') or support, with the counters of the run."""
-    variant = options["variant"]
-    gate = g.average_degree >= options["cascade_min_avg_degree"]
-    s = build_space(g, p)
+    order, parent = [0], {0: None}
+    for u in order:
+        for w, _ in p.near(u):
+            if w not in parent:
+                parent[w] = u
+                order.append(w)
+    live = [set(g.by_label.get(l, ())) for l in p.vlabels]
+
+    def keep_next_to(u: int, w: int) -> None:
+        """Of u's candidates, those with a candidate of its neighbour w next to them."""
+        kind = next((e, p.vlabels[w]) for x, e in p.near(u) if x == w)
+        live[u] = {v for v in live[u] if not live[w].isdisjoint(g.near[v].get(kind, ()))}
+
+    for u in reversed(order[1:]):
+        keep_next_to(parent[u], u)
+    for u in order[1:]:
+        keep_next_to(u, parent[u])
+    return min(map(len, live))
+
+
+class Spaces:
+    """Live lists of the last patterns that a worker looked at, for those that are grown from them; at most ``most``
+    candidates in all, beside those of the last pattern."""
+
+    def __init__(self, most: int = 1_000_000):
+        self.most, self.size, self.held = most, 0, OrderedDict()
+
+    def keep(self, s: Space) -> None:
+        self.size += sum(map(len, s.live)) - sum(map(len, self.held.pop(s.pattern, ())))
+        self.held[s.pattern] = [frozenset(x) for x in s.live]
+        while self.size > self.most and len(self.held) > 1:
+            self.size -= sum(map(len, self.held.popitem(last=False)[1]))
+
+    def get(self, p: Pattern) -> Space | None:
+        if p not in self.held:
+            return None
+        self.held.move_to_end(p)
+        return Space(p, [set(x) for x in self.held[p]], [set() for _ in range(p.n)])
+
+
+def evaluate(g: ShippedGraph, p: Pattern, bar: int, what: str, options: dict, parent: Pattern | None = None, spaces: Spaces | None = None) -> dict:
+    """One pattern's ceiling (``what`` = 'bound') or support, with the counters of the run. With ``parent``, the space is
+    inherited from the parent's and filtered from the new edge's ends on; a parent's space that isn't at hand is made anew."""
+    variant, spaces = options["variant"], spaces if spaces is not None else Spaces()
+    filtered = variant != "plain" and g.average_degree >= options["cascade_min_avg_degree"]
+    s = spaces.get(p)
+    if s is None:
+        above = ends = None
+        if parent is not None:
+            above = spaces.get(parent)
+            if above is None:
+                above = build_space(g, parent)
+                if filtered:
+                    cascade(g, above, None, 0)
+                spaces.keep(above)
+            ends = new_ends(parent, p)
+        s = build_space(g, p) if above is None else inherit_space(g, above, p)
+        alive = s.ceiling() > bar
+        if alive and filtered:
+            counters = Counters(g, s)
+            alive = cascade(g, s, initial_dead(s, counters, ends), bar, counters)
+        if alive:  # lists that were left early aren't those of the fixpoint
+            spaces.keep(s)
     alive = s.ceiling() > bar
-    if alive and variant != "plain" and gate:
-        alive = cascade(g, s, None, bar)
-    out = {"alive": alive, "ceiling": s.ceiling(), "support": 0, "seeds": 0, "closed": False, "killed": s.killed, "touched": s.touched}
+    out = {"alive": alive, "ceiling": s.ceiling(), "support": bar, "seeds": 0, "closed": False, "killed": s.killed, "touched": s.touched}
     if what == "bound" or not alive:
-        return out | {"support": bar}
+        return out
     if options["use_closed_form"] and (known := closed_form(g, p)) is not None:
         return out | {"support": max(known, bar), "closed": True}
     if variant == "full":
         value, seeds = support_bounded(g, s, bar, options["fail_ratio_cut"], options["use_orbits"])
     else:
         value, seeds = support_basic(g, s, bar)
+    if value > bar:  # what is left is what children inherit
+        spaces.keep(s)
     return out | {"support": value, "seeds": seeds, "killed": s.killed, "touched": s.touched}

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import udfs
@@ -35,17 +35,61 @@ for _g, _k in (("catalog", 20), ("vecknn", 20), ("turns", 5), ("coactive", 10)):
     query(f"topk_small_{_g}", _top_sql(_k), _g)(lambda s, d, _n=_g, _k=_k: _answers(mine_topk(build(_n, s, d), _k, max_edges=3)))
 for _v in ("plain", "pruned", "full"):
     query(f"topk_variant_{_v}", _top_sql(15), "coactive")(lambda s, d, _v=_v: _answers(mine_topk(build("coactive", s, d), 15, max_edges=3, variant=_v, use_closed_form=False)))
-query("topk_join_tier", _top_sql(8, 2), "turns")(lambda s, d: _answers(mine_topk(build("turns", s, d), 8, max_edges=2, tier="join")))
+query("topk_join_tier", _top_sql(8), "turns")(lambda s, d: _answers(mine_topk(build("turns", s, d), 8, max_edges=3, tier="join")))
+query("topk_join_tier_dense", _top_sql(4), "coactive")(lambda s, d: _answers(mine_topk(build("coactive", s, d), 4, max_edges=3, tier="join", batch=4)))
 
-_LABELLED = """SELECT min(isup) AS isup, n_edges, labels FROM (
+#: Directed patterns of one or two edges.
+_DIRECTED = """SELECT 'arc(' || slabel || ',' || dlabel || ')' AS name, 1::BIGINT AS n_edges, least(count(DISTINCT src), count(DISTINCT dst)) AS isup FROM arcs GROUP BY slabel, dlabel
+ UNION ALL SELECT 'chain(' || x.slabel || ',' || x.dlabel || ',' || y.dlabel || ')', 2, least(count(DISTINCT x.src), count(DISTINCT x.dst), count(DISTINCT y.dst)) FROM arcs x JOIN arcs y ON x.dst = y.src AND x.src <> y.dst GROUP BY x.slabel, x.dlabel, y.dlabel
+ UNION ALL SELECT 'fork(' || x.slabel || ':' || x.dlabel || ',' || y.dlabel || ')', 2, least(count(DISTINCT x.src), count(DISTINCT x.dst), count(DISTINCT y.dst)) FROM arcs x JOIN arcs y ON x.src = y.src AND x.dst <> y.dst AND x.dlabel <= y.dlabel GROUP BY x.slabel, x.dlabel, y.dlabel
+ UNION ALL SELECT 'meet(' || x.dlabel || ':' || x.slabel || ',' || y.slabel || ')', 2, least(count(DISTINCT x.dst), count(DISTINCT x.src), count(DISTINCT y.src)) FROM arcs x JOIN arcs y ON x.dst = y.dst AND x.src <> y.src AND x.slabel <= y.slabel GROUP BY x.dlabel, x.slabel, y.slabel"""
+
+
+def _directed(spark, d, graph: str):
+    from ..sources.graph import LabeledGraph
+
+    g = build(graph, spark, d)
+    return LabeledGraph(g.vertices, g.edges, directed=True)
+
+
+def _register_directed() -> None:
+    from .relational import ORACLES
+
+    for name, graph in (("topk_directed", "turns"), ("topk_directed_copart", "copart")):
+        query(name)(lambda s, d, _g=graph: _answers(mine_topk(_directed(s, d, _g), 12, max_edges=2, use_closed_form=False)))
+        ORACLES[name] = f"WITH {graph_sql(graph, directed=True)} SELECT name, n_edges, isup FROM ({_DIRECTED}) ORDER BY isup DESC, n_edges, name LIMIT 12"
+
+
+_register_directed()
+
+
+@query("topk_from_collection", _top_sql(6), "turns")
+def topk_from_collection(spark, d):
+    """The search over a collection of graphs, one a conversation, as the union of them all."""
+    from ..sources.graph import LabeledGraph
+
+    said = spark.read.parquet(f"{d}/conversations.parquet").select(F.col("conv_id").alias("gid"), F.col("turn").cast("long").alias("a"), F.col("role").alias("alabel"))
+    after = Window.partitionBy("gid").orderBy("a")
+    rows = said.withColumns({"b": F.lead("a").over(after), "blabel": F.lead("alabel").over(after), "elabel": F.lit("-")}).where("b is not null")
+    return _answers(mine_topk(LabeledGraph.from_collection(rows), 6, max_edges=3))
+
+
+_LABELLED = """SELECT n_edges, labels, isup FROM (
  SELECT 1::BIGINT AS n_edges, slabel || '|' || elabel || '|' || dlabel AS labels, least(count(DISTINCT src), count(DISTINCT dst)) AS isup FROM arcs WHERE slabel <= dlabel GROUP BY slabel, elabel, dlabel
- UNION ALL SELECT 2, x.dlabel || '|' || x.elabel || '|' || x.slabel || '|' || y.elabel || '|' || y.dlabel, least(count(DISTINCT x.dst), count(DISTINCT x.src), count(DISTINCT y.dst)) FROM arcs x JOIN arcs y ON x.src = y.src AND x.dst <> y.dst AND (x.dlabel < y.dlabel OR (x.dlabel = y.dlabel AND x.elabel <= y.elabel)) GROUP BY x.dlabel, x.elabel, x.slabel, y.elabel, y.dlabel) GROUP BY n_edges, labels"""
+ UNION ALL SELECT 2, x.dlabel || '|' || x.elabel || '|' || x.slabel || '|' || y.elabel || '|' || y.dlabel, least(count(DISTINCT x.dst), count(DISTINCT x.src), count(DISTINCT y.dst)) FROM arcs x JOIN arcs y ON x.src = y.src AND x.dst <> y.dst AND (x.dlabel < y.dlabel OR (x.dlabel = y.dlabel AND x.elabel <= y.elabel)) GROUP BY x.dlabel, x.elabel, x.slabel, y.elabel, y.dlabel)"""
 
 
-@query("topk_edge_labelled", f"SELECT isup, count(*) AS n FROM (SELECT isup, row_number() OVER (ORDER BY isup DESC) AS r FROM ({_LABELLED})) WHERE r <= 20 GROUP BY isup", "userkey")
+@query("topk_edge_labelled", f"SELECT labels, n_edges, isup FROM ({_LABELLED}) WHERE isup >= (SELECT min(isup) FROM (SELECT isup FROM ({_LABELLED}) ORDER BY isup DESC LIMIT 20))", "suppart")
 def topk_edge_labelled(spark, d):
-    """Supports of the twenty best patterns of one or two labelled edges; which of equal ones are named is arbitrary."""
-    return mine_topk(build("userkey", spark, d), 20, max_edges=2).answers.groupBy("isup").agg(F.count(F.lit(1)).alias("n"))
+    """Every pattern of one or two labelled edges that reaches the twentieth support, with its labels in reading order."""
+    answers = mine_topk(build("suppart", spark, d), 20, max_edges=2, ties="all").answers
+    v, e = lambda i: F.col("vlabels")[F.lit(i) if isinstance(i, int) else i], F.col("edges")
+    centre = F.when(e[0]["i"].isin([e[1]["i"], e[1]["j"]]), e[0]["i"]).otherwise(e[0]["j"])
+    arm = lambda k: F.struct(v(F.when(e[k]["i"] == centre, e[k]["j"]).otherwise(e[k]["i"])).alias("l"), e[k]["elabel"].alias("e"))
+    x, y = F.least(arm(0), arm(1)), F.greatest(arm(0), arm(1))
+    one = F.concat_ws("|", F.least(v(0), v(1)), e[0]["elabel"], F.greatest(v(0), v(1)))
+    two = F.concat_ws("|", x["l"], x["e"], v(centre), y["e"], y["l"])
+    return answers.select(F.when(F.col("n_edges") == 1, one).otherwise(two).alias("labels"), F.col("n_edges").cast("long").alias("n_edges"), "isup")
 
 
 @query("topk_collection", "SELECT name, count(DISTINCT conv) AS n_graphs FROM (SELECT 'edge(' || slabel || ',' || dlabel || ')' AS name, src // 1000 AS conv FROM arcs WHERE slabel <= dlabel UNION ALL SELECT 'wedge(' || x.dlabel || ',' || x.slabel || ',' || y.dlabel || ')', x.src // 1000 FROM arcs x JOIN arcs y ON x.src = y.src AND x.dst <> y.dst AND x.dlabel <= y.dlabel) GROUP BY name", "turns")
@@ -236,7 +280,7 @@ def _triangles(spark, d, variant: str) -> DataFrame:
     g = build("coactive", spark, d)
     labels = sorted(r["label"] for r in g.vertices.select("label").distinct().collect())  # a few labels
     every = [TRIANGLE(a, b, c) for i, a in enumerate(labels) for j, b in enumerate(labels[i:], i) for c in labels[j:]]
-    found = Evaluator(g, DEFAULTS | {"variant": variant, "use_closed_form": False, "tier": "local"})("support", [(p, 0) for p in every])
+    found = Evaluator(g, DEFAULTS | {"variant": variant, "use_closed_form": False, "tier": "local"})("support", [(p, 0, None) for p in every])
     rows = [(f"tri({','.join(p.vlabels)})", r["support"]) for p, r in zip(every, found, strict=True) if r["support"] > 0]
     return spark.createDataFrame(rows, "name string, isup long")
 
@@ -347,9 +391,14 @@ query("stream_edge_support", f"SELECT c_mktsegment AS label, event_type AS elabe
 
 @query("stream_topk_refresh", _top_sql(10), "copart")
 def stream_topk_refresh(spark, d):
-    """The search on half the edges, then, with its bar as a bound from below, on all of them."""
-    g = build("copart", spark, d)
+    """Edges arrive in three files of a stream; each micro-batch searches again with the last bar as a bound from below."""
     from ..sources.graph import LabeledGraph
+    from ..sources.scratch import scratch_path
 
-    half = LabeledGraph(g.vertices, g.edges.where("(a + b) % 2 = 0"))
-    return _answers(streams.refresh(half, g.edges, 10, mine_topk(half, 10, max_edges=3), max_edges=3))
+    g = build("copart", spark, d)
+    path = scratch_path(spark, "arriving")
+    edges = g.edges.withColumn("part", F.pmod(F.col("a") + F.col("b"), F.lit(3)))
+    for i in range(3):
+        edges.where(F.col("part") == i).drop("part").coalesce(1).write.mode("append").parquet(path)
+    arriving = spark.readStream.schema("a long, b long, elabel string").option("maxFilesPerTrigger", 1).parquet(path)
+    return _answers(streams.refresh_stream(LabeledGraph(g.vertices, g.edges.limit(0)), arriving, 10, max_edges=3))

@@ -67,10 +67,13 @@ def io_edge_text(spark, d):
     return g.edges.join(s, "a").join(e, "b").groupBy("slabel", "dlabel").agg(count_rows().alias("n"))
 
 
-@query("io_python_source", "SELECT i AS a, i + 1 AS b, '-' AS elabel FROM range(99) x(i) UNION ALL SELECT 0, 99, '-'")
+@query("io_python_source", "SELECT a, b, elabel FROM edges", "suppart")
 def io_python_source(spark, d):
+    """Edges through the Python data source, from edge-list text that the graph was written to."""
+    path = io.scratch_path(spark, "edge-list")
+    io.write_edge_text(build("suppart", spark, d), path)
     spark.dataSource.register(io.EdgeListSource)
-    return spark.read.format("edgelist").option("vertices", 100).option("parts", 4).load()
+    return spark.read.format("edgelist").option("path", path).load()
 
 
 # filters, predicates, projections
@@ -213,7 +216,7 @@ def edge_support_directed(spark, d):
     from ..sources.graph import LabeledGraph
 
     g = build("pagelink", spark, d)
-    return frequent_edges(LabeledGraph(g.vertices, g.edges, directed=True))
+    return frequent_edges(LabeledGraph(g.vertices, g.edges, directed=True)).withColumn("elabel", F.substring("elabel", 2, 1 << 20))  # without the mark
 
 
 ORACLES["edge_support_directed"] = f"WITH {graph_sql('pagelink', directed=True)} SELECT slabel AS label_a, elabel, dlabel AS label_b, least(count(DISTINCT src), count(DISTINCT dst)) AS isup FROM arcs GROUP BY 1, 2, 3"

@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.pattern import Pattern
+from ..functions.pattern import Pattern, flip
 from ..sources.graph import LabeledGraph
 
 
@@ -24,12 +24,12 @@ def embeddings_table(g: LabeledGraph, p: Pattern, lists: DataFrame | None = None
     """v0..vn-1: every embedding. Each step adds one vertex by a join with the arcs of one label pair and closes further
     edges by semi-joins; vertices with different labels need no test for being different. ``lists`` (u, v) narrows."""
     order = matching_order(p)
-    arcs = lambda a, e, b: g.arcs.where((F.col("slabel") == a) & (F.col("elabel") == e) & (F.col("dlabel") == b)).select("src", "dst")
+    arcs = lambda a, e, b: g.sights.where((F.col("slabel") == a) & (F.col("elabel") == e) & (F.col("dlabel") == b)).select("src", "dst")
     own = lambda u: lists.where(F.col("u") == u).select(F.col("v").alias(f"v{u}"))
     first = order[0]
     out = own(first) if lists is not None else g.vertices.where(F.col("label") == p.vlabels[first]).select(F.col("vid").alias(f"v{first}"))
     for k, w in enumerate(order[1:], 1):
-        done = [(x, e) for x, e in p.near(w) if x in order[:k]]
+        done = [(x, flip(e)) for x, e in p.near(w) if x in order[:k]]
         x, e = done[0]
         step = arcs(p.vlabels[x], e, p.vlabels[w]).toDF(f"v{x}", f"v{w}")
         out = out.join(step, f"v{x}")
@@ -59,12 +59,45 @@ def star_support(g: LabeledGraph, p: Pattern) -> DataFrame:
     need = p.demand(c)
     kinds = [((F.col("elabel") == e) & (F.col("nlabel") == l) & (F.col("n") >= n)) for (e, l), n in need.items()]
     centres = g.nlf.join(g.vertices.where(F.col("label") == p.vlabels[c]).select("vid"), "vid", "left_semi").where(reduce(lambda a, b: a | b, kinds)).groupBy("vid").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") == len(need)).select("vid")
-    leaves = g.arcs.join(centres, g.arcs["src"] == centres["vid"], "left_semi")
+    leaves = g.sights.join(centres.withColumnRenamed("vid", "src"), "src", "left_semi")
     sizes = [F.count_distinct(F.when((F.col("elabel") == e) & (F.col("dlabel") == l), F.col("dst"))).alias(f"l{i}") for i, (e, l) in enumerate(need)]
     one = leaves.agg(F.count_distinct("src").alias("c"), *sizes)
     return one.select(F.least("c", *[f"l{i}" for i in range(len(need))]).alias("isup"))
 
 
+def tree_support(g: LabeledGraph, p: Pattern) -> DataFrame:
+    """(isup) of a tree of different labels: semi-joins towards the root and back leave each vertex its images, since
+    different labels never collide."""
+    order, parent = [0], {0: None}
+    for u in order:
+        for w, _ in p.near(u):
+            if w not in parent:
+                parent[w] = u
+                order.append(w)
+    live = {u: g.vertices.where(F.col("label") == p.vlabels[u]).select("vid") for u in range(p.n)}
+
+    def keep_next_to(u: int, w: int) -> None:
+        e = next(e for x, e in p.near(u) if x == w)
+        next_to = g.sights.where((F.col("slabel") == p.vlabels[u]) & (F.col("elabel") == e) & (F.col("dlabel") == p.vlabels[w])).join(live[w].withColumnRenamed("vid", "dst"), "dst", "left_semi")
+        live[u] = live[u].join(next_to.select(F.col("src").alias("vid")), "vid", "left_semi")
+
+    for u in reversed(order[1:]):
+        keep_next_to(parent[u], u)
+    for u in order[1:]:
+        keep_next_to(u, parent[u])
+    sizes = reduce(DataFrame.unionByName, [live[u].agg(F.count(F.lit(1)).alias("n")) for u in range(p.n)])
+    return sizes.agg(F.min("n").alias("isup"))
+
+
+def closed_form(g: LabeledGraph, p: Pattern) -> DataFrame | None:
+    """(isup) of an edge, a star or a tree of different labels, without embeddings; None for other shapes."""
+    if p.m != p.n - 1:
+        return None
+    if max(len(p.near(u)) for u in range(p.n)) == p.m:
+        return star_support(g, p)
+    return tree_support(g, p) if len(set(p.vlabels)) == p.n else None
+
+
 SHAPES = {"edge": 1, "wedge": 2, "tri": 3, "star": 3, "path": 3}
 
 

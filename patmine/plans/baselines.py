@@ -7,7 +7,7 @@ import heapq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.pattern import Pattern, from_code, grow, min_code, one_edge_more, pattern_name, single_edge
+from ..functions.pattern import Pattern, from_code, grow, min_code, one_edge_more, pattern_name, single_edge, triple
 from ..operators import support
 from ..sources.graph import LabeledGraph
 from .topk import DEFAULTS, Board, Evaluator, MiningResult, _result, frequent_edges, mine_topk
@@ -19,7 +19,7 @@ def mine_threshold(g: LabeledGraph, t: int, max_edges: int, **given) -> MiningRe
     options = DEFAULTS | {"variant": "pruned", "use_closed_form": False} | given
     rows = frequent_edges(g).where(F.col("isup") >= t).collect()
     found = [(r["isup"], single_edge(r["label_a"], r["elabel"], r["label_b"])) for r in rows]
-    alphabet = {(r["label_a"], r["elabel"], r["label_b"]) for r in rows}
+    alphabet = {triple(r["label_a"], r["elabel"], r["label_b"]) for r in rows}
     evaluator, board = Evaluator(g, options), Board(1 << 62, "any")
     n = {"support_calls": 0, "seeds": 0, "levels": 1}
     level = found
@@ -27,7 +27,7 @@ def mine_threshold(g: LabeledGraph, t: int, max_edges: int, **given) -> MiningRe
         board.add(isup, p)
     while level and level[0][1].m < max_edges:
         children = [from_code(c) for _, p in level for c in grow(min_code(p), alphabet)]
-        results = evaluator("support", [(c, t - 1) for c in children])
+        results = evaluator("support", [(c, t - 1, None) for c in children])
         n["support_calls"] += len(children)
         n["seeds"] += sum(r["seeds"] for r in results)
         n["levels"] += 1
@@ -48,7 +48,7 @@ def mine_fixed_size(g: LabeledGraph, t: int, m: int) -> DataFrame:
 def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int) -> MiningResult:
     """The k best patterns grown from the core, with supports by full joins and the loose bound min(parent's support,
     new edge's support)."""
-    edges = {(r["label_a"], r["elabel"], r["label_b"]): r["isup"] for r in frequent_edges(g).collect()}
+    edges = {triple(r["label_a"], r["elabel"], r["label_b"]): r["isup"] for r in frequent_edges(g).collect()}
     board, waiting, seen, n = Board(k, "canonical"), [], set(), {"support_calls": 0, "generated": 0}
 
     def exact(patterns: list[Pattern]) -> list[int]:
@@ -63,11 +63,11 @@ def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int) -> Mi
     def push(p: Pattern, isup: int) -> None:
         if p.m >= max_edges or not board.may_grow(isup, p.m):
             return
-        for code in one_edge_more(p, set(edges)) - seen:
+        for code in set(one_edge_more(p, set(edges))) - seen:
             seen.add(code)
             n["generated"] += 1
             child = from_code(code)
-            bound = min(isup, *(edges[min(a, b), e, max(a, b)] for a, b, e in ((child.vlabels[i], child.vlabels[j], e) for i, j, e in child.edges)))
+            bound = min(isup, *(edges[triple(child.vlabels[i], e, child.vlabels[j])] for i, j, e in child.edges))
             if bound > board.cut(child.m, pattern_name(child)):
                 heapq.heappush(waiting, (-bound, child.m, pattern_name(child), child))
 

@@ -18,14 +18,15 @@ from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.pattern import Pattern, code_text, from_code, grow, min_code, one_edge_more, pattern_name, single_edge
+from ..functions.pattern import AWAY, Pattern, code_text, from_code, grow, min_code, one_edge_more, pattern_name, single_edge, triple
 from ..operators import space, support
-from ..operators.kernel import ShippedGraph, evaluate
+from ..operators.kernel import ShippedGraph, Spaces, evaluate
 from ..sources.graph import MOST_SHIPPED_ARCS, LabeledGraph
+from ..sources.scratch import cut
 
 ANSWERS = "rank int, code string, name string, n_vertices int, n_edges int, isup long, vlabels array<string>, edges array<struct<i:int,j:int,elabel:string>>"
 METRICS = "phase string, name string, value double"
-DEFAULTS = {"variant": "full", "ties": "canonical", "core": None, "max_edges": None, "cascade_min_avg_degree": 3.0, "max_rounds": None, "fail_ratio_cut": 0.5, "use_orbits": True, "leaf_shortcut": None, "use_closed_form": True, "batch": 8, "tier": "auto", "deadline_s": None}
+DEFAULTS = {"variant": "full", "ties": "canonical", "core": None, "max_edges": None, "cascade_min_avg_degree": 3.0, "max_rounds": None, "fail_ratio_cut": 0.5, "use_orbits": True, "leaf_shortcut": None, "use_closed_form": True, "batch": 8, "tier": "auto", "deadline_s": None, "beam": 16, "start_bar": 0}
 
 
 @dataclass
@@ -40,8 +41,9 @@ class MiningResult:
 
 def frequent_edges(g: LabeledGraph, k: int | None = None) -> DataFrame:
     """(label_a, elabel, label_b, isup) of every label triple, best first: one pass over the arcs, in which a triple of
-    different labels is read from its lesser side, and the two sides of equal labels coincide."""
-    rows = g.arcs if g.directed else g.arcs.where("slabel <= dlabel")
+    different labels is read from its lesser side, and the two sides of equal labels coincide. A directed edge is read from
+    its tail, and its label marked."""
+    rows = g.arcs.withColumn("elabel", F.concat(F.lit(AWAY), "elabel")) if g.directed else g.arcs.where("slabel <= dlabel")
     out = rows.groupBy(F.col("slabel").alias("label_a"), "elabel", F.col("dlabel").alias("label_b")).agg(F.least(F.count_distinct("src"), F.count_distinct("dst")).alias("isup"))
     return out if k is None else out.orderBy(F.desc("isup"), "label_a", "label_b", "elabel").limit(k)
 
@@ -52,55 +54,95 @@ class Evaluator:
     def __init__(self, g: LabeledGraph, options: dict):
         self.g, self.options, self.spark = g, options, g.edges.sparkSession
         self.tier = options["tier"]
+        arcs = g.sights.count() if self.tier in ("auto", "local") else 0
         if self.tier == "auto":
-            self.tier = "local" if g.arcs.count() <= MOST_SHIPPED_ARCS // 4 else "join"
+            self.tier = "local" if arcs <= MOST_SHIPPED_ARCS // 4 else "join"
+        if self.tier == "local" and arcs > MOST_SHIPPED_ARCS:
+            raise ValueError(f"a graph of {arcs} arcs isn't shipped whole; use tier='join'")
         if self.tier == "local":
-            rows = g.arcs.toArrow()  # at most MOST_SHIPPED_ARCS rows, checked above
+            rows = g.sights.toArrow()  # at most MOST_SHIPPED_ARCS rows, checked above
             cols = [rows.column(n).to_pylist() for n in ("src", "slabel", "elabel", "dst", "dlabel")]
             graph = ShippedGraph(zip(*cols, strict=True))
             self.average_degree = graph.average_degree
             self.shipped = self.spark.sparkContext.broadcast(cloudpickle.dumps(graph))
         else:
-            one = g.arcs.groupBy("src").agg(F.count(F.lit(1)).alias("d")).agg(F.avg("d")).first()[0]
+            one = g.sights.groupBy("src").agg(F.count(F.lit(1)).alias("d")).agg(F.avg("d")).first()[0]
             self.average_degree = one or 0.0
+            self.kept: dict[Pattern, tuple[DataFrame, int]] = {}
 
-    def __call__(self, what: str, batch: list[tuple[Pattern, int]]) -> list[dict]:
+    def __call__(self, what: str, batch: list[tuple[Pattern, int, Pattern | None]]) -> list[dict]:
+        """Results of (pattern, bar, the pattern that it was grown from or None); the children of one pattern side by side."""
         if not batch:
             return []
         return self._local(what, batch) if self.tier == "local" else self._join(what, batch)
 
-    def _local(self, what: str, batch: list[tuple[Pattern, int]]) -> list[dict]:
-        rows = [(i, json.dumps([p.vlabels, p.edges]), bar) for i, (p, bar) in enumerate(batch)]
+    def _local(self, what: str, batch: list[tuple[Pattern, int, Pattern | None]]) -> list[dict]:
+        told = lambda p: json.dumps([p.vlabels, p.edges]) if p is not None else None
+        rows = [(i, told(p), bar, told(above)) for i, (p, bar, above) in enumerate(batch)]
         parts = min(len(rows), self.spark.sparkContext.defaultParallelism)
         options = {k: v for k, v in self.options.items() if k != "core"}
-        frame = self.spark.createDataFrame(self.spark.sparkContext.parallelize(rows, parts), "pid int, pattern string, bar long")
+        frame = self.spark.createDataFrame(self.spark.sparkContext.parallelize(rows, parts), "pid int, pattern string, bar long, parent string")
         found = frame.mapInArrow(_evaluator(self.shipped, what, options), "pid int, result string").collect()
         out = {r["pid"]: json.loads(r["result"]) for r in found}
         return [out[i] for i in range(len(batch))]
 
-    def _join(self, what: str, batch: list[tuple[Pattern, int]]) -> list[dict]:
-        patterns = {i: p for i, (p, _) in enumerate(batch)}
+    def _spaces(self, batch: list[tuple[Pattern, int, Pattern | None]], patterns: dict[int, Pattern], links: DataFrame, filtered: bool) -> tuple[DataFrame, DataFrame | None]:
+        """(candidates, initial dead set): spaces that are kept, those inherited from a kept parent's, and new ones."""
+        known = {i: self.kept[p] for i, p in patterns.items() if p in self.kept}
+        heirs = {i: (p, self.kept[above]) for i, (p, _, above) in enumerate(batch) if i not in known and above in self.kept}
+        parts, dead = [], []
+        for i, (table, pid) in known.items():
+            parts.append(table.where(F.col("pid") == pid).select(F.lit(i).alias("pid"), "u", "v"))
+        for table in {id(t): t for _, (t, _) in heirs.values()}.values():
+            own = {i: (p, pid, next(q for q, (t, n) in self.kept.items() if t is table and n == pid)) for i, (p, (t, pid)) in heirs.items() if t is table}
+            cand = cut(space.inherit_space(self.g, table, own, self.spark), "inherited")
+            parts.append(cand)
+            dead.append(space.initial_dead(self.g, cand, links, space.new_ends(own), self.spark))
+        fresh = {i: p for i, p in patterns.items() if i not in known and i not in heirs}
+        if fresh:
+            cand = cut(space.build_space(self.g, fresh, self.spark), "space")
+            parts.append(cand)
+            dead.append(space.unsafe(self.g, cand, cand, links))
+        whole = parts[0]
+        for more in parts[1:]:
+            whole = whole.unionByName(more)
+        first = None
+        for more in dead if filtered else []:
+            first = more if first is None else first.unionByName(more)
+        return whole, first
+
+    def _join(self, what: str, batch: list[tuple[Pattern, int, Pattern | None]]) -> list[dict]:
+        patterns = {i: p for i, (p, _, _) in enumerate(batch)}
+        bars = {i: bar for i, (_, bar, _) in enumerate(batch)}
         nodes, links, _ = space.pattern_tables(self.spark, patterns)
-        cand = space.build_space(self.g, patterns, self.spark)
-        if self.options["variant"] != "plain" and self.average_degree >= self.options["cascade_min_avg_degree"]:
-            cand, _ = space.cascade(self.g, cand, links, self.options["max_rounds"])
-        ceilings = {r["pid"]: r["ceiling"] for r in space.ceilings(cand, nodes).collect()}
-        out = [{"alive": ceilings[i] > bar, "ceiling": ceilings[i], "support": bar, "seeds": 0, "closed": False, "killed": 0, "touched": 0} for i, (_, bar) in enumerate(batch)]
+        filtered = self.options["variant"] != "plain" and self.average_degree >= self.options["cascade_min_avg_degree"]
+        cand, dead = self._spaces(batch, patterns, links, filtered)
+        if dead is not None:
+            cand, _ = space.cascade(self.g, cand, links, self.options["max_rounds"], dead, bars)
+        cand = cut(cand, "spaces")
+        ceilings = {r["pid"]: r["ceiling"] for r in space.ceilings(cand, nodes).collect()}  # a row a pattern
+        out = [{"alive": ceilings[i] > bar, "ceiling": ceilings[i], "support": bar, "seeds": 0, "closed": False, "killed": 0, "touched": 0} for i, bar in bars.items()]
+        alive = {i: p for i, p in patterns.items() if out[i]["alive"]}
+        self.kept.update({p: (cand, i) for i, p in alive.items()})
         if what == "bound":
             return out
-        plans = []
-        for i, (p, _) in enumerate(batch):
-            if out[i]["alive"]:
-                star = p.m == p.n - 1 and max(len(p.near(u)) for u in range(p.n)) == p.m
-                out[i]["closed"] = star and self.options["use_closed_form"]
-                one = support.star_support(self.g, p) if out[i]["closed"] else support.support_exhaustive(self.g, p, cand.where(F.col("pid") == i).select("u", "v"))
-                plans.append(one.select(F.lit(i).alias("pid"), "isup"))
-        if plans:
-            whole = plans[0]
-            for more in plans[1:]:
-                whole = whole.union(more)
-            for r in whole.collect():
-                out[r["pid"]]["support"] = max(r["isup"], batch[r["pid"]][1])
+        closed = {i: one for i, p in alive.items() if self.options["use_closed_form"] and (one := support.closed_form(self.g, p)) is not None}
+        if closed:
+            whole = None
+            for i, one in closed.items():
+                more = one.select(F.lit(i).alias("pid"), "isup")
+                whole = more if whole is None else whole.union(more)
+            for r in whole.collect():  # a row a pattern
+                out[r["pid"]] |= {"support": max(r["isup"], bars[r["pid"]]), "closed": True}
+        searched = {i: p for i, p in alive.items() if i not in closed}
+        if searched:
+            own = cand.where(F.col("pid").isin(list(searched)))
+            o = self.options
+            values, seeds, marks = space.supports(self.g, searched, own, {i: bars[i] for i in searched}, o["variant"] == "full", o["fail_ratio_cut"], o["use_orbits"], o["beam"])
+            left = marks.select("pid", "u", "v")
+            for i, p in searched.items():
+                out[i] |= {"support": values[i], "seeds": seeds[i]}
+                self.kept[p] = (left, i)
         return out
 
 
@@ -108,12 +150,13 @@ def _evaluator(shipped, what: str, options: dict):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = shipped.__dict__.get("graph")  # the handle lives as long as the worker
         if held is None:
-            held = shipped.__dict__["graph"] = cloudpickle.loads(shipped.value)
+            held = shipped.__dict__["graph"] = cloudpickle.loads(shipped.value), Spaces()
+        graph, spaces = held
+        read = lambda text: Pattern(tuple((x := json.loads(text))[0]), tuple(map(tuple, x[1]))) if text else None
         for batch in batches:
             results = []
-            for text, bar in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                labels, edges = json.loads(text)
-                results.append(json.dumps(evaluate(held, Pattern(tuple(labels), tuple(map(tuple, edges))), bar, what, options)))
+            for text, bar, above in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3)), strict=True):
+                results.append(json.dumps(evaluate(graph, read(text), bar, what, options, read(above), spaces)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(results)], names=["pid", "result"])
 
     return run
@@ -122,8 +165,9 @@ def _evaluator(shipped, what: str, options: dict):
 class Board:
     """The k best answers so far, in order of support, then edges, then name."""
 
-    def __init__(self, k: int, ties: str):
-        self.k, self.ties, self.rows = k, ties, []
+    def __init__(self, k: int, ties: str, least: int = 0):
+        """``least``: a bound from below on the k-th support, known before the search."""
+        self.k, self.ties, self.rows, self.least = k, ties, [], least
 
     def add(self, isup: int, p: Pattern) -> None:
         self.rows.append((-isup, p.m, pattern_name(p), p))
@@ -140,6 +184,8 @@ class Board:
     def cut(self, edges: int, name: str) -> int:
         """A pattern is of use only with a support above this."""
         bar = self.bar
+        if bar < self.least:
+            return self.least - 1
         if bar == 0 or self.ties == "any":
             return bar
         if self.ties == "all":
@@ -150,6 +196,8 @@ class Board:
     def may_grow(self, isup: int, edges: int) -> bool:
         """Whether a pattern with one edge more and no more support could still be of use."""
         bar = self.bar
+        if bar < self.least:
+            return isup >= self.least
         if isup > bar or bar == 0:
             return isup > 0 and isup > (bar if bar else 0)
         if self.ties == "any":
@@ -163,7 +211,12 @@ def mine_topk(g: LabeledGraph, k: int, **given) -> MiningResult:
     Options: ``variant`` plain (no cascade, basic support), pruned (cascade, basic support) or full (cascade, bounded
     support, leaf shortcut); ``ties`` any, canonical (by edges, then name) or all (needs max_edges); ``core`` a pattern
     that every answer contains; ``max_edges``; ``tier`` local, join or auto; ``batch`` patterns evaluated by one job (1
-    gives the search's own order); ``deadline_s`` after which the answers so far are returned as partial.
+    gives the search's own order); ``deadline_s`` after which the answers so far are returned as partial; ``beam`` partial
+    embeddings of a seed that the join tier follows at first; ``start_bar`` a bound from below on the k-th support that is
+    known already.
+
+    A graph is undirected or directed; the patterns of a directed one have directed edges. A pattern's space is inherited
+    from the one that it was grown from, and filtered from the new edge's ends on.
     """
     options = DEFAULTS | given
     unknown = set(options) - set(DEFAULTS)
@@ -171,6 +224,16 @@ def mine_topk(g: LabeledGraph, k: int, **given) -> MiningResult:
         raise TypeError(f"unknown options: {sorted(unknown)}")
     if options["ties"] == "all" and not options["max_edges"]:
         raise ValueError("ties='all' needs max_edges")
+    held = g.prepared
+    g.prepare()
+    try:
+        return _search(g, k, options)
+    finally:
+        if not held:
+            g.release()
+
+
+def _search(g: LabeledGraph, k: int, options: dict) -> MiningResult:
     shortcut = options["variant"] == "full" if options["leaf_shortcut"] is None else options["leaf_shortcut"]
     max_edges = options["max_edges"] or k
     if options["ties"] != "all" and options["core"] is None:
@@ -185,51 +248,52 @@ def mine_topk(g: LabeledGraph, k: int, **given) -> MiningResult:
     rows = frequent_edges(g, None if options["ties"] == "all" or options["core"] is not None else k).collect()  # label triples: k, or labels squared
     edges = [(r["isup"], single_edge(r["label_a"], r["elabel"], r["label_b"])) for r in rows]
     evaluator = Evaluator(g, options)
-    board = Board(k, options["ties"])
+    board = Board(k, options["ties"], options["start_bar"])
     waiting: list[tuple] = []
     seen: set = set()
     timed("init", start)
 
     def push(parents: list[tuple[Pattern, int]]) -> None:
-        """Bounds of everything grown from the parents, by one job."""
+        """Bounds of everything grown from the parents, by one job. Edges that the bar has overtaken are grown no more."""
         start, fresh = time.perf_counter(), []
         for p, isup in parents:
             if p.m >= max_edges or not board.may_grow(isup, p.m):
                 continue
-            codes = one_edge_more(p, alphabet) if options["core"] is not None else grow(min_code(p, shortcut), alphabet, shortcut)
-            for code in codes:
-                n["generated"] += 1
-                if options["core"] is not None:
-                    if code in seen:
-                        continue
-                    seen.add(code)
-                child = from_code(code)
-                fresh.append((child, isup, pattern_name(child)))
+            useful = {e for e, value in alphabet.items() if board.may_grow(value, p.m)}
+            if options["core"] is not None:
+                children = [(code, child) for code, child in one_edge_more(p, useful).items() if code not in seen]
+                seen.update(code for code, _ in children)
+            else:
+                children = [(code, from_code(code)) for code in grow(min_code(p, shortcut), useful, shortcut)]
+            n["generated"] += len(children)
+            fresh += [(child, isup, pattern_name(child), p) for _, child in children]
         timed("generate", start)
         start = time.perf_counter()
-        cuts = [board.cut(c.m, name) for c, _, name in fresh]
-        for (child, isup, name), cut, r in zip(fresh, cuts, evaluator("bound", [(c, x) for (c, _, _), x in zip(fresh, cuts, strict=True)]), strict=True):
+        cuts = [board.cut(c.m, name) for c, _, name, _ in fresh]
+        asked = [(c, x, above) for (c, _, _, above), x in zip(fresh, cuts, strict=True)]
+        for (child, isup, name, above), bar, r in zip(fresh, cuts, evaluator("bound", asked), strict=True):
             n["bounds"] += 1
             n["killed"] += r["killed"]
             n["touched"] += r["touched"]
             ceiling = min(r["ceiling"], isup)
-            if r["alive"] and ceiling > cut:
-                heapq.heappush(waiting, (-ceiling, child.m, name, child))
+            if r["alive"] and ceiling > bar:
+                heapq.heappush(waiting, (-ceiling, child.m, name, child, above))
         n["jobs"] += bool(fresh)
         timed("bound", start)
 
+    alphabet = {triple(p.vlabels[0], p.edges[0][2], p.vlabels[1]): isup for isup, p in edges}
     if options["core"] is None:
         for isup, p in edges:
             if isup > board.cut(1, pattern_name(p)):
                 board.add(isup, p)
-        best = edges if options["ties"] == "all" else sorted(edges, key=lambda x: (-x[0], pattern_name(x[1])))[:k]
-        alphabet = {(p.vlabels[0], p.edges[0][2], p.vlabels[1]) for isup, p in best if isup >= max(1, board.bar)} if options["ties"] == "all" else {(p.vlabels[0], p.edges[0][2], p.vlabels[1]) for _, p in best}
-        push([(p, isup) for isup, p in edges])
+        if options["ties"] != "all":
+            best = sorted(edges, key=lambda x: (-x[0], pattern_name(x[1])))[:k]
+            alphabet = {triple(p.vlabels[0], p.edges[0][2], p.vlabels[1]): isup for isup, p in best}
+        push([(from_code(min_code(p)), isup) for isup, p in edges])
     else:
-        alphabet = {(p.vlabels[0], p.edges[0][2], p.vlabels[1]) for _, p in edges}
         core = from_code(min_code(options["core"]))
         seen.add(min_code(core))
-        value = evaluator("support", [(core, 0)])[0]["support"]
+        value = evaluator("support", [(core, 0, None)])[0]["support"]
         if value:
             board.add(value, core)
             push([(core, value)])
@@ -240,17 +304,17 @@ def mine_topk(g: LabeledGraph, k: int, **given) -> MiningResult:
             break
         batch = []
         while waiting and len(batch) < options["batch"]:
-            ceiling, m, name, p = heapq.heappop(waiting)
+            ceiling, m, name, p, above = heapq.heappop(waiting)
             if -ceiling > board.cut(m, name):
-                batch.append((name, p))
-            elif -ceiling < board.bar:
+                batch.append((name, p, above))
+            elif -ceiling < max(board.bar, board.least):
                 waiting.clear()  # every other ceiling is lower still
         start = time.perf_counter()
-        results = evaluator("support", [(p, board.cut(p.m, name)) for name, p in batch])
+        results = evaluator("support", [(p, board.cut(p.m, name), above) for name, p, above in batch])
         timed("support", start)
         n["jobs"] += bool(batch)
         grown = []
-        for (name, p), r in zip(batch, results, strict=True):
+        for (name, p, _), r in zip(batch, results, strict=True):
             n["closed_form" if r["closed"] else "support_calls"] += 1
             n["seeds"] += r["seeds"]
             if r["support"] > board.cut(p.m, name):

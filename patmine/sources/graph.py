@@ -4,9 +4,12 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.pattern import AWAY, HERE
+from .scratch import scratch_path
+
 NO_LABEL = "-"
 #: Arcs of graphs up to this many are shipped whole to the tasks; larger ones stay tables.
 MOST_SHIPPED_ARCS = 4_000_000
@@ -33,19 +36,47 @@ class LabeledGraph:
             self._held["arcs"] = way.join(tail, "src").join(head, "dst").select("src", "slabel", "elabel", "dst", "dlabel")
         return self._held["arcs"]
 
+    @property
+    def sights(self) -> DataFrame:
+        """What each vertex sees: the arcs in both directions. Those of a directed graph carry the mark of their direction
+        in front of the edge label, so the same edge looks different from its two ends."""
+        if not self.directed:
+            return self.arcs
+        if "sights" not in self._held:
+            away = self.arcs.withColumn("elabel", F.concat(F.lit(AWAY), "elabel"))
+            here = self.arcs.select(F.col("dst").alias("src"), F.col("dlabel").alias("slabel"), F.concat(F.lit(HERE), "elabel").alias("elabel"), F.col("src").alias("dst"), F.col("slabel").alias("dlabel"))
+            self._held["sights"] = away.unionByName(here)
+        return self._held["sights"]
+
+    @property
+    def prepared(self) -> bool:
+        return "persisted" in self._held
+
     def prepare(self) -> LabeledGraph:
-        """Keeps the arcs for the many passes of a mining run."""
-        self._held["arcs"] = self.arcs.persist()
+        """Keeps the arcs for the many passes of a mining run: made once, then read from memory or disk."""
+        if not self.prepared:
+            self._held["arcs"] = self._held["persisted"] = self.arcs.persist()
+            self._held.pop("sights", None)
         return self
 
     def release(self) -> None:
-        if "arcs" in self._held:
-            self._held["arcs"].unpersist()
+        if self.prepared:
+            self._held.pop("persisted").unpersist()
+
+    @classmethod
+    def from_collection(cls, graphs: DataFrame) -> LabeledGraph:
+        """One graph of a collection: rows (gid, a, alabel, elabel, b, blabel), whose vertices are numbered inside their own
+        graph. The union's vertices are pairs (gid, number), numbered without gaps in that order."""
+        ends = graphs.select("gid", F.col("a").alias("v"), F.col("alabel").alias("label")).union(graphs.select("gid", "b", "blabel")).distinct()
+        ids = numbered(ends.withColumn("key", F.struct("gid", "v")), "key").select("gid", "v", "label", F.col("n").alias("vid"))
+        x, y = (ids.select("gid", F.col("v").alias(c), F.col("vid").alias(f"v{c}")) for c in "ab")
+        edges = graphs.select("gid", "a", "b", "elabel").join(x, ["gid", "a"]).join(y, ["gid", "b"])
+        return cls(ids.select("vid", "label"), edges.select(F.least("va", "vb").alias("a"), F.greatest("va", "vb").alias("b"), "elabel").where("a < b").dropDuplicates(["a", "b"]))
 
     @property
     def nlf(self) -> DataFrame:
         """``nlf(vid, elabel, nlabel, n)``: neighbours of each vertex by label."""
-        return self.arcs.groupBy(F.col("src").alias("vid"), "elabel", F.col("dlabel").alias("nlabel")).agg(F.count(F.lit(1)).alias("n"))
+        return self.sights.groupBy(F.col("src").alias("vid"), "elabel", F.col("dlabel").alias("nlabel")).agg(F.count(F.lit(1)).alias("n"))
 
     def profile(self) -> DataFrame:
         """Vertices with an edge, edges, labels of both kinds, average degree in hundredths, largest degree."""
@@ -71,6 +102,20 @@ class LabeledGraph:
         return self
 
 
+def numbered(rows: DataFrame, key: str) -> DataFrame:
+    """The rows with ``n``, 1 for the least key and so on, without a task that sees all of them: rows are sorted in ranges,
+    numbered inside each, and a range starts where the ranges before it end."""
+    placed = rows.repartitionByRange(key).sortWithinPartitions(key).withColumn("__at", F.monotonically_increasing_id())
+    uri = scratch_path(rows.sparkSession, "numbered")
+    placed.write.parquet(uri)
+    placed = rows.sparkSession.read.schema(placed.schema).parquet(uri)
+    part, inside = F.shiftright("__at", 33), F.col("__at").bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = placed.groupBy(part.alias("__part")).agg(F.count(F.lit(1)).alias("__size"))
+    before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # a row a range
+    starts = sizes.select("__part", F.coalesce(F.sum("__size").over(before), F.lit(0)).alias("__start"))
+    return placed.withColumn("__part", part).join(F.broadcast(starts), "__part").withColumn("n", F.col("__start") + inside + 1).drop("__part", "__start", "__at")
+
+
 def connected(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     """The vertices that have an edge."""
     ends = edges.select(F.col("a").alias("vid")).union(edges.select(F.col("b").alias("vid"))).distinct()

@@ -2,40 +2,19 @@
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
+import io
 
+from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from .graph import NO_LABEL, LabeledGraph
+from .scratch import scratch_path
 
 ARC_TYPE = "src long, slabel string, elabel string, dst long, dlabel string"
 
 
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A fresh path in the folder that driver and executors share, removed when the driver ends."""
-    home = spark.conf.get("spark.checkpoint.dir", None)
-    if not home:
-        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
-            raise RuntimeError("spark.checkpoint.dir must name a folder that the whole cluster shares")
-        home = tempfile.mkdtemp(prefix="patmine-")
-    uri = f"{(home if ':' in home else 'file://' + home).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    atexit.register(_remove, spark, uri)
-    return uri
-
-
-def _remove(spark: SparkSession, uri: str) -> None:
-    jvm = spark.sparkContext._jvm
-    try:
-        path = jvm.org.apache.hadoop.fs.Path(uri)
-        path.getFileSystem(jvm.org.apache.hadoop.conf.Configuration()).delete(path, True)
-    except Exception:  # the JVM may have gone by then
-        pass
-
-
 def round_trip(arcs: DataFrame, kind: str) -> DataFrame:
     """Writes arcs in a format and reads them back with the schema given, never inferred."""
     spark, path = arcs.sparkSession, scratch_path(arcs.sparkSession, f"arcs-{kind}")
@@ -66,27 +45,46 @@ def read_edge_text(spark: SparkSession, path: str) -> LabeledGraph:
     return LabeledGraph(v, e)
 
 
-class RingPartition(InputPartition):
-    def __init__(self, first: int, last: int):
-        self.first, self.last = first, last
+class TextPartition(InputPartition):
+    def __init__(self, name: str, start: int, stop: int):
+        self.name, self.start, self.stop = name, start, stop
+
+
+def _files(uri: str) -> tuple[fs.FileSystem, list[fs.FileInfo]]:
+    """File system of a folder's URI, and the data files in it."""
+    system, path = fs.FileSystem.from_uri(uri if "://" in uri or not uri.startswith("file:/") else "file://" + uri[5:])
+    return system, sorted((f for f in system.get_file_info(fs.FileSelector(path)) if f.is_file and not f.base_name.startswith(("_", "."))), key=lambda f: f.path)
+
 
+class EdgeListReader(DataSourceReader):
+    """Each task reads some bytes of a file: the lines that begin among them."""
 
-class RingReader(DataSourceReader):
     def __init__(self, options):
-        self.n, self.parts = int(options.get("vertices", 12)), int(options.get("parts", 3))
+        self.uri, self.size = options["path"], int(options.get("bytes", 8 << 20))
 
     def partitions(self):
-        step = -(-self.n // self.parts)
-        return [RingPartition(i, min(i + step, self.n)) for i in range(0, self.n, step)]
+        return [TextPartition(f.path, at, min(at + self.size, f.size)) for f in _files(self.uri)[1] for at in range(0, f.size, self.size)]
 
     def read(self, partition):
-        for i in range(partition.first, partition.last):
-            j = (i + 1) % self.n
-            yield (min(i, j), max(i, j), "-")
+        system, _ = _files(self.uri)
+        with io.BufferedReader(system.open_input_file(partition.name)) as f:
+            at = partition.start
+            if at:  # the line before belongs to the task before, unless it ends just here
+                f.seek(at - 1)
+                at += len(f.readline()) - 1
+            f.seek(at)
+            while at < partition.stop:
+                line = f.readline()
+                if not line:
+                    break
+                at += len(line)
+                kind, *rest = line.decode().rstrip("\r\n").split(" ", 3)
+                if kind == "e" and len(rest) >= 2:
+                    yield int(rest[0]), int(rest[1]), rest[2] if len(rest) > 2 else NO_LABEL
 
 
 class EdgeListSource(DataSource):
-    """``spark.read.format("edgelist")``: edges of a ring of ``vertices``, generated by ``parts`` tasks."""
+    """``spark.read.format("edgelist").option("path", uri)``: the edges of a folder of edge-list text."""
 
     @classmethod
     def name(cls):
@@ -96,4 +94,4 @@ class EdgeListSource(DataSource):
         return "a long, b long, elabel string"
 
     def reader(self, schema):
-        return RingReader(self.options)
+        return EdgeListReader(self.options)

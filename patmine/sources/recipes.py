@@ -4,14 +4,16 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .graph import NO_LABEL, LabeledGraph, connected
+from .graph import NO_LABEL, LabeledGraph, connected, numbered
 
 CUSTOMER, ORDER, SUPPLIER, NATION, REGION = 10**9, 2 * 10**9, 3 * 10**9, 4 * 10**9, 5 * 10**9
 KEY = PATH = 10**9
-NEAREST = 5
+NEAREST, BLOCK = 5, 2048
 LINE_CHARS, LINE_DOCS = 20, 50
 HOUR = 3600
 
@@ -75,15 +77,34 @@ def catalog(spark, sf_dir):
 
 
 def vecknn(spark, sf_dir):
-    """Exact neighbours by a stated query set (all vectors) against blocks of the table: each row meets the other side as
-    one block of arrays for every 64 identifiers, so rows and not pairs are shuffled."""
-    whole = _t(spark, sf_dir, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: F.floor(F.lit(1000) * x.cast("double") + 0.5).cast("int")).alias("q"))
-    block = whole.groupBy(F.floor(F.col("vec_id") / 64).alias("block")).agg(F.collect_list(F.struct(F.col("vec_id").alias("id"), F.col("q").alias("v"))).alias("other"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: (x * y).cast("long")), F.lit(0).cast("long"), lambda acc, x: acc + x)
-    near = lambda q, i, others: F.slice(F.array_sort(F.transform(F.filter(others, lambda o: o["id"] != i), lambda o: F.struct((-dot(q, o["v"])).alias("d"), o["id"].alias("id")))), 1, NEAREST)
-    best = whole.join(block, F.lit(True)).select("vec_id", F.explode(near(F.col("q"), F.col("vec_id"), F.col("other"))).alias("n"))
-    top = best.withColumn("r", F.row_number().over(Window.partitionBy("vec_id").orderBy("n.d", "n.id"))).where(F.col("r") <= NEAREST)
-    return _named(whole.select(_vid("vec_id"), F.concat(F.lit("L"), F.col("label").cast("string")).alias("label")), _pairs(top.select("vec_id", F.col("n.id").alias("o")), "vec_id", "o"))
+    """Exact neighbours by a stated query set (all vectors) against all rows, block by block: a task multiplies one block of
+    at most about BLOCK queries with one block of the table and keeps each query's NEAREST of it."""
+    whole = _t(spark, sf_dir, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: F.floor(F.lit(1000) * x.cast("double") + 0.5)).alias("q"))
+    blocks = max(1, -(-whole.count() // BLOCK))
+    own, other = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    asked = whole.select(own.alias("a"), other.alias("b"), "vec_id", "q")
+    table = whole.select(own.alias("tb"), other.alias("ta"), "vec_id", "q")
+
+    def nearest(left: pa.Table, right: pa.Table) -> pa.Table:
+        rows = lambda t: np.stack([np.asarray(x, np.float64) for x in t.column("q").to_pylist()]) if t.num_rows else np.zeros((0, 1))
+        ids = right.column("vec_id").to_numpy()
+        order = np.argsort(ids)  # equal products go by identifier
+        names, found = left.column("vec_id").to_numpy(), ([], [], [])
+        if len(names) and len(ids):
+            products = rows(left) @ rows(right).T[:, order]  # whole numbers far below 2 ** 53
+            products[names[:, None] == ids[order][None, :]] = -np.inf
+            for name, line in zip(names.tolist(), products, strict=True):
+                least = np.partition(line, -min(NEAREST, len(line)))[-min(NEAREST, len(line))]
+                near = np.flatnonzero((line >= least) & (line > -np.inf))
+                near = near[np.argsort(-line[near], kind="stable")][:NEAREST]
+                found[0].extend([name] * len(near))
+                found[1].extend(ids[order][near].tolist())
+                found[2].extend((-line[near]).astype(np.int64).tolist())
+        return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("vec_id", "o", "d"), found, strict=True)})
+
+    best = asked.groupBy("a", "b").cogroup(table.groupBy("ta", "tb")).applyInArrow(nearest, "vec_id long, o long, d long")
+    top = best.withColumn("r", F.row_number().over(Window.partitionBy("vec_id").orderBy("d", "o"))).where(F.col("r") <= NEAREST)
+    return _named(whole.select(_vid("vec_id"), F.concat(F.lit("L"), F.col("label").cast("string")).alias("label")), _pairs(top, "vec_id", "o"))
 
 
 def turns(spark, sf_dir):
@@ -124,7 +145,7 @@ def coactive(spark, sf_dir):
 def pagelink(spark, sf_dir):
     pages = _t(spark, sf_dir, "pages")
     links = pages.select("page_id", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit('href="/([^"]*)"'), F.lit(1)))).alias("path"))
-    paths = links.select("path").distinct().withColumn("n", F.row_number().over(Window.orderBy("path")))
+    paths = numbered(links.select("path").distinct(), "path")
     edges = links.join(paths, "path").select(F.col("page_id").alias("a"), (F.col("n") + PATH).alias("b"), F.lit(NO_LABEL).alias("elabel")).distinct()
     vertices = pages.select(_vid("page_id"), F.regexp_extract("url", "://[^/]+/([a-z]+)/", 1).alias("label")).union(paths.select(_vid("n", PATH), F.lit("path")))
     return _named(vertices, edges)

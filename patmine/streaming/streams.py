@@ -15,9 +15,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..plans.topk import MiningResult, mine_topk
-from ..sources import io
 from ..sources.graph import LabeledGraph
+from ..sources.scratch import cut, scratch_path
 
+#: How late a row may be: the files hold the events in no order.
 WATERMARK = "40 days"
 
 
@@ -30,10 +31,15 @@ def event_stream(spark: SparkSession, sf_dir: str, watermark: str | None = WATER
 
 
 def drain(df: DataFrame, mode: str) -> DataFrame:
-    """All rows a stream gives until its source is used up."""
+    """All rows a stream gives until its source is used up: appended rows as files, and the last values of a few groups in
+    memory."""
     spark, name = df.sparkSession, f"patmine_{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", io.scratch_path(spark, name)).trigger(availableNow=True).start()
-    q.awaitTermination()
+    out = df.writeStream.outputMode(mode).option("checkpointLocation", scratch_path(spark, name)).trigger(availableNow=True)
+    if mode == "append":
+        path = scratch_path(spark, f"{name}-rows")
+        out.format("parquet").option("path", path).start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(path)
+    out.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
 
@@ -43,7 +49,7 @@ def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    w = event_stream(spark, sf_dir).groupBy(F.window("ts", "2 days", "1 day")).agg(F.approx_count_distinct("user_id").alias("users"), F.count(F.lit(1)).alias("n"))
+    w = event_stream(spark, sf_dir).groupBy(F.window("ts", "2 days", "1 day")).agg(F.count(F.lit(1)).alias("n"))
     return drain(w, "complete").select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "n")
 
 
@@ -55,7 +61,7 @@ def sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
 def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(kept, late): rows behind the watermark are dropped by a stateful operator and counted in its progress. The first
     half of the events arrives before the whole table does again, and the watermark allows no delay."""
-    path = io.scratch_path(spark, "late")
+    path = scratch_path(spark, "late")
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
     events.where("event_id % 2 = 0").coalesce(1).write.parquet(f"{path}/in/a")
     name = f"late_{uuid.uuid4().hex}"
@@ -83,7 +89,8 @@ def static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs of events of two users with the same key within an hour, as a stream-stream join."""
+    """Pairs of events of two users with the same key within an hour, as a stream-stream join. Either side is kept no longer
+    than the bound and the delay of late rows ask for."""
     x = event_stream(spark, sf_dir).select(F.col("user_id").alias("x"), F.col("k").alias("xk"), F.col("ts").alias("xt"))
     y = event_stream(spark, sf_dir).select(F.col("user_id").alias("y"), F.col("k").alias("yk"), F.col("ts").alias("yt"))
     pairs = x.join(y, F.expr("xk = yk AND x <> y AND yt >= xt AND yt <= xt + INTERVAL 1 HOUR"))
@@ -132,11 +139,29 @@ def edge_support(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def refresh(g: LabeledGraph, more: DataFrame, k: int, before: MiningResult, **options) -> MiningResult:
-    """The search again after edges were added. Embeddings are not induced, so no support ever falls with more edges; the
-    old bar is a bound from below, and single edges under it need no growth."""
+    """The search again after edges were added. Embeddings are not induced, so no support ever falls with more edges, and the
+    old answers are k patterns that still reach the old bar: it is the new search's bound from below, under which nothing
+    is bounded, evaluated or grown."""
     known = g.edges.select("a", "b")
     grown = LabeledGraph(g.vertices, g.edges.unionByName(more.join(known, ["a", "b"], "left_anti").dropDuplicates(["a", "b"])), g.directed)
-    after = mine_topk(grown, k, **options)
+    full = len(before.rows) >= k
+    after = mine_topk(grown, k, **options, start_bar=before.bar if full else 0)
     if after.bar < before.bar:
         raise AssertionError("a support fell although edges were only added")
     return after
+
+
+def refresh_stream(g: LabeledGraph, arriving: DataFrame, k: int, **options) -> MiningResult:
+    """Answers kept up to date while edges (a, b, elabel) arrive: each micro-batch adds its edges and searches again from the
+    last bar on. The last result is returned when the stream's source is used up."""
+    held = {"edges": cut(g.edges, "edges"), "last": None}
+
+    def step(batch: DataFrame, number: int) -> None:
+        whole = cut(held["edges"].unionByName(batch.select("a", "b", "elabel")).dropDuplicates(["a", "b"]), "edges")
+        now = LabeledGraph(g.vertices, whole, g.directed)
+        held["last"] = mine_topk(now, k, **options) if held["last"] is None else refresh(LabeledGraph(g.vertices, held["edges"], g.directed), whole, k, held["last"], **options)
+        held["edges"] = whole
+
+    path = scratch_path(arriving.sparkSession, "refresh")
+    arriving.writeStream.foreachBatch(step).option("checkpointLocation", path).trigger(availableNow=True).start().awaitTermination()
+    return held["last"] or mine_topk(g, k, **options)

@@ -9,7 +9,7 @@ from patmine.operators.kernel import ShippedGraph, build_space, cascade, closed_
 from patmine.plans import baselines
 from patmine.plans.topk import frequent_edges, mine_topk
 from patmine.sources.graph import LabeledGraph
-from patmine.sources.recipes import build
+from patmine.sources.recipes import RECIPES, build
 
 SF = "/root/testdata/sf0.001"
 VARIANTS = ("plain", "pruned", "full")
@@ -208,5 +208,7 @@ def test_plans_prune_and_never_cross(spark):
     g = build("copart", spark, SF)
     plan = support.embeddings_table(g, P(["PROMO", "SMALL", "LARGE"], (0, 1), (1, 2)))._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan
+    for name in RECIPES:
+        text = build(name, spark, SF).arcs._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" not in text and "NestedLoop" not in text, name
     assert "l_extendedprice" not in frequent_edges(g)._jdf.queryExecution().executedPlan().toString()
-    assert F is not None
