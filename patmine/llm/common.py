@@ -159,6 +159,21 @@ class Shipped:
         self.handle.destroy()
 
 
+class ShippedArrays:
+    """A value made of arrays and numbers, broadcast as these: a worker holds them once, from task to task."""
+
+    def __init__(self, spark: SparkSession, make, *parts):
+        self.make, self.handle = make, spark.sparkContext.broadcast(parts)
+
+    @property
+    def value(self):
+        return self.make(*self.handle.value)
+
+    def destroy(self) -> None:
+        """Frees memory and disk of driver and executors; no plan that uses the value may run afterwards."""
+        self.handle.destroy()
+
+
 def settled(df: DataFrame, columns: dict[str, Column]) -> DataFrame:
     """Adds columns behind a generator of one row: a filter on them above isn't pushed into their expressions, which
     would compute these again for every mention."""
