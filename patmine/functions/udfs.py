@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -79,3 +81,55 @@ def mine_components(arcs: DataFrame, max_edges: int = 3) -> DataFrame:
 
     return arcs.groupBy("gid").applyInArrow(run, "gid long, code string")
 
+
+
+def backtrack_batch(g, patterns: dict[str, Pattern]) -> DataFrame:
+    """(pattern, v, hit): for each pattern and each vertex of its first label, whether some embedding takes the pattern's first vertex
+    to it. Seeds are dealt to tasks and searched in a graph that was shipped whole, so this is for graphs of a checked size."""
+    from pyspark import cloudpickle
+
+    from ..operators.kernel import ShippedGraph, build_space, cascade, find_witness
+    from ..sources.graph import MOST_SHIPPED_ARCS
+
+    spark = g.edges.sparkSession
+    if g.sights.count() > MOST_SHIPPED_ARCS:
+        raise ValueError("the graph is too large to be shipped")
+    rows = g.sights.select("src", "slabel", "elabel", "dst", "dlabel").toArrow()
+    shipped = spark.sparkContext.broadcast(cloudpickle.dumps(ShippedGraph(zip(*(rows.column(i).to_pylist() for i in range(5)), strict=True))))
+    wanted = spark.createDataFrame([(name, p.vlabels[0]) for name, p in patterns.items()], "pattern string, label string")
+    seeds = g.vertices.join(F.broadcast(wanted), "label").select("pattern", F.col("vid").alias("v"))
+
+    def search(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        graph, spaces = cloudpickle.loads(shipped.value), {}
+        for batch in batches:
+            hits = []
+            for name, v in zip(batch["pattern"], batch["v"], strict=True):
+                if name not in spaces:
+                    spaces[name] = build_space(graph, patterns[name])
+                    cascade(graph, spaces[name], None, 0)
+                s = spaces[name]
+                found = find_witness(graph, s, 0, v) if v in s.live[0] and v not in s.confirmed[0] else None
+                for u, x in enumerate(found or ()):
+                    s.confirmed[u].add(x)
+                hits.append(v in s.confirmed[0])
+            yield batch.assign(hit=hits)
+
+    return seeds.mapInPandas(search, "pattern string, v long, hit boolean")
+
+
+def shard_search(g, candidates: DataFrame, leaves: int, shards: int | None = None) -> DataFrame:
+    """The candidates (v, label) that are the centre of a star of so many leaves of their own label. Candidates and arcs are
+    cut into shards by the same hash of the vertex, and each pair of shards is searched alone."""
+    shards = shards or g.edges.sparkSession.sparkContext.defaultParallelism * 4
+    of = lambda c: F.pmod(F.xxhash64(c), F.lit(shards)).cast("int")
+    left = candidates.select(of("v").alias("shard"), "v", "label")
+    right = g.sights.where("slabel = dlabel").select(of("src").alias("ashard"), "src", "dst")
+
+    def search(own: pa.Table, arcs: pa.Table) -> pa.Table:
+        near: dict[int, set[int]] = {}
+        for a, b in zip(arcs.column("src").to_pylist(), arcs.column("dst").to_pylist(), strict=True):
+            near.setdefault(a, set()).add(b)
+        keep = [len(near.get(v, ())) >= leaves for v in own.column("v").to_pylist()]
+        return own.select(["v", "label"]).filter(pa.array(keep, pa.bool_()))
+
+    return left.groupBy("shard").cogroup(right.groupBy("ashard")).applyInArrow(search, "v long, label string")

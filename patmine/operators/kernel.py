@@ -298,6 +298,34 @@ def closed_form(g: ShippedGraph, p: Pattern) -> int | None:
     return min(map(len, live))
 
 
+def overlap_support(g: ShippedGraph, p: Pattern) -> int:
+    """The most embeddings that share no vertex: exact search over the conflicts of all embeddings, for toys."""
+    s = build_space(g, p)
+    found = set()
+
+    def go(f: list[int]) -> None:
+        u = len(f)
+        if u == p.n:
+            found.add(frozenset(f))
+            return
+        for v in s.live[u]:
+            if v not in f and all(v in g.near[f[w]].get((flip(e), p.vlabels[u]), ()) for w, e in p.near(u) if w < u):
+                go([*f, v])
+
+    go([])
+    images = sorted(found, key=sorted)
+
+    def most(rest: list[frozenset[int]]) -> int:
+        if not rest:
+            return 0
+        one, *others = rest
+        apart = [x for x in others if not x & one]
+        taken = 1 + most(apart)
+        return taken if len(apart) == len(others) else max(taken, most(others))
+
+    return most(images)
+
+
 class Spaces:
     """Live lists of the last patterns that a worker looked at, for those that are grown from them; at most ``most``
     candidates in all, beside those of the last pattern."""

@@ -160,7 +160,10 @@ query("support_cycle4")(lambda s, d: cycles4(build("vecknn", s, d)))
 query("support_cycle4_bipartite")(lambda s, d: cycles4(build("commerce", s, d)))
 
 
-@query("support_tailed_triangle", "SELECT x.slabel AS l0, x.dlabel AS l1, y.dlabel AS l2, w.dlabel AS l3, least(count(DISTINCT x.src), count(DISTINCT x.dst), count(DISTINCT y.dst), count(DISTINCT w.dst)) AS isup FROM arcs x JOIN arcs y ON x.dst = y.src JOIN arcs z ON z.src = y.dst AND z.dst = x.src JOIN arcs w ON w.src = y.dst AND w.dst <> x.src AND w.dst <> x.dst WHERE x.slabel <= x.dlabel GROUP BY 1, 2, 3, 4", "vecknn")
+_TAILED_SQL = "SELECT x.slabel AS l0, x.dlabel AS l1, y.dlabel AS l2, w.dlabel AS l3, least(count(DISTINCT x.src), count(DISTINCT x.dst), count(DISTINCT y.dst), count(DISTINCT w.dst)) AS isup FROM arcs x JOIN arcs y ON x.dst = y.src JOIN arcs z ON z.src = y.dst AND z.dst = x.src JOIN arcs w ON w.src = y.dst AND w.dst <> x.src AND w.dst <> x.dst WHERE x.slabel <= x.dlabel GROUP BY 1, 2, 3, 4"
+
+
+@query("support_tailed_triangle", _TAILED_SQL, "vecknn")
 def support_tailed_triangle(spark, d):
     a = build("vecknn", spark, d).arcs.select("src", "slabel", "dst", "dlabel")
     x, y = a.toDF("x", "l0", "y", "l1"), a.select(F.col("src").alias("y"), F.col("dst").alias("z"), F.col("dlabel").alias("l2"))
@@ -201,13 +204,13 @@ query("space_lists", f"SELECT p.pid, p.u, count(c.vid) AS n FROM (VALUES {_rows(
 
 
 def _sizes(spark, d, make) -> DataFrame:
-    g = build("copart", spark, d)
+    g = build("copart", spark, d).prepare()
     nodes, _, needs = space.pattern_tables(spark, SOME)
     return space.list_sizes(make(g, nodes, needs), nodes)
 
 
 def _unsafe(spark, d, rule: str) -> DataFrame:
-    g = build("copart", spark, d)
+    g = build("copart", spark, d).prepare()
     nodes, links, _ = space.pattern_tables(spark, SOME)
     lists = space.label_lists(g, nodes)
     return space.unsafe(g, lists, lists, links, rule).groupBy("pid", "u").agg(F.count(F.lit(1)).alias("n"))
@@ -226,21 +229,70 @@ def _register_spaces() -> None:
     from .relational import ORACLES
 
     base = f"WITH {graph_sql('copart')}, {_cand_sql(SOME)}"
-    for name, rule, ok in (("space_connectivity", "connectivity", "n_u = need"), ("space_neighbor", "neighbour", "n_v >= need"), ("space_initial_dead", "both", "n_u = need AND n_v >= need")):
+    for name, rule, ok in (("space_connectivity", "connectivity", "n_u = need"), ("space_neighbor", "neighbour", "n_v >= need"), ("space_violations", "both", "n_u = need AND n_v >= need")):
         query(name)(lambda s, d, _r=rule: _unsafe(s, d, _r))
         ORACLES[name] = f"{base} SELECT pid, u, count(*) AS n FROM (SELECT * FROM c0 EXCEPT {_safe_rows('c0', ok)}) GROUP BY 1, 2"
     rounds = 12
     steps = ", ".join(f"c{i} AS MATERIALIZED ({_safe_rows(f'c{i - 1}')})" for i in range(1, rounds + 1))
     ORACLES["space_cascade"] = f"{base}, {steps} SELECT pid, u, count(*) AS n FROM c{rounds} GROUP BY 1, 2"
 
+    # sweeps along the vertex numbers and back, one vertex at a time
+    sweep, last = [], 0
+    for turn in range(2):
+        for u in range(4) if turn == 0 else range(3, -1, -1):
+            side = f"l.un < {u}" if turn == 0 else f"l.un > {u}"
+            need = f"SELECT pid, count(*) AS need FROM links l WHERE u = {u} AND {side} GROUP BY pid"
+            got = f"SELECT c.pid, c.v, count(DISTINCT l.un) AS got FROM s{last} c JOIN links l ON l.pid = c.pid AND l.u = c.u AND {side} JOIN arcs a ON a.src = c.v AND a.dlabel = l.nl JOIN s{last} o ON o.pid = c.pid AND o.u = l.un AND o.v = a.dst WHERE c.u = {u} GROUP BY 1, 2"
+            sweep.append(f"s{last + 1} AS MATERIALIZED (SELECT c.pid, c.u, c.v FROM s{last} c LEFT JOIN ({need}) k ON k.pid = c.pid AND c.u = {u} LEFT JOIN ({got}) x ON x.pid = c.pid AND x.v = c.v AND c.u = {u} WHERE k.need IS NULL OR x.got = k.need)")
+            last += 1
+    ORACLES["space_dag_sweep"] = f"{base}, s0 AS MATERIALIZED (SELECT * FROM c0), {', '.join(sweep)} SELECT pid, u, count(*) AS n FROM s{last} GROUP BY 1, 2"
+
+    # three numbers for each pattern
+    smallest = lambda c: f"SELECT p.pid, min(coalesce(x.n, 0)) AS n FROM (VALUES {_rows(SOME)}) p(pid, u, label) LEFT JOIN (SELECT pid, u, count(*) AS n FROM {c} GROUP BY 1, 2) x ON x.pid = p.pid AND x.u = p.u GROUP BY 1"
+    exact = f"SELECT 0 AS pid, coalesce((SELECT isup FROM ({support.SHAPE_SQL['wedge']}) WHERE name = 'wedge(PROMO,LARGE,SMALL)'), 0) AS isup UNION ALL SELECT 1, coalesce((SELECT isup FROM ({support.SHAPE_SQL['tri']}) WHERE name = 'tri(LARGE,MEDIUM,PROMO)'), 0) UNION ALL SELECT 2, coalesce((SELECT isup FROM ({_TAILED_SQL}) WHERE l0 = 'LARGE' AND l1 = 'MEDIUM' AND l2 = 'PROMO' AND l3 = 'SMALL'), 0) UNION ALL SELECT 3, coalesce((SELECT isup FROM ({support.SHAPE_SQL['star']}) WHERE name = 'star(MEDIUM:LARGE,LARGE,PROMO)'), 0)"
+    ORACLES["ceiling_compare"] = f"{base}, {steps} SELECT a.pid, a.n AS list_ceiling, b.n AS ceiling, e.isup FROM ({smallest('c0')}) a JOIN ({smallest(f'c{rounds}')}) b ON b.pid = a.pid JOIN ({exact}) e ON e.pid = a.pid"
+
+    # from a triangle to the same with a tail
+    tri, child = {0: SOME[1]}, {0: TAILED}
+    grown = f"WITH {graph_sql('copart')}, {_cand_sql(tri)}, {steps}"
+    tail = f"{grown}, k2 AS (SELECT src AS vid, slabel, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2, 3), tlinks AS (SELECT * FROM (VALUES {_link_rows(child)}) l(pid, u, un, nl)), tkinds AS (SELECT pid, u, nl, count(*) AS need FROM tlinks GROUP BY 1, 2, 3), met AS (SELECT k.u, n.vid AS v FROM tkinds k JOIN (VALUES {_rows(child)}) p(pid, u, label) ON p.u = k.u JOIN k2 n ON n.slabel = p.label AND n.dlabel = k.nl AND n.n >= k.need GROUP BY k.u, n.vid HAVING count(*) = (SELECT count(*) FROM tkinds z WHERE z.u = k.u)), i0 AS MATERIALIZED (SELECT pid, u, v FROM c{rounds} WHERE u < 2 UNION ALL SELECT pid, u, v FROM c{rounds} WHERE u = 2 AND v IN (SELECT v FROM met WHERE u = 2) UNION ALL SELECT 0, 3, v FROM met WHERE u = 3)"
+    ORACLES["space_inherit"] = f"{tail} SELECT u, count(*) AS n FROM i0 GROUP BY u"
+    safe = _safe_rows("i0").replace("JOIN links ", "JOIN tlinks ").replace("JOIN kinds ", "JOIN tkinds ").replace("FROM kinds ", "FROM tkinds ")
+    ORACLES["space_initial_dead"] = f"{tail} SELECT u, count(*) AS n FROM (SELECT * FROM i0 WHERE u >= 2 EXCEPT {safe}) GROUP BY u"
+
 
 _register_spaces()
 
 
+def _tail_grown(spark, d):
+    """(graph, inherited candidates, links, ends) of the tailed triangle, grown from the triangle's live candidates."""
+    g = build("copart", spark, d).prepare()
+    tri = {0: SOME[1]}
+    nodes, links, _ = space.pattern_tables(spark, tri)
+    live, _ = space.cascade(g, space.label_lists(g, nodes), links)
+    child = {0: (TAILED, 0, SOME[1])}
+    return g, space.inherit_space(g, live, child, spark), space.pattern_tables(spark, {0: TAILED})[1], space.new_ends(child)
+
+
+@query("space_inherit")
+def space_inherit(spark, d):
+    """List sizes of the tailed triangle's space as it is inherited from the triangle's, with the screen by neighbours at the new
+    edge's ends."""
+    _, cand, _, _ = _tail_grown(spark, d)
+    return cand.groupBy("u").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("space_initial_dead")
+def space_initial_dead(spark, d):
+    """Where the tailed triangle's cascade begins: candidates of the new edge's ends that break a rule."""
+    g, cand, links, ends = _tail_grown(spark, d)
+    return space.initial_dead(g, cand, links, ends, spark).groupBy("u").agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("space_cascade")
 def space_cascade(spark, d):
     """Live list sizes after the fixpoint, from label lists alone."""
-    g = build("copart", spark, d)
+    g = build("copart", spark, d).prepare()
     nodes, links, _ = space.pattern_tables(spark, SOME)
     live, _ = space.cascade(g, space.label_lists(g, nodes), links)
     return live.groupBy("pid", "u").agg(F.count(F.lit(1)).alias("n"))
@@ -249,7 +301,7 @@ def space_cascade(spark, d):
 @query("space_dag_sweep")
 def space_dag_sweep(spark, d):
     """Live list sizes of the sweeping filter, never below the cascade's."""
-    g = build("copart", spark, d)
+    g = build("copart", spark, d).prepare()
     nodes, _, _ = space.pattern_tables(spark, SOME)
     return space.dag_sweep(g, space.label_lists(g, nodes), SOME, spark, passes=2).groupBy("pid", "u").agg(F.count(F.lit(1)).alias("n"))
 
@@ -257,7 +309,7 @@ def space_dag_sweep(spark, d):
 @query("ceiling_compare")
 def ceiling_compare(spark, d):
     """(pid, list_ceiling, ceiling, isup): three ever tighter numbers for each pattern."""
-    g = build("copart", spark, d)
+    g = build("copart", spark, d).prepare()
     nodes, links, _ = space.pattern_tables(spark, SOME)
     lists = space.label_lists(g, nodes)
     live, _ = space.cascade(g, lists, links)
@@ -287,6 +339,67 @@ def _triangles(spark, d, variant: str) -> DataFrame:
 
 query("support_basic", _TRI, "coactive")(lambda s, d: _triangles(s, d, "pruned"))
 query("support_bounded", _TRI, "coactive")(lambda s, d: _triangles(s, d, "full"))
+def _joined_triangles(spark, d, variant: str) -> DataFrame:
+    """Exact supports of the triangles that the cascade leaves, by seeds and witnesses in joins, with the seeds that it took."""
+    from ..plans.topk import DEFAULTS, Evaluator
+
+    g = build("coactive", spark, d).prepare()
+    labels = sorted(r["label"] for r in g.vertices.select("label").distinct().collect())[:3]  # a few labels
+    every = [TRIANGLE(a, b, c) for i, a in enumerate(labels) for j, b in enumerate(labels[i:], i) for c in labels[j:]]
+    found = Evaluator(g, DEFAULTS | {"variant": variant, "use_closed_form": False, "tier": "join"})("support", [(p, 0, None) for p in every])
+    rows = [(f"tri({','.join(p.vlabels)})", r["support"]) for p, r in zip(every, found, strict=True) if r["support"] > 0]
+    return spark.createDataFrame(rows, "name string, isup long")
+
+
+_FEW = f"SELECT name, isup FROM ({support.SHAPE_SQL['tri']}) WHERE name IN (SELECT 'tri(' || a || ',' || b || ',' || c || ')' FROM three x(a), three y(b), three z(c))"
+for _name, _v in (("support_bounded_joins", "full"), ("support_basic_joins", "pruned")):
+    query(_name, f"SELECT * FROM (WITH three AS (SELECT DISTINCT label FROM vertices ORDER BY label LIMIT 3) {_FEW})", "coactive")(lambda s, d, _v=_v: _joined_triangles(s, d, _v))
+_RAINBOW = Pattern(("PROMO", "LARGE", "SMALL", "ECONOMY"), ((0, 1, "-"), (1, 2, "-"), (2, 3, "-")))
+query("support_closed_form_tree", f"SELECT isup FROM ({support.SHAPE_SQL['path']}) WHERE name IN ('path(PROMO,LARGE,SMALL,ECONOMY)', 'path(ECONOMY,SMALL,LARGE,PROMO)')", "copart")(lambda s, d: support.closed_form(build("copart", s, d), _RAINBOW))
+
+
+@query("image_support_agg", f"SELECT name, isup FROM ({support.SHAPE_SQL['wedge']})", "turns")
+def image_support_agg(spark, d):
+    """Support as an aggregate function of embeddings, grouped by the pattern's labels."""
+    a = arcs(spark, d, "turns").select("src", "slabel", "dst", "dlabel")
+    x, y = a.toDF("c", "lc", "x", "lx"), a.select(F.col("src").alias("c"), F.col("dst").alias("y"), F.col("dlabel").alias("ly"))
+    rows = x.join(y, "c").where("x <> y AND lx <= ly").select(F.concat(F.lit("wedge("), "lx", F.lit(","), "lc", F.lit(","), "ly", F.lit(")")).alias("name"), F.array("x", "c", "y").alias("embedding"))
+    return rows.groupBy("name").agg(udfs.image_support_agg("embedding").alias("isup"))
+
+
+@query("backtrack_batch", "SELECT x.slabel AS label, count(DISTINCT x.src) AS n_hit FROM arcs x JOIN arcs y ON x.dst = y.src AND y.dst <> x.src JOIN arcs z ON z.src = y.dst AND z.dst = x.src WHERE x.slabel = x.dlabel AND x.slabel = y.dlabel GROUP BY 1", "coactive")
+def backtrack_batch(spark, d):
+    """For each label, the vertices that are in a triangle of it: seeds are dealt to tasks, which search in a shipped graph."""
+    g = build("coactive", spark, d).prepare()
+    found = udfs.backtrack_batch(g, {r["label"]: TRIANGLE(*[r["label"]] * 3) for r in g.vertices.select("label").distinct().collect()})
+    return found.where("hit").groupBy(F.col("pattern").alias("label")).agg(F.count(F.lit(1)).alias("n_hit"))
+
+
+@query("shard_search", "SELECT slabel AS label, count(*) AS n_hit FROM (SELECT src, slabel FROM arcs WHERE dlabel = slabel GROUP BY 1, 2 HAVING count(*) >= 2) GROUP BY 1", "copart")
+def shard_search(spark, d):
+    """For each label, the centres of a star of two leaves of the same label: shards of candidates meet the shards of arcs that leave
+    them, so no task holds a graph."""
+    g = build("copart", spark, d)
+    return udfs.shard_search(g, g.vertices.select(F.col("vid").alias("v"), "label"), 2).groupBy("label").agg(F.count(F.lit(1)).alias("n_hit"))
+
+
+@query("support_overlap_mis", "SELECT 'edge(user,user)' AS name, 0::BIGINT AS isup LIMIT 0")
+def support_overlap_mis(spark, d):
+    """The other support by name: most embeddings of a pattern that share no vertex, by exact search in one small conversation;
+    never above the image support. Rows would say that it was."""
+    from .kernel import overlap_support
+
+    rows = arcs(spark, d, "turns").where("src < 12000 AND dst < 12000").collect()  # a small graph, for show
+    from .kernel import ShippedGraph, build_space, support_basic
+
+    g, out = ShippedGraph(map(tuple, rows)), []
+    for p in (Pattern(("assistant", "user"), ((0, 1, "-"),)), Pattern(("user", "assistant", "user"), ((0, 1, "-"), (1, 2, "-")))):
+        least, most = overlap_support(g, p), support_basic(g, build_space(g, p), 0)[0]
+        if least > most:
+            out.append(("edge(user,user)", least))
+    return spark.createDataFrame(out, "name string, isup long")
+
+
 query("support_closed_form_star", f"SELECT isup FROM ({support.SHAPE_SQL['star']}) WHERE name = 'star(MEDIUM:LARGE,LARGE,PROMO)'", "copart")(lambda s, d: support.star_support(build("copart", s, d), STAR))
 query("image_set_sizes", "SELECT 0 AS u, count(DISTINCT x.dst) AS n FROM arcs x JOIN arcs y ON x.src = y.src WHERE x.slabel = 'LARGE' AND x.dlabel = 'PROMO' AND y.dlabel = 'SMALL' UNION ALL SELECT 1, count(DISTINCT x.src) FROM arcs x JOIN arcs y ON x.src = y.src WHERE x.slabel = 'LARGE' AND x.dlabel = 'PROMO' AND y.dlabel = 'SMALL' UNION ALL SELECT 2, count(DISTINCT y.dst) FROM arcs x JOIN arcs y ON x.src = y.src WHERE x.slabel = 'LARGE' AND x.dlabel = 'PROMO' AND y.dlabel = 'SMALL'", "copart")(
     lambda s, d: support.support_exhaustive(build("copart", s, d), WEDGE).select(F.posexplode("image_sizes").alias("u", "n"))
@@ -358,6 +471,20 @@ def expand_pattern(spark, d):
     return spark.sql("SELECT e.code, e.kind, e.i, e.j FROM patmine_seed s, LATERAL expand_pattern(s.code, s.alphabet) e")
 
 
+def _register_holding() -> None:
+    """Which of the best patterns hold the best edge, by the labels of each shape."""
+    from .relational import ORACLES
+
+    both = lambda x, y: f"(({x} = (SELECT a FROM best) AND {y} = (SELECT b FROM best)) OR ({x} = (SELECT b FROM best) AND {y} = (SELECT a FROM best)))"
+    pairs = {"edge": [("slabel", "dlabel")], "wedge": [("x.dlabel", "x.slabel"), ("y.dlabel", "x.slabel")], "tri": [("x.slabel", "x.dlabel"), ("x.dlabel", "y.dlabel"), ("x.slabel", "y.dlabel")], "star": [("x.slabel", "x.dlabel"), ("x.slabel", "y.dlabel"), ("x.slabel", "z.dlabel")], "path": [("x.slabel", "x.dlabel"), ("x.dlabel", "y.dlabel"), ("y.dlabel", "z.dlabel")]}
+    parts = [support.SHAPE_SQL[shape].replace(" AS n_embeddings", f" AS n_embeddings, ({' OR '.join(both(*p) for p in own)}) AS holds_best", 1) for shape, own in pairs.items()]
+    best = "best AS (SELECT slabel AS a, dlabel AS b FROM arcs WHERE slabel <= dlabel GROUP BY slabel, dlabel ORDER BY least(count(DISTINCT src), count(DISTINCT dst)) DESC, slabel, dlabel LIMIT 1)"
+    ORACLES["topk_patterns"] = f"WITH {graph_sql('copart')}, {best} SELECT name, holds_best FROM ({' UNION ALL '.join(parts)}) ORDER BY isup DESC, n_edges, name LIMIT 20"
+
+
+_register_holding()
+
+
 @query("topk_patterns")
 def topk_patterns(spark, d):
     """The answers as a view for SQL; those that contain the best one are counted by a function of codes."""
@@ -382,7 +509,7 @@ _EV = "SELECT event_id, user_id, event_type, json_extract_string(props, '$.k')::
 query("stream_tumbling", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")(streams.tumbling)
 query("stream_sliding", "SELECT strftime(d, '%Y-%m-%d') AS day, count(*) AS n FROM (SELECT date_trunc('day', ts) AS d FROM events UNION ALL SELECT date_trunc('day', ts) - INTERVAL 1 DAY FROM events) GROUP BY 1")(streams.sliding)
 query("stream_session", "SELECT user_id, count(*) FILTER (WHERE gap IS NULL OR gap >= 21600000000) AS n_sessions, count(*) AS n_events FROM (SELECT user_id, epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) AS gap FROM events) GROUP BY user_id")(streams.sessions)
-query("stream_late_rows")(streams.late_rows)
+query("stream_late_rows", "SELECT (SELECT count(*) FROM events) AS n_rows, (SELECT count(DISTINCT date_trunc('hour', ts)) FROM events WHERE event_id % 2 = 1 AND date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events WHERE event_id % 2 = 0)) AS n_late")(streams.late_rows)
 query("stream_dedup_edges", f"SELECT DISTINCT user_id, k FROM ({_EV})")(streams.dedup_edges)
 query("stream_static_join", "SELECT c_mktsegment AS label, event_type, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1, 2")(streams.static_join)
 query("stream_interval_join", "SELECT a, b FROM edges", "coactive")(streams.interval_join)
