@@ -124,6 +124,11 @@ def min_code(p: Pattern, leaf_shortcut: bool = True) -> tuple[Tuple5, ...]:
     return _min_code(p, leaf_shortcut)[0]
 
 
+def code_and_order(p: Pattern) -> tuple[tuple[Tuple5, ...], tuple[int, ...]]:
+    """The least code, and the pattern's vertices in its order."""
+    return _min_code(p, True)
+
+
 @lru_cache(maxsize=200_000)
 def _min_code(p: Pattern, leaf_shortcut: bool) -> tuple[tuple[Tuple5, ...], tuple[int, ...]]:
     walks = _starts(p)

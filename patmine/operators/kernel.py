@@ -6,6 +6,7 @@ time. Graphs beyond the shipping limit use the table forms in ``space`` and ``su
 
 from __future__ import annotations
 
+import time
 from collections import Counter, OrderedDict, deque
 from collections.abc import Iterable
 from dataclasses import dataclass, field
@@ -40,6 +41,7 @@ class Space:
     killed: int = 0
     touched: int = 0
     trace: list[tuple] = field(default_factory=list)
+    until: float | None = None
 
     def ceiling(self) -> int:
         return min(map(len, self.live))
@@ -60,14 +62,17 @@ def build_space(g: ShippedGraph, p: Pattern, nlf: bool = True) -> Space:
     return Space(p, live, [set() for _ in range(p.n)])
 
 
-def inherit_space(g: ShippedGraph, parent: Space, child: Pattern) -> Space:
+def inherit_space(g: ShippedGraph, parent: Space, child: Pattern, filtered: bool = True) -> Space:
     """The space of a pattern grown by one edge, from the live candidates of the one that it was grown from, whose vertices
-    keep their numbers. Marks are open again; a new vertex gets its label's vertices, and the screen by neighbours is
-    applied where the edge raised what is needed."""
+    keep their numbers. Marks are open again; a new vertex gets its label's vertices with enough neighbours of each kind.
+    Without a cascade to come, the other end is screened alike; with one it isn't, as what hangs on such candidates must
+    hear of their death."""
     live = [set(x) for x in parent.live]
     if child.n > parent.pattern.n:
         live.append(set(g.by_label.get(child.vlabels[-1], ())))
     for u in new_ends(parent.pattern, child):
+        if filtered and u < parent.pattern.n:
+            continue
         need = child.demand(u)
         live[u] = {v for v in live[u] if all(len(g.near[v].get(k, ())) >= c for k, c in need.items())}
     return Space(child, live, [set() for _ in range(child.n)])
@@ -81,10 +86,12 @@ def new_ends(parent: Pattern, child: Pattern) -> tuple[int, int]:
 
 class Counters:
     """For each candidate that was looked at: how many live candidates of each pattern neighbour lie next to it, and, where
-    neighbours are alike, which ones and how often. Made when a candidate is first looked at, then counted down."""
+    neighbours are alike, which ones and how often. Made when a candidate is first looked at, then counted down: a death
+    counts from the moment on at which the neighbours hear of it."""
 
     def __init__(self, g: ShippedGraph, s: Space):
         self.g, self.s, p = g, s, s.pattern
+        self.counted = [set(x) for x in s.live]
         self.held: dict[tuple[int, int], tuple[dict[int, int], dict[int, Counter]]] = {}
         self.kinds: list[list[tuple[tuple[str, str], list[int]]]] = []
         for u in range(p.n):
@@ -101,12 +108,12 @@ class Counters:
             near = self.g.near[v].get(kind, frozenset())
             self.s.touched += len(near) * len(ws)
             if len(ws) == 1:
-                counts[ws[0]] = len(near & self.s.live[ws[0]])
+                counts[ws[0]] = len(near & self.counted[ws[0]])
                 good = good and counts[ws[0]] > 0
                 continue
             together: Counter = Counter()
             for w in ws:
-                found = near & self.s.live[w]
+                found = near & self.counted[w]
                 counts[w] = len(found)
                 shared[w] = together
                 together.update(found)
@@ -156,6 +163,7 @@ def cascade(g: ShippedGraph, s: Space, dead: Iterable[tuple[int, int]] | None, b
             return False
     while queue:
         u, v = queue.popleft()
+        counters.counted[u].discard(v)
         for w, e in p.near(u):
             for x in g.near[v].get((e, p.vlabels[w]), ()):
                 if x in s.live[w] and not counters.lose(w, x, u, v) and not kill(w, x):
@@ -164,7 +172,8 @@ def cascade(g: ShippedGraph, s: Space, dead: Iterable[tuple[int, int]] | None, b
 
 
 def find_witness(g: ShippedGraph, s: Space, u: int, v: int) -> list[int] | None:
-    """An embedding that takes u to v; candidates not yet confirmed are tried first."""
+    """An embedding that takes u to v; candidates not yet confirmed are tried first. A search that is still on when the
+    space's time is up ends in TimeoutError."""
     p = s.pattern
     order, bound = [u], {u}
     while len(order) < p.n:
@@ -183,8 +192,11 @@ def find_witness(g: ShippedGraph, s: Space, u: int, v: int) -> list[int] | None:
         sure = s.confirmed[w]
         return sorted(found, key=lambda x: (x in sure, x))
 
-    stack = [iter(options(order[1]))] if p.n > 1 else []
+    stack, turns = [iter(options(order[1]))] if p.n > 1 else [], 0
     while stack:
+        turns += 1
+        if s.until is not None and turns % 1024 == 1 and time.monotonic() > s.until:
+            raise TimeoutError
         w = order[len(stack)]
         if w in f:
             used.discard(f.pop(w))
@@ -362,7 +374,7 @@ def evaluate(g: ShippedGraph, p: Pattern, bar: int, what: str, options: dict, pa
                     cascade(g, above, None, 0)
                 spaces.keep(above)
             ends = new_ends(parent, p)
-        s = build_space(g, p) if above is None else inherit_space(g, above, p)
+        s = build_space(g, p) if above is None else inherit_space(g, above, p, filtered)
         alive = s.ceiling() > bar
         if alive and filtered:
             counters = Counters(g, s)
@@ -370,15 +382,19 @@ def evaluate(g: ShippedGraph, p: Pattern, bar: int, what: str, options: dict, pa
         if alive:  # lists that were left early aren't those of the fixpoint
             spaces.keep(s)
     alive = s.ceiling() > bar
-    out = {"alive": alive, "ceiling": s.ceiling(), "support": bar, "seeds": 0, "closed": False, "killed": s.killed, "touched": s.touched}
+    out = {"alive": alive, "ceiling": s.ceiling(), "support": bar, "seeds": 0, "closed": False, "partial": False, "killed": s.killed, "touched": s.touched}
     if what == "bound" or not alive:
         return out
     if options["use_closed_form"] and (known := closed_form(g, p)) is not None:
         return out | {"support": max(known, bar), "closed": True}
-    if variant == "full":
-        value, seeds = support_bounded(g, s, bar, options["fail_ratio_cut"], options["use_orbits"])
-    else:
-        value, seeds = support_basic(g, s, bar)
+    s.until = time.monotonic() + options["pattern_s"] if options.get("pattern_s") is not None else None
+    try:
+        if variant == "full":
+            value, seeds = support_bounded(g, s, bar, options["fail_ratio_cut"], options["use_orbits"])
+        else:
+            value, seeds = support_basic(g, s, bar)
+    except TimeoutError:  # proven so far: at least the floor
+        return out | {"ceiling": s.ceiling(), "support": max(bar, s.floor()), "partial": True}
     if value > bar:  # what is left is what children inherit
         spaces.keep(s)
     return out | {"support": value, "seeds": seeds, "killed": s.killed, "touched": s.touched}

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import udfs
 from ..functions.pattern import Pattern, code_text, min_code
-from ..plans import baselines
+from ..plans import baselines, workloads
 from ..plans.topk import mine_topk
 from ..sources.recipes import build, graph_sql
 from ..streaming import streams
@@ -255,7 +255,7 @@ def _register_spaces() -> None:
     # from a triangle to the same with a tail
     tri, child = {0: SOME[1]}, {0: TAILED}
     grown = f"WITH {graph_sql('copart')}, {_cand_sql(tri)}, {steps}"
-    tail = f"{grown}, k2 AS (SELECT src AS vid, slabel, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2, 3), tlinks AS (SELECT * FROM (VALUES {_link_rows(child)}) l(pid, u, un, nl)), tkinds AS (SELECT pid, u, nl, count(*) AS need FROM tlinks GROUP BY 1, 2, 3), met AS (SELECT k.u, n.vid AS v FROM tkinds k JOIN (VALUES {_rows(child)}) p(pid, u, label) ON p.u = k.u JOIN k2 n ON n.slabel = p.label AND n.dlabel = k.nl AND n.n >= k.need GROUP BY k.u, n.vid HAVING count(*) = (SELECT count(*) FROM tkinds z WHERE z.u = k.u)), i0 AS MATERIALIZED (SELECT pid, u, v FROM c{rounds} WHERE u < 2 UNION ALL SELECT pid, u, v FROM c{rounds} WHERE u = 2 AND v IN (SELECT v FROM met WHERE u = 2) UNION ALL SELECT 0, 3, v FROM met WHERE u = 3)"
+    tail = f"{grown}, k2 AS (SELECT src AS vid, slabel, dlabel, count(*) AS n FROM arcs GROUP BY 1, 2, 3), tlinks AS (SELECT * FROM (VALUES {_link_rows(child)}) l(pid, u, un, nl)), tkinds AS (SELECT pid, u, nl, count(*) AS need FROM tlinks GROUP BY 1, 2, 3), met AS (SELECT k.u, n.vid AS v FROM tkinds k JOIN (VALUES {_rows(child)}) p(pid, u, label) ON p.u = k.u JOIN k2 n ON n.slabel = p.label AND n.dlabel = k.nl AND n.n >= k.need GROUP BY k.u, n.vid HAVING count(*) = (SELECT count(*) FROM tkinds z WHERE z.u = k.u)), i0 AS MATERIALIZED (SELECT pid, u, v FROM c{rounds} UNION ALL SELECT 0, 3, v FROM met WHERE u = 3)"
     ORACLES["space_inherit"] = f"{tail} SELECT u, count(*) AS n FROM i0 GROUP BY u"
     safe = _safe_rows("i0").replace("JOIN links ", "JOIN tlinks ").replace("JOIN kinds ", "JOIN tkinds ").replace("FROM kinds ", "FROM tkinds ")
     ORACLES["space_initial_dead"] = f"{tail} SELECT u, count(*) AS n FROM (SELECT * FROM i0 WHERE u >= 2 EXCEPT {safe}) GROUP BY u"
@@ -276,8 +276,7 @@ def _tail_grown(spark, d):
 
 @query("space_inherit")
 def space_inherit(spark, d):
-    """List sizes of the tailed triangle's space as it is inherited from the triangle's, with the screen by neighbours at the new
-    edge's ends."""
+    """List sizes of the tailed triangle's space as it is inherited from the triangle's, the new vertex screened by neighbours."""
     _, cand, _, _ = _tail_grown(spark, d)
     return cand.groupBy("u").agg(F.count(F.lit(1)).alias("n"))
 
@@ -504,6 +503,15 @@ def compare_with_threshold(spark, d):
     return spark.createDataFrame(rows, "name string, value double")
 
 
+# workloads of the experiments, on graphs that a query can afford; bench.py --workloads runs them whole
+query("w01_against_threshold")(lambda s, d: workloads.table(s, workloads.against_threshold(s, d, ("coactive",), max_edges=3, deadline_s=20.0)))
+query("w03_from_core")(lambda s, d: workloads.table(s, workloads.from_core(s, d, ("vecknn",), (5, 10), deadline_s=20.0)))
+query("w04_hard_cycles")(lambda s, d: workloads.table(s, workloads.hard_cycles(s, d, pattern_s=5.0)))
+query("w06_ablation")(lambda s, d: workloads.table(s, workloads.ablation(s, d, ("vecknn",), 20)))
+query("w09_edge_labelled")(lambda s, d: workloads.table(s, workloads.edge_labelled(s, d, 10, 2)))
+query("w10_single_edges", f"SELECT n_edges, count(*) AS n FROM ({_top_sql(10)}) GROUP BY n_edges", "commerce")(lambda s, d: _answers(mine_topk(build("commerce", s, d), 10, max_edges=3)).groupBy("n_edges").agg(F.count(F.lit(1)).alias("n")))
+query("w12_degree_gate")(lambda s, d: workloads.table(s, workloads.degree_gate(s, d)))
+
 # streams
 _EV = "SELECT event_id, user_id, event_type, json_extract_string(props, '$.k')::BIGINT AS k, ts FROM events"
 query("stream_tumbling", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")(streams.tumbling)

@@ -63,16 +63,16 @@ def unsafe(g: LabeledGraph, cand: DataFrame, live: DataFrame, links: DataFrame,
     return cand.join(F.broadcast(all_kinds), ["pid", "u"]).join(good, ["pid", "u", "v"], "left").where("c IS NULL OR c < kinds").select("pid", "u", "v")
 
 
-def inherit_space(g: LabeledGraph, parents: DataFrame, children: dict[int, tuple[Pattern, int, Pattern]], spark: SparkSession) -> DataFrame:
+def inherit_space(g: LabeledGraph, parents: DataFrame, children: dict[int, tuple[Pattern, int, Pattern]], spark: SparkSession, filtered: bool = True) -> DataFrame:
     """cand(pid, u, v) of patterns grown by one edge, from the live candidates of those that they were grown from. parents:
     (pid, u, v); children: by pid the pattern, its parent's pid and its parent, whose vertices keep their numbers. A new vertex gets its
-    label's vertices, and the screen by neighbours is applied at the new edge's ends."""
+    label's vertices with enough neighbours of each kind; without a cascade to come, the edge's other end is screened alike."""
     of = spark.createDataFrame([(i, above) for i, (_, above, _) in children.items()], "child int, pid int")
     cand = parents.join(F.broadcast(of), "pid").select(F.col("child").alias("pid"), "u", "v")
     fresh = [(i, p.n - 1, p.vlabels[-1]) for i, (p, _, above) in children.items() if p.n > above.n]
     cand = cand.unionByName(label_lists(g, spark.createDataFrame(fresh, "pid int, u int, label string")))
     ends = new_ends(children)
-    touched = spark.createDataFrame([(i, u) for i, us in ends.items() for u in us], "pid int, u int")
+    touched = spark.createDataFrame([(i, u) for i, us in ends.items() for u in us if not filtered or u >= children[i][2].n], "pid int, u int")
     _, _, demands = pattern_tables(spark, {i: p for i, (p, _, _) in children.items()})
     asked = demands.join(F.broadcast(touched), ["pid", "u"], "left_semi")
     here = cand.join(F.broadcast(touched), ["pid", "u"], "left_semi")

@@ -3,51 +3,97 @@
 from __future__ import annotations
 
 import heapq
+import time
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType, StringType, StructType
 
-from ..functions.pattern import Pattern, from_code, grow, min_code, one_edge_more, pattern_name, single_edge, triple
+from ..functions.pattern import NO_LABEL, Pattern, code_and_order, code_text, from_code, grow, min_code, one_edge_more, orbits, pattern_name, single_edge, triple
+from ..functions.udfs import readable_name
 from ..operators import support
 from ..sources.graph import LabeledGraph
+from ..sources.scratch import cut
 from .topk import DEFAULTS, Board, Evaluator, MiningResult, _result, frequent_edges, mine_topk
 
+#: Patterns that are evaluated by one job, so that a deadline can end a level.
+BATCH = 256
 
-def mine_threshold(g: LabeledGraph, t: int, max_edges: int, **given) -> MiningResult:
-    """Every pattern with a support of at least t: level by level, each level one batch; support by arc consistency and a
-    search for each candidate that is left."""
+
+def mine_threshold(g: LabeledGraph, t: int, max_edges: int, deadline_s: float | None = None, **given) -> MiningResult:
+    """Every pattern with a support of at least t: level by level, each level in batches; support by arc consistency and a
+    search for each candidate that is left. After ``deadline_s`` what has been found is returned as partial."""
     options = DEFAULTS | {"variant": "pruned", "use_closed_form": False} | given
+    began, held = time.perf_counter(), g.prepared
+    g.prepare()
     rows = frequent_edges(g).where(F.col("isup") >= t).collect()
-    found = [(r["isup"], single_edge(r["label_a"], r["elabel"], r["label_b"])) for r in rows]
+    level = [(r["isup"], from_code(min_code(single_edge(r["label_a"], r["elabel"], r["label_b"])))) for r in rows]
     alphabet = {triple(r["label_a"], r["elabel"], r["label_b"]) for r in rows}
-    evaluator, board = Evaluator(g, options), Board(1 << 62, "any")
+    evaluator, board, status = Evaluator(g, options), Board(1 << 62, "any"), "complete"
     n = {"support_calls": 0, "seeds": 0, "levels": 1}
-    level = found
     for isup, p in level:
         board.add(isup, p)
-    while level and level[0][1].m < max_edges:
-        children = [from_code(c) for _, p in level for c in grow(min_code(p), alphabet)]
-        results = evaluator("support", [(c, t - 1, None) for c in children])
-        n["support_calls"] += len(children)
-        n["seeds"] += sum(r["seeds"] for r in results)
+    while level and level[0][1].m < max_edges and status == "complete":
+        children = [(from_code(c), p) for _, p in level for c in grow(min_code(p), alphabet)]
+        level = []
         n["levels"] += 1
-        level = [(r["support"], c) for c, r in zip(children, results, strict=True) if r["support"] >= t]
+        for at in range(0, len(children), BATCH):
+            if deadline_s is not None and time.perf_counter() - began > deadline_s:
+                status = "partial"
+                break
+            batch = children[at : at + BATCH]
+            results = evaluator("support", [(c, t - 1, p) for c, p in batch])
+            n["support_calls"] += len(batch)
+            n["seeds"] += sum(r["seeds"] for r in results)
+            level += [(r["support"], c) for (c, _), r in zip(batch, results, strict=True) if r["support"] >= t]
         for isup, p in level:
             board.add(isup, p)
-    return _result(g.edges.sparkSession, board, "complete", {}, n)
+    if not held:
+        g.release()
+    return _result(g.edges.sparkSession, board, status, {"total": time.perf_counter() - began}, n)
 
 
 def mine_fixed_size(g: LabeledGraph, t: int, m: int) -> DataFrame:
-    """(name, n_edges, isup) of the patterns with exactly m edges and a support of at least t. Up to three edges all
-    embeddings of a shape are enumerated for every labelling at once; larger ones are grown level by level."""
+    """(name, n_edges, isup) of the patterns with exactly m edges and a support of at least t, for undirected graphs without
+    edge labels. Up to three edges all embeddings of a shape are enumerated for every labelling at once; larger ones by
+    growing sets of m data edges, each told by its pattern's code."""
     if m <= 3:
         return support.enumerate_small(g, 3).where((F.col("n_edges") == m) & (F.col("isup") >= t))
-    return mine_threshold(g, t, m).answers.where(F.col("n_edges") == m).select("name", F.col("n_edges").cast("long").alias("n_edges"), "isup")
-
-
-def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int) -> MiningResult:
+    edge = F.struct(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b"))
+    sets = g.arcs.select(F.array(edge).alias("es")).distinct()
+    for _ in range(m - 1):
+        ends = F.array_distinct(F.flatten(F.transform("es", lambda e: F.array(e["a"], e["b"]))))
+        wider = sets.select("es", F.explode(ends).alias("src")).join(g.arcs.select("src", "dst"), "src").select("es", edge.alias("e"))
+        sets = cut(wider.where(~F.array_contains("es", F.col("e"))).select(F.array_sort(F.array_append("es", F.col("e"))).alias("es")).distinct(), "edge-sets")
+    label = g.vertices.select(F.col("vid").alias("v"), "label")
+    named = sets.withColumn("id", F.xxhash64("es")).select("id", "es", F.explode(F.array_distinct(F.flatten(F.transform("es", lambda e: F.array(e["a"], e["b"]))))).alias("v")).join(label, "v")
+    rows = named.groupBy("id", "es").agg(F.sort_array(F.collect_list(F.struct("v", "label"))).alias("vs"))  # m + 1 vertices at most
+    images = rows.select(coded("vs", "es").alias("c")).select("c.code", F.posexplode("c.images").alias("at", "v")).select("code", F.get(F.split(F.split_part("code", F.lit("|"), F.lit(2)), ","), F.col("at")).alias("orbit"), "v")
+    sizes = images.groupBy("code", "orbit").agg(F.count_distinct("v").alias("n")).groupBy("code").agg(F.min("n").alias("isup"))
+    return sizes.where(F.col("isup") >= t).select(readable_name(F.split_part("code", F.lit("|"), F.lit(1))).alias("name"), F.lit(m).cast("long").alias("n_edges"), "isup")
+
+
+@F.pandas_udf(StructType().add("code", StringType()).add("images", ArrayType(LongType())))
+def coded(vs: pd.Series, es: pd.Series) -> pd.DataFrame:
+    """A set of data edges as its pattern's code, followed by each vertex's orbit, and the data vertices in the code's order.
+    Symmetric vertices have the same images, so an orbit's are counted together."""
+    out = []
+    for own, edges in zip(vs, es, strict=True):
+        ids = [x["v"] for x in own]
+        at = {v: i for i, v in enumerate(ids)}
+        p = Pattern(tuple(x["label"] for x in own), tuple(sorted((min(at[e["a"]], at[e["b"]]), max(at[e["a"]], at[e["b"]]), NO_LABEL) for e in edges)))
+        code, order = code_and_order(p)
+        home = {u: o[0] for o in orbits(from_code(code)) for u in o}
+        out.append((f"{code_text(code)}|{','.join(str(home[u]) for u in range(p.n))}", [ids[u] for u in order]))
+    return pd.DataFrame(out, columns=["code", "images"])
+
+
+def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int, deadline_s: float | None = None) -> MiningResult:
     """The k best patterns grown from the core, with supports by full joins and the loose bound min(parent's support,
-    new edge's support)."""
+    new edge's support). Takes directed graphs as they are, and undirected ones as both directions of each edge, which their
+    arcs are. After ``deadline_s`` what has been found is returned as partial."""
+    began, status = time.perf_counter(), "complete"
     edges = {triple(r["label_a"], r["elabel"], r["label_b"]): r["isup"] for r in frequent_edges(g).collect()}
     board, waiting, seen, n = Board(k, "canonical"), [], set(), {"support_calls": 0, "generated": 0}
 
@@ -78,6 +124,9 @@ def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int) -> Mi
         board.add(value, core)
         push(core, value)
     while waiting:
+        if deadline_s is not None and time.perf_counter() - began > deadline_s:
+            status = "partial"
+            break
         batch = []
         while waiting and len(batch) < 16:
             bound, m, name, p = heapq.heappop(waiting)
@@ -89,7 +138,7 @@ def mine_core_join(g: LabeledGraph, core: Pattern, k: int, max_edges: int) -> Mi
             if isup > board.cut(p.m, name):
                 board.add(isup, p)
                 push(p, isup)
-    return _result(g.edges.sparkSession, board, "complete", {}, n)
+    return _result(g.edges.sparkSession, board, status, {"total": time.perf_counter() - began}, n)
 
 
 def best_edge(g: LabeledGraph) -> Pattern:

@@ -26,7 +26,7 @@ from ..sources.scratch import cut
 
 ANSWERS = "rank int, code string, name string, n_vertices int, n_edges int, isup long, vlabels array<string>, edges array<struct<i:int,j:int,elabel:string>>"
 METRICS = "phase string, name string, value double"
-DEFAULTS = {"variant": "full", "ties": "canonical", "core": None, "max_edges": None, "cascade_min_avg_degree": 3.0, "max_rounds": None, "fail_ratio_cut": 0.5, "use_orbits": True, "leaf_shortcut": None, "use_closed_form": True, "batch": 8, "tier": "auto", "deadline_s": None, "beam": 16, "start_bar": 0}
+DEFAULTS = {"variant": "full", "ties": "canonical", "core": None, "max_edges": None, "cascade_min_avg_degree": 3.0, "max_rounds": None, "fail_ratio_cut": 0.5, "use_orbits": True, "leaf_shortcut": None, "use_closed_form": True, "batch": 8, "tier": "auto", "deadline_s": None, "beam": 16, "start_bar": 0, "pattern_s": None}
 
 
 @dataclass
@@ -95,7 +95,7 @@ class Evaluator:
             parts.append(table.where(F.col("pid") == pid).select(F.lit(i).alias("pid"), "u", "v"))
         for table in {id(t): t for _, (t, _) in heirs.values()}.values():
             own = {i: (p, pid, next(q for q, (t, n) in self.kept.items() if t is table and n == pid)) for i, (p, (t, pid)) in heirs.items() if t is table}
-            cand = cut(space.inherit_space(self.g, table, own, self.spark), "inherited")
+            cand = cut(space.inherit_space(self.g, table, own, self.spark, filtered), "inherited")
             parts.append(cand)
             dead.append(space.initial_dead(self.g, cand, links, space.new_ends(own), self.spark))
         fresh = {i: p for i, p in patterns.items() if i not in known and i not in heirs}
@@ -121,7 +121,7 @@ class Evaluator:
             cand, _ = space.cascade(self.g, cand, links, self.options["max_rounds"], dead, bars)
         cand = cut(cand, "spaces")
         ceilings = {r["pid"]: r["ceiling"] for r in space.ceilings(cand, nodes).collect()}  # a row a pattern
-        out = [{"alive": ceilings[i] > bar, "ceiling": ceilings[i], "support": bar, "seeds": 0, "closed": False, "killed": 0, "touched": 0} for i, bar in bars.items()]
+        out = [{"alive": ceilings[i] > bar, "ceiling": ceilings[i], "support": bar, "seeds": 0, "closed": False, "partial": False, "killed": 0, "touched": 0} for i, bar in bars.items()]
         alive = {i: p for i, p in patterns.items() if out[i]["alive"]}
         self.kept.update({p: (cand, i) for i, p in alive.items()})
         if what == "bound":
@@ -212,7 +212,7 @@ def mine_topk(g: LabeledGraph, k: int, **given) -> MiningResult:
     support, leaf shortcut); ``ties`` any, canonical (by edges, then name) or all (needs max_edges); ``core`` a pattern
     that every answer contains; ``max_edges``; ``tier`` local, join or auto; ``batch`` patterns evaluated by one job (1
     gives the search's own order); ``deadline_s`` after which the answers so far are returned as partial; ``beam`` partial
-    embeddings of a seed that the join tier follows at first; ``start_bar`` a bound from below on the k-th support that is
+    embeddings of a seed that the join tier follows at first; ``pattern_s`` seconds after which one pattern's search is given up; ``start_bar`` a bound from below on the k-th support that is
     known already.
 
     A graph is undirected or directed; the patterns of a directed one have directed edges. A pattern's space is inherited
@@ -294,7 +294,7 @@ def _search(g: LabeledGraph, k: int, options: dict) -> MiningResult:
         core = from_code(min_code(options["core"]))
         seen.add(min_code(core))
         value = evaluator("support", [(core, 0, None)])[0]["support"]
-        if value:
+        if value > 0:
             board.add(value, core)
             push([(core, value)])
     status = "complete"
@@ -317,6 +317,8 @@ def _search(g: LabeledGraph, k: int, options: dict) -> MiningResult:
         for (name, p, _), r in zip(batch, results, strict=True):
             n["closed_form" if r["closed"] else "support_calls"] += 1
             n["seeds"] += r["seeds"]
+            if r["partial"]:
+                status = "partial"  # its support is a bound from below
             if r["support"] > board.cut(p.m, name):
                 board.add(r["support"], p)
                 grown.append((p, r["support"]))

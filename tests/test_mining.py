@@ -3,11 +3,12 @@ from itertools import combinations
 
 import pytest
 
-from patmine.functions.pattern import Pattern, contains, embeddings, from_code, parse_code
+from patmine.functions.pattern import AWAY, Pattern, contains, edge_between, embeddings, from_code, grow, min_code, parse_code, pattern_name, single_edge, triple
 from patmine.operators import space, support
-from patmine.operators.kernel import ShippedGraph, build_space, cascade, closed_form, find_witness, support_basic, support_bounded
+from patmine.operators.kernel import Counters, ShippedGraph, build_space, cascade, closed_form, find_witness, inherit_space, initial_dead, new_ends, overlap_support, support_basic, support_bounded
 from patmine.plans import baselines
-from patmine.plans.topk import frequent_edges, mine_topk
+from patmine.plans import topk as topk_module
+from patmine.plans.topk import DEFAULTS, Evaluator, frequent_edges, mine_topk
 from patmine.sources.graph import LabeledGraph
 from patmine.sources.recipes import RECIPES, build
 
@@ -212,3 +213,114 @@ def test_plans_prune_and_never_cross(spark):
         text = build(name, spark, SF).arcs._jdf.queryExecution().executedPlan().toString()
         assert "CartesianProduct" not in text and "NestedLoop" not in text, name
     assert "l_extendedprice" not in frequent_edges(g)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_fixed_size_by_edge_sets_equals_levels(spark):
+    g = random_graph(spark, 6, n=12, m=18, labels="AB")
+    want = {c: s for c, s in brute_supports(g, 4).items() if len(c) == 4 and s >= 2}
+    got = {r["name"]: r["isup"] for r in baselines.mine_fixed_size(g, 2, 4).collect()}
+    assert got == {pattern_name(from_code(c)): s for c, s in want.items()}
+
+
+@pytest.mark.parametrize("seed", [2, 8])
+def test_inherited_spaces_equal_new_ones(spark, seed):
+    """From a parent's live candidates and the new edge's ends on, the cascade ends in the same sets, and looks at less than twice
+    the arcs for each pattern edge."""
+    g = random_graph(spark, seed, n=24, m=60)
+    k, arcs = shipped(g), g.arcs.count()
+    alphabet = {triple(r["label_a"], r["elabel"], r["label_b"]) for r in frequent_edges(g).collect()}
+    level = [from_code(min_code(single_edge(*t))) for t in sorted(alphabet)]
+    for _ in range(2):
+        after = []
+        for p in level:
+            above = build_space(k, p)
+            if not cascade(k, above, None, 0):
+                continue
+            for code in grow(min_code(p), alphabet):
+                child = from_code(code)
+                s, new = inherit_space(k, above, child), build_space(k, child)
+                counters = Counters(k, s)
+                alive = cascade(k, s, initial_dead(s, counters, new_ends(p, child)), 0, counters)
+                assert alive == cascade(k, new, None, 0)
+                if alive:
+                    assert s.live == new.live
+                    after.append(child)
+                assert s.touched <= 2 * child.m * arcs
+        level = after[:40]
+
+
+def directed(spark, seed):
+    g = random_graph(spark, seed, n=14, m=30)
+    return LabeledGraph(g.vertices, g.edges, directed=True)
+
+
+def brute_directed(g, most):
+    label = {r["vid"]: r["label"] for r in g.vertices.collect()}
+    edges = [(r["a"], r["b"]) for r in g.edges.collect()]
+    found, level = {}, {frozenset([e]) for e in edges}
+    for _ in range(most):
+        for es in level:
+            ids = sorted({v for e in es for v in e})
+            at = {v: i for i, v in enumerate(ids)}
+            p = Pattern(tuple(label[v] for v in ids), tuple(sorted(edge_between(at[a], at[b], AWAY + "-") for a, b in es)))
+            code = min_code(p)
+            images = found.setdefault(code, [set() for _ in range(p.n)])
+            for f in embeddings(from_code(code), p):
+                for u, v in f.items():
+                    images[u].add(ids[v])
+        level = {es | {e} for es in level for e in edges if e not in es and any(x in f for f in es for x in e)}
+    return {c: min(map(len, images)) for c, images in found.items()}
+
+
+@pytest.mark.parametrize("tier", ["local", "join"])
+def test_directed_patterns_against_brute_force(spark, tier):
+    g = directed(spark, 5)
+    want = brute_directed(g, 3)
+    got = mine_topk(g, 5, max_edges=3, tier=tier, use_closed_form=False)
+    assert [x[5] for x in got.rows] == sorted(want.values(), reverse=True)[:5]
+    assert all(want[parse_code(x[1])] == x[5] for x in got.rows)
+
+
+@pytest.mark.parametrize("variant", ["pruned", "full"])
+def test_supports_by_joins(spark, variant):
+    g = random_graph(spark, 9, n=20, m=50)
+    k = shipped(g)
+    every = {0: P("ABC", (0, 1), (1, 2), (0, 2)), 1: P("ABAB", (0, 1), (1, 2), (2, 3)), 2: P("AAB", (0, 1), (1, 2))}
+    want = {i: support_basic(k, build_space(k, p), 0)[0] for i, p in every.items()}
+    for beam in (1, 16):
+        values, seeds, _ = space.supports(g, every, space.build_space(g, every, spark), dict.fromkeys(every, 0), variant == "full", beam=beam, least_seeds=3)
+        assert values == want and sum(seeds.values()) > 0
+    barred, _, _ = space.supports(g, every, space.build_space(g, every, spark), {i: n + 1 for i, n in want.items()}, variant == "full")
+    assert barred == {i: n + 1 for i, n in want.items()}
+
+
+def test_a_known_bar_changes_no_answer(spark):
+    g = random_graph(spark, 3)
+    plain = mine_topk(g, 8, max_edges=3)
+    for least in (1, plain.bar):
+        again = mine_topk(g, 8, max_edges=3, start_bar=least)
+        assert again.rows == plain.rows
+    assert again.counters["bounds"] <= plain.counters["bounds"]
+
+
+def test_tree_closed_form_and_hard_patterns(spark):
+    g = random_graph(spark, 12, n=30, m=70, labels="ABCD")
+    k = shipped(g)
+    for p in (P("ABCD", (0, 1), (1, 2), (2, 3)), P("BACD", (0, 1), (1, 2), (0, 3))):
+        assert closed_form(k, p) == support_basic(k, build_space(k, p), 0)[0] == support.closed_form(g, p).first()["isup"]
+    assert closed_form(k, P("ABCA", (0, 1), (1, 2), (2, 3))) is None
+    hard = Evaluator(g, DEFAULTS | {"pattern_s": -1.0})("support", [(P("ABCA", (0, 1), (1, 2), (2, 3)), 0, None)])[0]
+    assert hard["partial"] and hard["support"] <= hard["ceiling"]
+    with pytest.raises(ValueError, match="shipped"):
+        topk_module.MOST_SHIPPED_ARCS, kept = 3, topk_module.MOST_SHIPPED_ARCS
+        try:
+            mine_topk(g, 2, tier="local")
+        finally:
+            topk_module.MOST_SHIPPED_ARCS = kept
+
+
+def test_overlap_support_is_no_larger(spark, t1):
+    k = shipped(t1)
+    for p in (P("AB", (0, 1)), P("ABA", (0, 1), (1, 2)), P("ABAB", (0, 1), (1, 2), (2, 3))):
+        assert 0 < overlap_support(k, p) <= support_basic(k, build_space(k, p), 0)[0]
+    assert overlap_support(k, P("ABAB", (0, 1), (1, 2), (2, 3))) == 1
