@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import ctypes
 import gc
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark import StorageLevel, cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -87,8 +89,12 @@ def discard(*tables: DataFrame | None) -> None:
 
 
 def release(spark: SparkSession | None) -> None:
-    """Lets Spark's cleaner see which shuffles and broadcasts no plan refers to any more."""
+    """Lets Spark's cleaner see which shuffles and broadcasts no plan refers to any more, and gives the driver's freed memory
+    back."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # where the C library can
+        ctypes.CDLL(None).malloc_trim(0)
     if spark is not None and spark.sparkContext._jvm is not None:
         spark.sparkContext._jvm.System.gc()
 
