@@ -6,33 +6,39 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from patmine.llm import decontam, jaccard_tgm, kn_quality, mixing, sharding
-from patmine.llm.common import materialise, table
+from patmine.llm.common import materialise, release, table
 
 N_SHARDS = 24
+# each stage begins by letting go of what the one before has left: its shuffles, broadcasts and plans
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity under the trusted model their language's threshold allows."""
+    release(spark)
     return kn_quality.classify(docs, table(spark, sf_dir, "labels")).where("kept").select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of similar ones, that with the smallest identifier."""
+    release(spark)
     return jaccard_tgm.keep_one_of_each(docs)
 
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without the benchmark's passages; those that are mostly such passages go."""
+    release(spark)
     return decontam.decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mix: each taken document once for each time it is taken."""
+    release(spark)
     return mixing.mix_documents(docs)
 
 
 def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Contiguous shards of near-equal bytes: doc_id, size, text_crc32, law, shard, slot, grown_shard."""
+    release(spark)
     text = F.coalesce(F.col("text"), F.lit(""))
     slim = docs.select("doc_id", (F.octet_length(text) + 8).cast("long").alias("bytes"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32")).checkpoint()
     placed = sharding.shard_by_bytes(slim, N_SHARDS, F.col("bytes"), tie=F.col("text_crc32"))
