@@ -17,6 +17,8 @@ from .common import fresh, n_words
 #: Cells of a source, found in two steps of STEP comparisons.
 STEP = 32
 CELLS = STEP * STEP
+#: Sources whose cuts, 8 KB each, are broadcast; with more, none can be large enough to be hot but a few, and rows are joined.
+MOST_SOURCES = 1000
 MOST_EPOCHS = 3
 HASH_DIGITS = 13
 
@@ -55,8 +57,9 @@ def _with_cells(keyed: DataFrame) -> DataFrame:
     cuts = cuts.withColumn("__heads", F.transform(F.sequence(F.lit(STEP - 1), F.lit(CELLS - 2), F.lit(STEP)), lambda i: F.get(F.col("__cuts"), i)))
     coarse = F.size(F.filter("__heads", lambda c: c < F.col("__key")))
     fine = F.size(F.filter(F.slice("__cuts", coarse * STEP + 1, F.lit(STEP)), lambda c: c < F.col("__key")))
+    few = keyed.select("__null", "__src").distinct().count() <= MOST_SOURCES
     # a cut that equals its neighbours hides no row: equal keys fall into one cell
-    return keyed.join(cuts, ["__null", "__src"]).withColumn("__cell", (coarse * STEP + fine).cast("int")).drop("__cuts", "__heads")
+    return keyed.join(F.broadcast(cuts) if few else cuts, ["__null", "__src"]).withColumn("__cell", (coarse * STEP + fine).cast("int")).drop("__cuts", "__heads")
 
 
 def mix(df: DataFrame, size: Column, weight: Column, source_col: str = "source", id_col: str = "doc_id", whole_documents: bool = False, seed: str = "") -> DataFrame:
