@@ -1,7 +1,7 @@
 """Licence detection by ordered signature rules.
 
-Rules are regular expressions over normalised words, built from licence names, versions and phrase frames. A keyword
-prefilter first keeps texts that hold any keyword at all, then rules whose own keyword the text holds; only those run.
+Rules are regular expressions over normalised words: hand-written signatures, and the Creative Commons licences by their
+parts and versions. A keyword prefilter first keeps texts that hold any keyword at all, then rules whose own keyword the text holds; only those run.
 Detections that lie inside another detection's words are suppressed, and of detections over the same words the rule that
 comes first wins; base phrases are exempt. Everything happens inside one row, so the operator has no shuffle.
 """
@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import ALNUM_WORD, ascii_lower, fresh, settled
+from .license_signatures import signatures
 
 #: Base phrases and their labels: fixed values.
 BASE = (
@@ -23,89 +24,9 @@ BASE = (
     ("cc by nc", "cc-by-nc"),
 )
 
-#: label, names as normalised words (a regular expression over single-spaced words), keyword of the prefilter
-FAMILIES = (
-    ("mit", "(?:the )?(?:mit|expat|x11)", "mit|expat|x11"),
-    ("mit-0", "mit (?:0|no attribution)", "mit"),
-    ("apache-1.1", "apache(?: software)? license(?: version)? 1 1", "apache"),
-    ("apache-1.0", "apache(?: software)? license(?: version)? 1 0", "apache"),
-    ("apache-2", "apache(?: software)?(?: license)?(?: version| v)? ?2(?: 0)?", "apache"),
-    ("bsd-2-clause", "(?:simplified bsd|freebsd|bsd 2(?: clause)?|2 clause bsd)", "bsd"),
-    ("bsd-3-clause", "(?:new bsd|modified bsd|revised bsd|bsd 3(?: clause)?|3 clause bsd)", "bsd"),
-    ("bsd-4-clause", "(?:original bsd|bsd 4(?: clause)?|4 clause bsd)", "bsd"),
-    ("0bsd", "(?:0bsd|zero clause bsd)", "bsd"),
-    ("gpl-1", "(?:gnu )?(?:general public license|gpl)(?: version| v)? ?1(?: 0)?", "gpl|general public"),
-    ("gpl-2", "(?:gnu )?(?:general public license|gpl)(?: version| v)? ?2(?: 0)?", "gpl|general public"),
-    ("gpl-3", "(?:gnu )?(?:general public license|gpl)(?: version| v)? ?3(?: 0)?", "gpl|general public"),
-    ("lgpl-2", "(?:gnu )?(?:library general public license|lgpl)(?: version| v)? ?2(?: 0)?", "gpl|general public"),
-    ("lgpl-2.1", "(?:gnu )?(?:lesser general public license|lgpl)(?: version| v)? ?2 1", "gpl|general public"),
-    ("lgpl-3", "(?:gnu )?(?:lesser general public license|lgpl)(?: version| v)? ?3(?: 0)?", "gpl|general public"),
-    ("agpl-3", "(?:gnu )?(?:affero general public license|agpl)(?: version| v)? ?3(?: 0)?", "agpl|affero"),
-    ("fdl-1", "(?:gnu )?(?:free documentation license|gfdl|fdl)(?:(?: version| v)? ?1(?: [123])?)?", "fdl|free documentation"),
-    ("mpl-1.1", "(?:mozilla public license|mpl)(?: version| v)? ?1 1", "mpl|mozilla"),
-    ("mpl-2", "(?:mozilla public license|mpl)(?: version| v)? ?2(?: 0)?", "mpl|mozilla"),
-    ("epl-1", "(?:eclipse public license|epl)(?: version| v)? ?1(?: 0)?", "epl|eclipse"),
-    ("epl-2", "(?:eclipse public license|epl)(?: version| v)? ?2(?: 0)?", "epl|eclipse"),
-    ("eupl", "(?:european union public licen[cs]e|eupl)(?:(?: version| v)? ?1 [012])?", "eupl|european union"),
-    ("cddl-1", "(?:common development and distribution license|cddl)(?:(?: version| v)? ?1(?: [01])?)?", "cddl|common development"),
-    ("cpl-1", "(?:common public license|cpl)(?: version| v)? ?1(?: 0)?", "cpl|common public"),
-    ("artistic-2", "artistic license(?: version)? 2(?: 0)?", "artistic"),
-    ("artistic-1", "artistic license(?: version)? 1(?: 0)?", "artistic"),
-    ("isc", "isc", "isc"),
-    ("zlib", "(?:zlib|libpng)", "zlib|libpng"),
-    ("boost-1", "boost(?: software)? license(?:(?: version)? 1(?: 0)?)?", "boost"),
-    ("unlicense", "(?:the )?unlicense", "unlicense"),
-    ("wtfpl", "(?:wtfpl|do what the fuck you want to public license)", "wtfpl|do what the"),
-    ("ms-pl", "(?:microsoft public license|ms pl)", "ms pl|microsoft public"),
-    ("ms-rl", "(?:microsoft reciprocal license|ms rl)", "ms rl|microsoft reciprocal"),
-    ("python-2", "(?:python software foundation license|psf license|python license)(?: version)?(?: 2(?: 0)?)?", "python|psf"),
-    ("php-3", "php license(?: version)?(?: 3(?: 01?)?)?", "php"),
-    ("ruby", "ruby license", "ruby"),
-    ("vim", "vim license", "vim"),
-    ("postgresql", "postgresql license", "postgresql"),
-    ("openssl", "openssl license", "openssl"),
-    ("ofl-1.1", "(?:sil open font license|open font license|ofl)(?:(?: version)? 1 [01])?", "ofl|open font"),
-    ("odbl-1", "(?:open database license|odbl)(?:(?: version| v)? ?1(?: 0)?)?", "odbl|open database"),
-    ("odc-by-1", "(?:open data commons attribution license|odc by)(?:(?: version| v)? ?1(?: 0)?)?", "odc by|open data commons"),
-    ("pddl-1", "(?:public domain dedication and license|pddl)(?:(?: version| v)? ?1(?: 0)?)?", "pddl|public domain dedication"),
-    ("cc0-1", "(?:cc0|cc zero|creative commons zero)(?:(?: version| v)? ?1(?: 0)?)?", "cc0|cc zero|commons zero"),
-    ("json", "json license", "json"),
-    ("ncsa", "(?:university of illinois ncsa|ncsa open source)", "ncsa"),
-    ("upl-1", "(?:universal permissive license|upl)(?:(?: version)? ?1(?: 0)?)?", "upl|universal permissive"),
-    ("bsl-1.1", "(?:business source license|busl)(?:(?: version)? 1 1)?", "busl|business source"),
-    ("sspl-1", "(?:server side public license|sspl)(?:(?: version| v)? ?1)?", "sspl|server side"),
-    ("elastic-2", "elastic license(?: version)?(?: 2(?: 0)?)?", "elastic"),
-    ("osl-3", "(?:open software license|osl)(?:(?: version)? ?3(?: 0)?)?", "osl|open software"),
-    ("afl-3", "(?:academic free license|afl)(?:(?: version)? ?3(?: 0)?)?", "afl|academic free"),
-)
-
-#: phrase frames around a name, with the confidence of a hit
-FRAMES = (
-    ("(?:licensed|released|distributed|published|available|provided|redistributed) under (?:the )?(?:terms (?:and conditions )?of (?:the )?)?{}(?: licen[cs]e)?", 1.0),
-    ("(?:subject to|governed by|covered by) (?:the )?(?:terms (?:and conditions )?of (?:the )?)?{}(?: licen[cs]e)?", 0.95),
-    ("spdx license identifier {}(?: only| or later)?", 1.0),
-    ("licen[cs]e {}", 0.8),
-    ("{} licen[cs]e", 0.9),
-    ("{} or (?:any )?later(?: version)?", 0.85),
-)
-
 CC_PARTS = (("by", "attribution"), ("nc", "non ?commercial"), ("sa", "share ?alike"), ("nd", "no ?deriv(?:ative)?s?(?: works)?"))
 CC_KINDS = (("by",), ("by", "sa"), ("by", "nc"), ("by", "nd"), ("by", "nc", "sa"), ("by", "nc", "nd"))
 
-#: notices that name no licence family
-NOTICES = (
-    ("all-rights-reserved", "all rights reserved", "reserved", 0.7),
-    ("public-domain", "(?:released (?:in)?to|dedicated to|placed (?:in)?to?|in) the public domain", "public domain", 0.8),
-    ("copyright-notice", "copyright (?:c )?(?:19|20)[0-9]{2}(?: (?:19|20)[0-9]{2})?", "copyright", 0.5),
-    ("proprietary", "proprietary and confidential", "proprietary", 0.8),
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy", "permission", 1.0),
-    ("isc", "permission to use copy modify and or distribute this software for any purpose", "permission", 0.9),
-    ("bsd", "redistribution and use in source and binary forms with or without modification", "redistribution", 0.9),
-    ("gpl", "free software you can redistribute it and or modify it under the terms", "redistribute", 0.9),
-    ("unlicense", "free and unencumbered software released into the public domain", "unencumbered", 1.0),
-    ("no-warranty", "(?:the software is )?provided as is without warranty of any kind", "warranty", 0.6),
-)
-
 
 def rules() -> list[dict]:
     """All rules in order of priority, first ones first: label, keywords (any of them must occur), regex, weight, base."""
@@ -117,14 +38,12 @@ def rules() -> list[dict]:
             tail = f" {version}(?: 0)?" if version else ""
             stamp = f"{label}-{version.replace(' ', '.')}" if version else label
             found += [(stamp, "cc by", f"{short}{tail}", 0.9, False), (stamp, "creative commons", f"{long}{tail}(?: (?:international|unported|generic))?(?: licen[cs]e)?", 1.0, False)]
-    for frame, weight in FRAMES:
-        found += [(label, keyword, frame.format(f"(?:{name})"), weight, False) for label, name, keyword in FAMILIES]
-    found += [(label, keyword, regex, weight, False) for label, regex, keyword, weight in NOTICES]
+    found += [(label, keywords, regex, weight, False) for label, keywords, weight, regex in signatures()]
     return [{"label": a, "keywords": k.split("|"), "regex": f"(?<![^ ]){r}(?![^ ])", "weight": w, "base": b, "priority": i} for i, (a, k, r, w, b) in enumerate(found)]
 
 
-#: Each frame, name with its frame, and notice above holds one of these, or the two words of SHORT.
-ANY_KEYWORD = ("licen", "creative", "spdx", "copyright", "reserved", "public domain", "permission", "redistribut", "unencumbered", "warranty", "proprietary", "d under ", "available under ", "subject to ", "governed by ", "covered by ", "later")
+#: Every signature above holds one of these, or the two words of SHORT.
+ANY_KEYWORD = ("licen", "spdx", "copyright", "reserved", "public domain", "publicdomain", "permission", "redistribut", "unencumbered", "warranty", "proprietary", "d under ", "clause bsd", "original bsd", "new bsd", "modified bsd", "revised bsd", "simplified bsd", "mozilla org mpl", "datenlizenz", "available under ", "acknowledg", "apache software foundation", "contributors may be used", "gpl", "creative commons", "perl itself", "altered source versions", "do what the fuck", "cc0", "openssl project", "independent jpeg group", "used for good not evil", "unauthorized ", "be reproduced", "be copied", "be redistributed", "be distributed", "nasa open source", "mulan psl", "commons clause", "as far as i am concerned", "non commercial", "noncommercial", "personal use only", "for research ", "reuse allowed", "free to use", "see copying", "see the copying", "see file copying", "see the file copying", "terms of use", "derechos", "droits", "rechte vorbehalten")
 SHORT = r"cc[^0-9a-z]+by"
 
 _RULE_TYPE = "array<struct<label:string,keywords:array<string>,regex:string,weight:double,base:boolean,priority:int>>"
@@ -144,8 +63,8 @@ def _hits(norm: Column, rule: Column) -> Column:
 def scan_licenses(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Adds n_words, n_base, first_word, last_word, base_labels, labels and score.
 
-    A null text counts as empty: no words, no labels (empty strings), null places, score 0. Repeated rows get equal
-    results; an empty table gives an empty result. Input columns named like an output column are replaced.
+    A null text counts as empty: no words, no labels (empty strings), null places, score 0. Of detections over the same words
+    the earliest rule's label stands; texts are scanned whole, whatever their length. Repeated rows get equal results; an empty table gives an empty result. Input columns named like an output column are replaced.
     """
     table = F.from_json(F.lit(json.dumps(rules())), _RULE_TYPE)
     text = F.coalesce(F.col(text_col), F.lit(""))

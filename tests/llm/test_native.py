@@ -7,7 +7,7 @@ from collections import Counter, defaultdict
 import pytest
 from pyspark.sql import functions as F
 
-from patmine.llm import entry, license_scan, llr_rules, mixing, sharding
+from patmine.llm import entry, license_scan, license_signatures, llr_rules, mixing, sharding
 from patmine.llm.common import n_words
 
 SF = "/root/testdata/sf0.001"
@@ -167,7 +167,41 @@ def test_licenses(spark, odd_docs, which):
 def test_rule_table_is_large_and_ordered():
     found = license_scan.rules()
     assert len(found) > 300 and [r["priority"] for r in found] == list(range(len(found)))
-    assert all(any(re.search(k.replace("?", ""), "x") is None for k in r["keywords"]) for r in found)
+    assert len({x[3] for x in license_signatures.signatures()}) == len(license_signatures.signatures())
+    assert len(license_signatures.signatures()) > 240 and all(0 < r["weight"] <= 1 for r in found)
+
+
+def test_every_rule_passes_its_own_gates():
+    """Texts made from each rule's regular expression hold one of its keywords and one of all, so no gate hides a match."""
+    from hypothesis import HealthCheck, given, settings
+    from hypothesis import strategies as st
+
+    def check(rule):
+        body = rule["regex"].removeprefix("(?<![^ ])").removesuffix("(?![^ ])")
+
+        @settings(max_examples=12, deadline=None, database=None, suppress_health_check=list(HealthCheck))
+        @given(st.from_regex(body, fullmatch=True, alphabet=st.characters(max_codepoint=0x17F, categories=["Ll", "Nd", "Zs"])))
+        def one(text):
+            text = " ".join(text.split())
+            if re.search(rule["regex"], text) is None:
+                return
+            assert any(k in text for k in rule["keywords"]), (rule, text)
+            assert any(k in text for k in license_scan.ANY_KEYWORD) or re.search(license_scan.SHORT, text), (rule, text)
+
+        one()
+
+    for rule in license_scan.rules():
+        check(rule)
+
+
+@pytest.mark.parametrize(("text", "label"), [
+    ("Licensed under the GNU General Public License.", "gpl"), ("This is licensed under GPLv3", "gpl-3"), ("released under the BSD License", "bsd"), ("Licensed under the Apache License, Version 2.0 (the License)", "apache-2"),
+    ("SPDX-License-Identifier: MIT", "mit"), ("https://creativecommons.org/licenses/by-nc-sa/4.0/", "cc-by-nc-sa"), ("GNU Lesser General Public License v2.1", "lgpl-2.1"), ("under the MIT license", "mit"), ("All rights reserved.", "all-rights-reserved"),
+    ("This is free and unencumbered software released into the public domain.", "unlicense"), ("Mozilla Public License 2.0", "mpl-2"), ("CC BY-SA 4.0", "cc-by-sa-4"),
+])
+def test_common_statements_are_found(spark, text, label):
+    row = license_scan.scan_licenses(spark.createDataFrame([(f"Some words. {text} More words.",)], "text string")).first()
+    assert label in row["labels"].split(","), row["labels"]
 
 
 def test_registered_queries_cover_every_document(spark):
