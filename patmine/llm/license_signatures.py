@@ -195,7 +195,7 @@ ms-rl | microsoft reciprocal | 1.0 | microsoft reciprocal licen[cs]e(?: ms rl)?
 ms-rl | ms rl | 0.9 | (?:licensed under (?:the )?|spdx license identifier )ms rl
 ms-eula | microsoft software | 0.7 | microsoft software licen[cs]e terms
 python-2 | python|psf | 1.0 | (?:python software foundation|psf) licen[cs]e(?: agreement)?(?:(?: version| v)? ?2(?: 0)?)?
-python-2 | python | 1.0 | spdx license identifier (?:python 2 0|psf 2 0)
+python-2 | python|psf | 1.0 | spdx license identifier (?:python 2 0|psf 2 0)
 python-2 | python | 0.8 | (?:licensed|released|distributed) under (?:the )?(?:same licen[cs]e as python|python licen[cs]e)
 php-3 | php | 1.0 | php licen[cs]e(?:(?: version| v)? ?3(?: 01?)?)?
 php-3 | php | 1.0 | spdx license identifier php 3 01?
