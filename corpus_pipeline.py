@@ -15,7 +15,7 @@ N_SHARDS = 24
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity under the trusted model their language's threshold allows."""
     release(spark)
-    return kn_quality.classify(docs, table(spark, sf_dir, "labels")).where("kept").select(*docs.columns)
+    return kn_quality.keep(docs, table(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
