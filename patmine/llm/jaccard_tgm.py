@@ -103,9 +103,6 @@ class Bitmap:
     def __init__(self, bits: int, slots: np.ndarray):
         self.bits, self.slots = bits, slots
 
-    def __contains__(self, numbers: np.ndarray) -> bool:
-        return bool(self.holds(numbers).any())
-
     def holds(self, numbers: np.ndarray) -> np.ndarray:
         spot = folded(numbers, self.bits)
         return (self.slots[spot >> 6] >> (spot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
