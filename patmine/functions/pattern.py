@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import sys
+import types
 from collections import Counter
 from dataclasses import dataclass, field
-from functools import lru_cache
 from itertools import permutations
 
 NO_LABEL = "-"
 #: Marks in front of a directed edge's label: it leaves, or enters, the vertex from which it is looked at.
 AWAY, HERE = "\u2192", "\u2190"
+#: Codes that a process remembers.
+MOST_CODES = 200_000
 Tuple5 = tuple[int, int, str, str, str]
 
 
@@ -129,8 +132,21 @@ def code_and_order(p: Pattern) -> tuple[tuple[Tuple5, ...], tuple[int, ...]]:
     return _min_code(p, True)
 
 
-@lru_cache(maxsize=200_000)
+def _known() -> dict:
+    """Codes that this process has worked out; they stay behind when the functions here travel to a worker."""
+    return sys.modules.setdefault("patmine_known_codes", types.ModuleType("patmine_known_codes")).__dict__.setdefault("codes", {})
+
+
 def _min_code(p: Pattern, leaf_shortcut: bool) -> tuple[tuple[Tuple5, ...], tuple[int, ...]]:
+    known, key = _known(), (p.vlabels, p.edges, leaf_shortcut)
+    if key not in known:
+        if len(known) >= MOST_CODES:
+            known.clear()
+        known[key] = _walked_code(p, leaf_shortcut)
+    return known[key]
+
+
+def _walked_code(p: Pattern, leaf_shortcut: bool) -> tuple[tuple[Tuple5, ...], tuple[int, ...]]:
     walks = _starts(p)
     w = walks[0]
     code = [(0, 1, p.vlabels[w.at[0]], next(e for v, e in p.near(w.at[0]) if v == w.at[1]), p.vlabels[w.at[1]])]

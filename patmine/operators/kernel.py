@@ -346,16 +346,18 @@ class Spaces:
         self.most, self.size, self.held = most, 0, OrderedDict()
 
     def keep(self, s: Space) -> None:
-        self.size += sum(map(len, s.live)) - sum(map(len, self.held.pop(s.pattern, ())))
-        self.held[s.pattern] = [frozenset(x) for x in s.live]
+        key = s.pattern.vlabels, s.pattern.edges  # plain values: the class itself may have travelled anew
+        self.size += sum(map(len, s.live)) - sum(map(len, self.held.pop(key, ())))
+        self.held[key] = [frozenset(x) for x in s.live]
         while self.size > self.most and len(self.held) > 1:
             self.size -= sum(map(len, self.held.popitem(last=False)[1]))
 
     def get(self, p: Pattern) -> Space | None:
-        if p not in self.held:
+        key = p.vlabels, p.edges
+        if key not in self.held:
             return None
-        self.held.move_to_end(p)
-        return Space(p, [set(x) for x in self.held[p]], [set() for _ in range(p.n)])
+        self.held.move_to_end(key)
+        return Space(p, [set(x) for x in self.held[key]], [set() for _ in range(p.n)])
 
 
 def evaluate(g: ShippedGraph, p: Pattern, bar: int, what: str, options: dict, parent: Pattern | None = None, spaces: Spaces | None = None) -> dict:
