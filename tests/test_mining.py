@@ -324,3 +324,27 @@ def test_overlap_support_is_no_larger(spark, t1):
     for p in (P("AB", (0, 1)), P("ABA", (0, 1), (1, 2)), P("ABAB", (0, 1), (1, 2), (2, 3))):
         assert 0 < overlap_support(k, p) <= support_basic(k, build_space(k, p), 0)[0]
     assert overlap_support(k, P("ABAB", (0, 1), (1, 2), (2, 3))) == 1
+
+
+def test_wedges_without_pairs(spark):
+    """Brute force on a small graph; and a centre of 300,000 leaves, whose 9e10 pairs nobody can build."""
+    from itertools import permutations
+
+    rng = random.Random(5)
+    labels = {v: rng.choice("ABC") for v in range(30)}
+    pairs = sorted({tuple(sorted(rng.sample(range(30), 2))) for _ in range(60)})
+    near = {v: [b if a == v else a for a, b in pairs if v in (a, b)] for v in labels}
+    images, n = {}, {}
+    for c, others in near.items():
+        for x, y in permutations(others, 2):
+            if labels[x] <= labels[y]:
+                name = f"wedge({labels[x]},{labels[c]},{labels[y]})"
+                n[name] = n.get(name, 0) + 1
+                for s, v in zip(images.setdefault(name, (set(), set(), set())), (x, c, y), strict=True):
+                    s.add(v)
+    g = LabeledGraph(spark.createDataFrame(list(labels.items()), "vid long, label string"), spark.createDataFrame([(a, b, "-") for a, b in pairs], "a long, b long, elabel string"))
+    got = {r["name"]: (r["isup"], r["n_embeddings"]) for r in support.enumerate_shape(g, "wedge").collect()}
+    assert got == {name: (min(map(len, s)), n[name]) for name, s in images.items()}
+    leaves = spark.range(1, 300_001)
+    star = LabeledGraph(leaves.selectExpr("id AS vid", "'L' AS label").union(spark.sql("SELECT 0L, 'C'")), leaves.selectExpr("0L AS a", "id AS b", "'-' AS elabel"))
+    assert [(r["name"], r["isup"], r["n_embeddings"]) for r in support.enumerate_shape(star, "wedge").collect()] == [("wedge(L,C,L)", 1, 300_000 * 299_999)]
