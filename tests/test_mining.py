@@ -348,3 +348,27 @@ def test_wedges_without_pairs(spark):
     leaves = spark.range(1, 300_001)
     star = LabeledGraph(leaves.selectExpr("id AS vid", "'L' AS label").union(spark.sql("SELECT 0L, 'C'")), leaves.selectExpr("0L AS a", "id AS b", "'-' AS elabel"))
     assert [(r["name"], r["isup"], r["n_embeddings"]) for r in support.enumerate_shape(star, "wedge").collect()] == [("wedge(L,C,L)", 1, 300_000 * 299_999)]
+
+
+@pytest.mark.parametrize("kind", ["undirected", "directed"])
+def test_shipped_arrays_hold_the_arcs(spark, kind):
+    """What is sent to the tasks takes a few bytes an arc, holds the same neighbours as the arcs, and gives a trace like theirs."""
+    from pyspark import cloudpickle
+
+    from patmine.operators.kernel import ship
+    from patmine.plans.topk import bounds
+
+    g = directed(spark, 5) if kind == "directed" else random_graph(spark, 5, n=60, m=700)
+    k, rows = ship(g), list(map(tuple, g.sights.collect()))
+    want = {}
+    for src, _, e, dst, label in rows:
+        want.setdefault((src, (e, label)), set()).add(dst)
+    assert {key: set(k.near(*key)) for key in want} == want and len(k.dst) == sum(map(len, want.values()))
+    if kind == "undirected":
+        assert len(cloudpickle.dumps(k)) < 30 * len(rows) + 60_000
+        a, b, c = sorted({r[1] for r in rows})[:3]
+        p = P((a, b, c), (0, 1), (0, 2), (1, 2))
+        s = build_space(k, p)
+        if cascade(k, s, None, 0):
+            support_bounded(k, s, 0, keep_trace=True)
+        assert list(map(tuple, bounds(g, p).collect())) == s.trace
