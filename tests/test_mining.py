@@ -372,3 +372,16 @@ def test_shipped_arrays_hold_the_arcs(spark, kind):
         if cascade(k, s, None, 0):
             support_bounded(k, s, 0, keep_trace=True)
         assert list(map(tuple, bounds(g, p).collect())) == s.trace
+
+
+@pytest.mark.parametrize("shape", ["tri", "path"])
+def test_shapes_by_search_are_those_by_joins(spark, shape):
+    """No plan of all embeddings: the same rows from a witness for each image."""
+    from patmine.operators.methods import _searched
+
+    g = random_graph(spark, 11, n=18, m=50)
+    want = sorted(map(tuple, support.enumerate_shape(g, shape).drop("n_embeddings").collect()))
+    assert sorted(map(tuple, _searched(g, shape).collect())) == want
+    core = baselines.best_edge(g)
+    joins, search = (baselines.mine_core_join(g, core, 8, 3, search=x).rows for x in (False, True))
+    assert [r[2:6] for r in joins] == [r[2:6] for r in search]
