@@ -35,8 +35,10 @@ PERCENT = 80
 GROUP = 128
 #: Queries that meet one copy of a group at a time.
 QUERIES = 1024
-#: Rounds in which only components' leaders ask; they save work in large families and decide nothing.
-LEADER_ROUNDS = 1
+#: Where a component has more members than this, its leader asks first; that saves work in large families and decides nothing.
+LARGE = 32 * GROUP
+#: Edges of which one task finds the components, in a few dozen bytes each; more of them are joined in rounds.
+MOST_IN_TASK = 1_000_000
 #: Bits for each wanted row in the bitmap that says whose sets are sent, and the most bits it may have.
 BITS_EACH, MOST_BITS = 16, 27
 #: One document in SAMPLE shows which tokens are frequent; it decides the order of tokens only, never a result.
@@ -193,9 +195,35 @@ def _parted(members: DataFrame) -> DataFrame:
     return members.join(sizes, "m").select("m", "nid", "c", F.pmod(F.xxhash64("nid", F.lit(7)), parts).cast("int").alias("part"))
 
 
+def _least_reached(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The nodes of the edges, and for each the least one of its component. Roots take the least root that an edge leads to, and
+    all nodes then their root's."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y, root = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        p, q = root[x], root[y]
+        apart = p != q
+        if not apart.any():
+            return nodes, nodes[root]
+        x, y, p, q = x[apart], y[apart], p[apart], q[apart]
+        np.minimum.at(root, np.maximum(p, q), np.minimum(p, q))
+        while not np.array_equal(root, above := root[root]):
+            root = above
+
+
+def _unite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    ends = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)]]
+    for batch in batches:
+        for i in (0, 1):
+            ends[i].append(batch.column(i).to_numpy())
+    yield from _portions(list(_least_reached(*map(np.concatenate, ends))), ["nid", "comp"])
+
+
 def components(edges: DataFrame) -> DataFrame:
-    """(nid, comp) for every node of the edges (a, b): comp is the component's least number. Labels go to neighbours and then
-    jump to their own labels, so long chains take few rounds."""
+    """(nid, comp) for every node of the edges (a, b): comp is the component's least number. A task takes all edges where they
+    are few. Otherwise labels go to neighbours and then jump to their own labels, so long chains take few rounds."""
+    if edges.where("a <> b").count() <= MOST_IN_TASK:
+        return materialise(edges.where("a <> b").select("a", "b").coalesce(1).mapInArrow(_unite, "nid long, comp long"), "labels", True)
     both = hold(edges.where("a <> b").select("a", "b").union(edges.where("a <> b").select("b", "a")).distinct())
     labels = materialise(both.groupBy("a").agg(F.min("b").alias("x")).select(F.col("a").alias("nid"), F.least("a", "x").alias("comp")), "labels", True)
     held = [both, labels]
@@ -383,15 +411,15 @@ def _labelled(slim: DataFrame, marks: dict[str, Column] | None = None) -> tuple[
     placed = materialise(placed.withColumn("g", F.xxhash64("comp", part)), "placed", True)
     postings = materialise(shared_prefixes(nodes), "postings")
     edges, labels, spent = first_edges, families, [first_edges, families, placed, postings, member_sets, nodes]
-    for known in [member_sets] * LEADER_ROUNDS + [None]:  # leaders first; then every node asks, whatever they left
+    large = placed.where(F.col("size") > LARGE).limit(1).count()
+    for known in [member_sets, None] if large else [None]:  # leaders first; then every node asks, whatever they left
         late = cross_links(postings, placed, nodes, slim, heavy, known, spent)
         if late is not None and late.count():
             edges, labels = edges.union(late), components(edges.union(late))
             placed = relabelled(placed, labels) if known is not None else placed
             spent += [late, labels, placed]
     names = materialise(nodes.select("nid", "rep"), "node-names", True)
-    labels = materialise(labels, "node-labels", True)
-    discard(*spent)  # what is held can be computed again as long as the written tables stay
+    discard(*[df for df in spent if df is not labels])  # what is held can be computed again as long as the written tables stay
     return rows, names, labels
 
 
