@@ -385,3 +385,93 @@ def test_shapes_by_search_are_those_by_joins(spark, shape):
     core = baselines.best_edge(g)
     joins, search = (baselines.mine_core_join(g, core, 8, 3, search=x).rows for x in (False, True))
     assert [r[2:6] for r in joins] == [r[2:6] for r in search]
+
+
+def test_many_deaths_at_once_leave_the_same_candidates(spark, monkeypatch):
+    """A cascade that tells the neighbours of many dead candidates together leaves what one death at a time leaves, also where
+    neighbours are alike and where the space is inherited."""
+    from patmine.operators import kernel
+
+    for seed in (3, 4, 5, 6):
+        g = shipped(random_graph(spark, seed, n=40, m=60))
+        parent, child = P("ABA", (0, 1), (1, 2)), P("ABAB", (0, 1), (1, 2), (0, 3))
+        same = P("AAAB", (0, 1), (0, 2), (1, 2), (2, 3))
+        left = []
+        for many in (1, 1 << 30):
+            monkeypatch.setattr(kernel, "MANY_DEATHS", many)
+            for p in (parent, same):
+                s = build_space(g, p, nlf=False)
+                cascade(g, s, None, -1)
+                left.append((many, s.live, s.killed))
+            above = build_space(g, parent)
+            cascade(g, above, None, -1)
+            s = inherit_space(g, above, child)
+            counters = Counters(g, s)
+            cascade(g, s, initial_dead(s, counters, new_ends(parent, child)), -1, counters)
+            left.append((many, s.live, s.killed))
+        assert [x[1:] for x in left[:3]] == [x[1:] for x in left[3:]]
+
+
+def test_waves_of_deaths_make_no_neighbour_sets(spark):
+    """A large wave is counted down in arrays; the neighbours of its thousands of dead are never put into sets."""
+    n = 600
+    rows = [(i, "A", "-", n + i, "B") for i in range(n)] + [(n + i, "B", "-", i, "A") for i in range(n)]
+    rows += [(n + i, "B", "-", 2 * n + i, "C") for i in range(n)] + [(2 * n + i, "C", "-", n + i, "B") for i in range(n)]
+    rows += [(2 * n, "C", "-", 3 * n, "D"), (3 * n, "D", "-", 2 * n, "C")]
+    g = ShippedGraph(rows)
+    s = build_space(g, P("ABCD", (0, 1), (1, 2), (2, 3)), nlf=False)
+    assert cascade(g, s, None, 0) and [len(x) for x in s.live] == [1, 1, 1, 1] and len(g.sets) < 100
+
+
+def test_label_triples_from_arrays(spark):
+    """The supports of single edges that a shipped graph tells are those of the table, directed or not, also without edges."""
+    from patmine.operators.kernel import ship
+
+    empty = LabeledGraph(spark.createDataFrame([], "vid long, label string"), spark.createDataFrame([], "a long, b long, elabel string"))
+    for g in (random_graph(spark, 7, elabels="xy"), directed(spark, 5), empty):
+        want = sorted((r["isup"], r["label_a"], r["elabel"], r["label_b"]) for r in frequent_edges(g).collect())
+        assert sorted(ship(g).triples()) == want == sorted(ship(g).renumbered().triples())
+
+
+def test_edges_without_a_vertex_are_not_shipped(spark):
+    from patmine.operators.kernel import ship
+
+    v = spark.createDataFrame([(1, "A"), (2, "B"), (9, "B")], "vid long, label string")
+    g = LabeledGraph(v, spark.createDataFrame([(1, 2, "-"), (1, 5, "-"), (0, 9, "-")], "a long, b long, elabel string"))
+    k = ship(g)
+    assert len(k.dst) == 2 and k.near(1, ("-", "B")) == {2}
+
+
+def test_one_graph_serves_all_searches_in_it(spark, monkeypatch):
+    """A graph is shipped once while it is kept, and each search begins without the spaces of the one before."""
+    made, ship = [], topk_module.ship
+    monkeypatch.setattr(topk_module, "ship", lambda g: made.append(g) or ship(g))
+    g = random_graph(spark, 9).prepare()
+    first = [mine_topk(g, 8, max_edges=3, variant=v, batch=1, use_closed_form=False) for v in VARIANTS]
+    r = baselines.compare_with_threshold(g, 5, 2)
+    assert len(made) == 1 and r["top"].bar > 0
+    g.release()
+    again = [mine_topk(g, 8, max_edges=3, variant=v, batch=1, use_closed_form=False) for v in VARIANTS]
+    assert len(made) == 4 and [x.rows for x in first] == [x.rows for x in again]
+    assert [x.counters["killed"] for x in first] == [x.counters["killed"] for x in again] and first[0].counters["killed"] == 0
+
+
+def test_overlap_support_of_many_small_graphs():
+    """Thirty paths apart: the search must not try their combinations."""
+    rows = []
+    for c in range(30):
+        for i in range(9):
+            x, y = (100 * c + i, "ab"[i % 2]), (100 * c + i + 1, "ab"[(i + 1) % 2])
+            rows += [(*x, "-", *y), (*y, "-", *x)]
+    g = ShippedGraph(rows)
+    assert overlap_support(g, P("ab", (0, 1))) == 30 * 5 and overlap_support(g, P("aba", (0, 1), (1, 2))) == 30 * 2
+
+
+def test_backtracking_in_a_graph_too_large_to_ship(spark):
+    """Beyond the limit the same rows come from joins, where there was an error."""
+    from patmine.functions import udfs
+
+    g = random_graph(spark, 12, n=18, m=60)
+    wanted = {a: P(a * 3, (0, 1), (0, 2), (1, 2)) for a in "ABC"}
+    rows = lambda **o: sorted(map(tuple, udfs.backtrack_batch(g, wanted, **o).collect()))
+    assert rows() == rows(most=0) and any(r[2] for r in rows())
