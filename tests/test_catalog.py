@@ -61,3 +61,8 @@ def test_sweep_keeps_at_least_what_the_cascade_keeps(spark):
 def test_entry_and_registry(spark):
     assert __spark_entry__.entry(spark).count() == 20
     assert set(QUERIES) <= set(__spark_entry__.queries()) and set(ORACLES) <= set(__spark_entry__.oracle_sql())
+
+
+def test_sizes_of_the_best_patterns_have_no_limit(spark):
+    sizes = {r["n_edges"]: r["n"] for r in QUERIES["size_distribution"](spark, SF).collect()}
+    assert sum(sizes.values()) == 50 and max(sizes) > 3

@@ -475,3 +475,11 @@ def test_backtracking_in_a_graph_too_large_to_ship(spark):
     wanted = {a: P(a * 3, (0, 1), (0, 2), (1, 2)) for a in "ABC"}
     rows = lambda **o: sorted(map(tuple, udfs.backtrack_batch(g, wanted, **o).collect()))
     assert rows() == rows(most=0) and any(r[2] for r in rows())
+
+
+@pytest.mark.parametrize("tier", ["local", "join"])
+def test_best_edges_of_equal_support_go_by_name(spark, tier):
+    """A label that another one begins with: by labels (A, X) comes first, by name edge(A B,X)."""
+    v = spark.createDataFrame([(0, "A"), (1, "X"), (2, "A B"), (3, "X")], "vid long, label string")
+    e = spark.createDataFrame([(0, 1, "-"), (2, 3, "-")], "a long, b long, elabel string")
+    assert mine_topk(LabeledGraph(v, e), 1, tier=tier).rows[0][2] == "edge(A B,X)"
